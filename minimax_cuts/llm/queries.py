@@ -6,23 +6,33 @@ from .common import table
 from .exact_dedup import copy_classes
 from .mixing import mix
 from .packing import pack
+from .repeats import remove_repeats
+from .simhash import near_duplicates
 
 
 def op5_exact_dedup(spark, sf_dir):
     return copy_classes(table(spark, sf_dir, "documents"), keep="max")
 
 
+def op6_simhash(spark, sf_dir):
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op7_source_mix(spark, sf_dir):
     return mix(table(spark, sf_dir, "documents"))
 
 
+def op9_repeated_windows(spark, sf_dir):
+    return remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
+
+
 def op10_cost_packing(spark, sf_dir):
     from minimax_cuts import _tokenizer_assets
 
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op5_exact_dedup, op7_source_mix, op10_cost_packing)}
+QUERIES = {f.__name__: f for f in (op5_exact_dedup, op6_simhash, op7_source_mix, op9_repeated_windows, op10_cost_packing)}
 
 SQL = {
     "op5_exact_dedup": """
