@@ -8,15 +8,26 @@ from minimax_cuts.llm.common import Scratch, table
 from minimax_cuts.llm.exact_dedup import drop_copies
 from minimax_cuts.llm.mixing import mixed_texts
 from minimax_cuts.llm.packing import pack
+from minimax_cuts.llm.simhash import drop_near_duplicates
+from minimax_cuts.llm.toxicity import drop_toxic, train
 
 #: SQL has no fingerprints, trained scores or tokenizers; the tests hold every stage against a brute-force form.
 ORACLE_SQL = None
 
 
+def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents below a score of a half, by the grammar learned from all labelled rows of the stage's input."""
+    return drop_toxic(docs, train(docs, table(spark, sf_dir, "labels")))
+
+
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return drop_copies(docs)
 
 
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return drop_near_duplicates(docs)
+
+
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return mixed_texts(docs)
 
@@ -27,7 +38,13 @@ def cost_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     return pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-STAGES = [("exact_dedup", exact_dedup), ("source_mix", source_mix), ("cost_packing", cost_packing)]
+STAGES = [
+    ("toxicity", toxicity),
+    ("exact_dedup", exact_dedup),
+    ("near_dedup", near_dedup),
+    ("source_mix", source_mix),
+    ("cost_packing", cost_packing),
+]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:

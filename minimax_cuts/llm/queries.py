@@ -2,12 +2,33 @@
 
 from __future__ import annotations
 
+from pyspark.sql import functions as F
+
 from .common import table
 from .exact_dedup import copy_classes
+from .html_extract import extract
 from .mixing import mix
 from .packing import pack
 from .repeats import remove_repeats
 from .simhash import near_duplicates
+from .top_k import top_k
+from .toxicity import score, train
+
+
+def op1_ball_tree_top_k(spark, sf_dir):
+    return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
+def op3_main_text(spark, sf_dir):
+    return extract(table(spark, sf_dir, "pages"))
+
+
+def op4_toxic_clauses(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    grammar = train(docs, table(spark, sf_dir, "labels"), use=~held_out)
+    scored = score(docs, grammar)
+    return scored.select("doc_id", F.coalesce(held_out, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
 def op5_exact_dedup(spark, sf_dir):
@@ -32,9 +53,21 @@ def op10_cost_packing(spark, sf_dir):
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op5_exact_dedup, op6_simhash, op7_source_mix, op9_repeated_windows, op10_cost_packing)}
+QUERIES = {f.__name__: f for f in (op1_ball_tree_top_k, op3_main_text, op4_toxic_clauses, op5_exact_dedup, op6_simhash, op7_source_mix, op9_repeated_windows, op10_cost_packing)}
 
 SQL = {
+    "op1_ball_tree_top_k": """
+        WITH usable AS (
+            SELECT vec_id, list_transform(embedding, lambda x: floor(256 * CAST(x AS DOUBLE))) AS v FROM embeddings
+            WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0
+              AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+        ), scored AS (
+            SELECT q.vec_id AS query_id, c.vec_id, CAST(list_inner_product(q.v, c.v) AS BIGINT) AS score
+            FROM usable q JOIN usable c ON q.vec_id <> c.vec_id AND len(q.v) = len(c.v) WHERE q.vec_id % 50 = 0
+        )
+        SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score
+        FROM scored QUALIFY rank <= 5
+    """,
     "op5_exact_dedup": """
         SELECT doc_id, max(doc_id) OVER same AS keep_id, count(*) OVER same AS group_size,
                doc_id = max(doc_id) OVER same AS kept, sha256(coalesce(text, '')) AS text_sha256
