@@ -7,8 +7,10 @@ from pyspark.sql import functions as F
 from .common import table
 from .exact_dedup import copy_classes
 from .html_extract import extract
+from .license_scan import license_report
 from .mixing import mix
 from .packing import pack
+from .pii import pseudonymise
 from .repeats import remove_repeats
 from .simhash import near_duplicates
 from .top_k import top_k
@@ -19,6 +21,10 @@ def op1_ball_tree_top_k(spark, sf_dir):
     return top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
 
 
+def op2_license_scan(spark, sf_dir):
+    return license_report(table(spark, sf_dir, "documents"))
+
+
 def op3_main_text(spark, sf_dir):
     return extract(table(spark, sf_dir, "pages"))
 
@@ -43,6 +49,11 @@ def op7_source_mix(spark, sf_dir):
     return mix(table(spark, sf_dir, "documents"))
 
 
+def op8_feistel_pseudonyms(spark, sf_dir):
+    out = pseudonymise(table(spark, sf_dir, "documents"), key="a key for the test tables")
+    return out.select("doc_id", "text", "n_private", "kinds")
+
+
 def op9_repeated_windows(spark, sf_dir):
     return remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
 
@@ -53,7 +64,10 @@ def op10_cost_packing(spark, sf_dir):
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_ball_tree_top_k, op3_main_text, op4_toxic_clauses, op5_exact_dedup, op6_simhash, op7_source_mix, op9_repeated_windows, op10_cost_packing)}
+QUERIES = {f.__name__: f for f in (
+    op1_ball_tree_top_k, op2_license_scan, op3_main_text, op4_toxic_clauses, op5_exact_dedup,
+    op6_simhash, op7_source_mix, op8_feistel_pseudonyms, op9_repeated_windows, op10_cost_packing,
+)}
 
 SQL = {
     "op1_ball_tree_top_k": """

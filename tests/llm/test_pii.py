@@ -1,0 +1,109 @@
+import datetime
+import hashlib
+import random
+import re
+
+from pyspark.sql import functions as F
+
+from minimax_cuts.llm.pii import permute_number, permute_text, pseudonymise
+from minimax_cuts.llm.queries import op8_feistel_pseudonyms
+
+SF = "/root/testdata/sf0.001"
+
+
+def luhn(digits):
+    return sum(v if v < 10 else v - 9 for v in (int(c) * (1 + i % 2) for i, c in enumerate(reversed(digits)))) % 10 == 0
+
+
+def mod97(iban):
+    plain = iban.replace(" ", "")
+    return int("".join(str(int(c, 36)) for c in plain[4:] + plain[:4])) % 97
+
+
+def brute_permute(value, key, kind):
+    """The character network in plain Python, and its inverse's existence by uniqueness."""
+    a, b = value[: len(value) // 2], value[len(value) // 2 :]
+
+    def shifted(half, other, turn):
+        out = ""
+        for i, c in enumerate(half):
+            digest = hashlib.sha512("|".join((key, kind, str(turn), str(len(half)), str(i // 64), other)).encode()).hexdigest()
+            by = int(digest[i % 64 * 2 : i % 64 * 2 + 2], 16)
+            for first, size in (("0", 10), ("A", 26), ("a", 26)):
+                if ord(first) <= ord(c) < ord(first) + size:
+                    c = chr(ord(first) + (ord(c) - ord(first) + by) % size)
+                    break
+            out += c
+        return out
+
+    for turn in range(8):
+        if turn % 2 == 0:
+            a = shifted(a, b, turn)
+        else:
+            b = shifted(b, a, turn)
+    return a + b
+
+
+def pseudonyms(spark, texts, key="k"):
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    return [r.text for r in pseudonymise(rows, key).orderBy("doc_id").collect()]
+
+
+def test_network_equals_brute_force(spark):
+    r = random.Random(3)
+    values = ["".join(r.choice("abzAZ019.-_") for _ in range(n)) for n in (1, 2, 3, 7, 16, 40, 150)]
+    out = spark.createDataFrame([(v,) for v in values], "v string").select("v", permute_text(F.col("v"), "key", "x").alias("p")).collect()
+    assert [x.p for x in out] == [brute_permute(x.v, "key", "x") for x in out]
+
+
+def test_permutations(spark):
+    numbers = spark.range(1000).select(permute_number(F.col("id"), 1000, 12, "k", "n").alias("x"))
+    assert sorted(r.x for r in numbers.collect()) == list(range(1000))
+    texts = spark.range(1000).select(permute_text(F.lpad(F.col("id").cast("string"), 3, "0"), "k", "n").alias("x"))
+    assert sorted(r.x for r in texts.collect()) == [f"{i:03}" for i in range(1000)]
+
+
+def test_formats_and_validity(spark):
+    cards = ["4041894974608795", "4041 8949 7460 8795", "4041-8949-7460-8795"]
+    new = pseudonyms(spark, [f"pay {c} now" for c in cards])
+    plain = [re.sub(r"[^0-9]", "", t) for t in new]
+    assert len(set(plain)) == 1 and luhn(plain[0]) and plain[0] != "4041894974608795"
+    assert re.fullmatch(r"pay \d{4} \d{4} \d{4} \d{4} now", new[1]) and re.fullmatch(r"pay \d{4}-\d{4}-\d{4}-\d{4} now", new[2])
+    iban = pseudonyms(spark, ["DE89 3704 0044 0532 0130 00"])[0]
+    assert mod97(iban) == 1 and re.fullmatch(r"DE\d\d \d{4} \d{4} \d{4} \d{4} \d\d", iban)
+    for text, form in (("2024-02-29", "%Y-%m-%d"), ("31.12.1999", "%d.%m.%Y"), ("12/31/1999", "%m/%d/%Y")):
+        out = pseudonyms(spark, [text])[0]
+        assert out != text and datetime.datetime.strptime(out, form)
+    address = pseudonyms(spark, ["host 42.144.35.254."])[0]
+    assert all(0 <= int(x) < 256 for x in re.findall(r"\d+", address)) and address.count(".") == 4
+    a, b = pseudonyms(spark, ["1999-12-31", "12/31/1999"])
+    assert datetime.datetime.strptime(a, "%Y-%m-%d") == datetime.datetime.strptime(b, "%m/%d/%Y")
+    assert pseudonyms(spark, ["4041894974608795"], "other")[0] != plain[0]
+
+
+def test_invalid_values_stay(spark):
+    texts = ["4041894974608796", "2023-02-29", "31.13.1999", "DE00 3704 0044 0532 0130 00", "999.1.1.1", "1.2.3.4.5", "000-12-3456", "x@y", "no values", "ab4041894974608795"]
+    assert pseudonyms(spark, texts) == texts
+
+
+def test_table(spark):
+    old = {r.doc_id: r.text for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
+    found = re.compile(r"[\w.+-]+@[\w-]+\.[\w.]+\w|\+1 \(\d{3}\) 555-\d{4}|AKIA[A-Z0-9]{16}|\b4\d{15}\b|password=\w+")
+    n = 0
+    for r in op8_feistel_pseudonyms(spark, SF).collect():
+        private = set(found.findall(old[r.doc_id]))
+        n += len(private)
+        assert not any(p in r.text for p in private)
+        assert len(r.text) == len(old[r.doc_id]) or re.search(r"\d+\.\d+\.\d+\.\d+", r.text)
+        if not r.n_private:
+            assert r.text == old[r.doc_id]
+    assert n > 5
+
+
+def test_defined_cases(spark):
+    rows = [(1, None), (2, ""), (3, "a@b.cd"), (3, "a@b.cd"), (4, "w " * 100000 + "4041894974608795"), (None, "+1 (988) 555-2485")]
+    docs = spark.createDataFrame([(d, t, "v", 9) for d, t in rows], "doc_id long, text string, kinds string, n_private int")
+    out = pseudonymise(docs, "k").collect()
+    assert [r.n_private for r in out] == [0, 0, 1, 1, 1, 1] and out[0].text is None and out[1].text == ""
+    assert out[2].text == out[3].text != "a@b.cd" and out[4].text.startswith("w w ") and out[5].text.startswith("+1 (")
+    assert pseudonymise(docs.limit(0), "k").collect() == []
