@@ -44,4 +44,4 @@ def test_defined_cases(spark):
     assert sorted(map(tuple, license_report(docs, model).collect()), key=str) == brute(rows, model)
     assert license_report(docs.limit(0), model).collect() == []
     paragraphs, _ = scan(docs, model)
-    assert set(paragraphs.columns) == {"row", "place", "paragraph", "family", "probability", "shared", "confirmed"}
+    assert set(paragraphs.columns) == {"row", "id", "place", "paragraph", "family", "probability", "shared", "confirmed"}
