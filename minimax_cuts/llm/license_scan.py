@@ -30,7 +30,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, text_of
+from .common import Scratch, smallest_hashes, text_of
 
 CUES = r"(?i)licen[cs]|copyright|\(c\)|©|public domain|warrant|redistribut|creative commons|cc[ -]by|cc0|all rights reserved|permission is hereby|spdx|proprietary"
 WORDS = r"[a-z0-9]+(?:[.-][a-z0-9]+)*"
@@ -202,7 +202,7 @@ def sample_negatives(docs: DataFrame, id_col: str, text_col: str, max_negatives:
     """First lines without a cue word, of the documents of the smallest id hashes."""
     line = F.substring_index(text_of(text_col), "\n", 1)
     rows = docs.select(F.col(id_col).alias("id"), line.alias("line")).where(~F.col("line").rlike(CUES) & (F.length("line") > 20))
-    return [r.line[:400] for r in rows.orderBy(F.xxhash64("id"), "id", "line").limit(max_negatives).collect()]
+    return [r.line[:400] for r in smallest_hashes(rows, "id", max_negatives, docs.count()).collect()]
 
 
 def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", least_shared: float = 0.5) -> tuple[DataFrame, DataFrame]:

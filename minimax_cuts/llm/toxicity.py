@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import lean, smallest_hashes, text_of
 
 SYMBOL = re.compile(r"[^\W\d_]+(?:['’][^\W\d_]+)?|[.,;:!?…\n]")
 
@@ -152,7 +152,7 @@ def _pattern_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
 def _learn_insults(sample: DataFrame, min_share: float, min_weight: float, max_patterns: int) -> dict[str, float]:
     schema = "pattern string, clean_words long, toxic_words long, clean_texts long, toxic_texts long"
     names = schema.replace(" string", "").replace(" long", "").split(", ")
-    counts = sample.mapInArrow(_pattern_counts, schema).groupBy("pattern").agg(*[F.sum(c).alias(c) for c in names[1:]])
+    counts = sample.mapInArrow(lean(_pattern_counts), schema).groupBy("pattern").agg(*[F.sum(c).alias(c) for c in names[1:]])
     total = counts.where("pattern = ''").first()
     if total is None or not total.toxic_texts or not total.clean_texts:
         return {}
@@ -190,14 +190,15 @@ def train(
     chosen = labels.select(F.col(id_col), F.col(label_col).cast("int").alias("__label")).where(F.col("__label").isin(0, 1) & F.col(id_col).isNotNull())
     if use is not None:
         chosen = chosen.where(use)
-    picked = [chosen.where(F.col("__label") == v).orderBy(F.xxhash64(id_col), id_col).limit(max_rows) for v in (0, 1)]
+    of_class = {r["__label"]: r["count"] for r in chosen.groupBy("__label").count().collect()}
+    picked = [smallest_hashes(chosen.where(F.col("__label") == v), id_col, max_rows, of_class.get(v, 0)) for v in (0, 1)]
     # no more than 2 * max_rows rows of two numbers
     few = F.broadcast(picked[0].unionByName(picked[1]).withColumnRenamed(id_col, "__id"))
     sample = docs.join(few, docs[id_col] == few["__id"]).select(text_of(text_col).alias("text"), F.col("__label").alias("label"))
     sample = sample.dropDuplicates(["text", "label"]).persist()
     try:
         grammar = Grammar(_learn_insults(sample, min_share, min_weight, max_patterns))
-        rows = sample.mapInArrow(_feature_rows(grammar), "label int, a double, b double, c double, d double, e double").toArrow()
+        rows = sample.mapInArrow(lean(_feature_rows(grammar)), "label int, a double, b double, c double, d double, e double").toArrow()
     finally:
         sample.unpersist()
     y = rows.column(0).to_numpy()
@@ -215,7 +216,7 @@ def score(docs: DataFrame, grammar: Grammar, id_col: str = "doc_id", text_col: s
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], names=[id_col, "score"])
 
     rows = docs.select(F.col(id_col).cast("long").alias(id_col), text_of(text_col).alias("text"))
-    return rows.mapInArrow(run, f"`{id_col}` long, score double")
+    return rows.mapInArrow(lean(run), f"`{id_col}` long, score double")
 
 
 def drop_toxic(docs: DataFrame, grammar: Grammar, text_col: str = "text", threshold: float = 0.5) -> DataFrame:
@@ -227,4 +228,4 @@ def drop_toxic(docs: DataFrame, grammar: Grammar, text_col: str = "text", thresh
             stay = [grammar.score(t.as_py() or "") < threshold for t in batch.column(at)]
             yield batch.filter(pa.array(stay, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
