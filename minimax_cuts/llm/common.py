@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,6 +35,18 @@ def shared_dir(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+def smallest_hashes(df: DataFrame, id_col: str, most: int, among: int) -> DataFrame:
+    """At most ``most`` rows of ``df``, those of the smallest id hashes; ``among`` is about the number of rows.
+
+    Only hashes below a bound that some fifty times as many rows pass take part,
+    so what the tasks hand on is bounded whatever their number.
+    """
+    hashed = F.xxhash64(id_col)
+    share = min(1.0, 50.0 * most / max(among, 1))
+    passed = df.where(F.pmod(hashed, F.lit(1 << 30)) <= int(share * (1 << 30)))
+    return passed.orderBy(F.pmod(hashed, F.lit(1 << 30)), hashed, *df.columns).limit(most)
+
+
 class Scratch:
     """Tables written to the shared folder to cut lineage.
 
@@ -56,3 +72,22 @@ class Scratch:
         jvm = self.spark.sparkContext._jvm
         path = jvm.org.apache.hadoop.fs.Path(df._scratch_path)
         path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]):
+    """``run`` for ``mapInArrow``, with its memory given back at the end.
+
+    Python workers stay alive for the next tasks; what their allocators keep
+    would add to the executor's share while other stages need it.
+    """
+
+    def freed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):
+            pass  # another C library, which has no such call
+
+    return freed

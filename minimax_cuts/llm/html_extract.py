@@ -24,6 +24,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import lean
+
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*'|[\"'<])*?)(/?)(?:>|\Z)", re.S)
 ATTRIBUTE = re.compile(r"(class|id|role|style|aria-hidden)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))|(?:^|\s)(hidden)(?=[\s=/]|\Z)", re.I)
 
@@ -303,4 +305,4 @@ def extract(pages: DataFrame, html_col: str = "html", keep: tuple[str, ...] = ("
             columns = [batch.column(i) for i in range(len(keep))] + [pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())]
             yield pa.RecordBatch.from_arrays(columns, names=[*keep, "text", "n_chars"])
 
-    return pages.select(*keep, F.col(html_col)).mapInArrow(run, schema)
+    return pages.select(*keep, F.col(html_col)).mapInArrow(lean(run), schema)

@@ -60,9 +60,37 @@ def source_targets(sizes: DataFrame, weights=WEIGHTS, share_percent: int = 150,
     return total.select("source", "source_size", target.alias("target"))
 
 
+def _dealt(rows: DataFrame, targets: DataFrame, shard_words: int, seed: str) -> DataFrame:
+    """``rows`` (``__id, source, size`` and more) with their source's figures, their shard and their place in its order."""
+    rows = rows.join(targets, F.col("source").eqNullSafe(F.col("__source")), "inner")
+    digest = F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col("__id").cast("string"), F.lit("null"))))
+    shards = F.floor(F.col("source_size") / shard_words).cast("long") + 1
+    return rows.withColumn("__digest", digest).withColumn("__shard", F.conv(F.substring("__digest", 1, 8), 16, 10).cast("long") % shards)
+
+
+def _planned(docs: DataFrame, id_col, text_col, source_col, weights, share_percent, repeats, block_words, shard_words, seed, max_broadcast) -> tuple[DataFrame, DataFrame]:
+    """Every row with its quota's ``__rounds``, its shard's ``__over`` words beyond them and its own ``__start``; and the targets."""
+    sizes = Scratch(docs.sparkSession, "mix").keep(docs.select(F.col(id_col).alias("__id"), F.col(source_col).alias("source"), word_count(text_of(text_col)).alias("size")))
+    targets = source_targets(sizes, weights, share_percent, repeats).withColumnRenamed("source", "__source")
+    targets = _broadcast_if(targets, max_broadcast)
+    rows = _dealt(sizes, targets, shard_words, seed)
+    ring = Window.partitionBy("__source", "__shard")
+    order = ring.orderBy("__digest", "size", "__id").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn("__start", F.coalesce(F.sum("size").over(order), F.lit(0))).withColumn("__ring", F.sum("size").over(ring))
+    seats = F.floor(F.try_divide(F.col("target") * F.col("__ring"), F.col("source_size")) / block_words + 0.5).cast("long")
+    rows = rows.withColumn("__quota", F.coalesce(F.least(seats * block_words, F.col("__ring") * repeats), F.lit(0)))
+    rounds = F.when(F.col("__ring") > 0, F.floor(F.col("__quota") / F.col("__ring"))).otherwise(0).cast("long")
+    return rows.withColumn("__rounds", rounds).withColumn("__over", F.col("__quota") - F.col("__rounds") * F.col("__ring")), targets
+
+
+def _broadcast_if(df: DataFrame, most: int) -> DataFrame:
+    """Marked for broadcast if it has at most that many rows; joined by shuffle beyond."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 def mix(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights=WEIGHTS,
-    share_percent: int = 150, repeats: int = 2, block_words: int = 16, shard_words: int = 1 << 16, seed: str = "mix-1", max_broadcast_sources: int = 10_000,
+    share_percent: int = 150, repeats: int = 2, block_words: int = 16, shard_words: int = 1 << 16, seed: str = "mix-1", max_broadcast: int = 10_000,
 ) -> DataFrame:
     """One row per document: id, ``size``, ``source_size``, ``target``, ``taken``.
 
@@ -70,44 +98,46 @@ def mix(
     source without words.  A null source is a source of its own, last in order.
     Null ids are dealt and ordered as the text ``null``; rows that repeat an id
     are told apart by size and are interchangeable where that is equal too.
-    The sources' table is broadcast if it has at most ``max_broadcast_sources``
-    rows, else joined by shuffle.
+    The sources' table is broadcast if it has at most ``max_broadcast`` rows,
+    else joined by shuffle.
     """
-    spark = docs.sparkSession
-    sizes = Scratch(spark, "mix").keep(docs.select(F.col(id_col).alias("__id"), F.col(source_col).alias("source"), word_count(text_of(text_col)).alias("size")))
-    targets = source_targets(sizes, weights, share_percent, repeats).withColumnRenamed("source", "__source")
-    if targets.limit(max_broadcast_sources + 1).count() <= max_broadcast_sources:
-        targets = F.broadcast(targets)
-    rows = sizes.join(targets, F.col("source").eqNullSafe(F.col("__source")), "inner")
-    digest = F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col("__id").cast("string"), F.lit("null"))))
-    shards = F.floor(F.col("source_size") / shard_words).cast("long") + 1
-    rows = rows.withColumn("__digest", digest).withColumn("__shard", F.conv(F.substring("__digest", 1, 8), 16, 10).cast("long") % shards)
-    ring = Window.partitionBy("__source", "__shard")
-    order = ring.orderBy("__digest", "size", "__id").rowsBetween(Window.unboundedPreceding, -1)
-    rows = rows.withColumn("__start", F.coalesce(F.sum("size").over(order), F.lit(0))).withColumn("__ring", F.sum("size").over(ring))
-    seats = F.floor(F.col("target") * F.col("__ring") / F.col("source_size") / block_words + 0.5).cast("long")
-    rows = rows.withColumn("__quota", F.coalesce(F.least(seats * block_words, F.col("__ring") * repeats), F.lit(0)))
-    rounds = F.when(F.col("__ring") > 0, F.floor(F.col("__quota") / F.col("__ring"))).otherwise(0).cast("long")
-    over = F.col("__quota") - rounds * F.col("__ring")
-    taken = rounds * F.col("size") + F.greatest(F.lit(0), F.least(F.col("size"), over - F.col("__start")))
+    rows, _ = _planned(docs, id_col, text_col, source_col, weights, share_percent, repeats, block_words, shard_words, seed, max_broadcast)
+    taken = F.col("__rounds") * F.col("size") + F.greatest(F.lit(0), F.least(F.col("size"), F.col("__over") - F.col("__start")))
     return rows.select(F.col("__id").alias(id_col), "size", "source_size", "target", taken.cast("long").alias("taken"))
 
 
-def mixed_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+def mixed_texts(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights=WEIGHTS,
+    share_percent: int = 150, repeats: int = 2, block_words: int = 16, shard_words: int = 1 << 16, seed: str = "mix-1", max_broadcast: int = 10_000, max_broadcast_rings: int = 200_000,
+) -> DataFrame:
     """The mixed corpus: whole copies as often as taken, then a last part cut after the words that are left.
 
-    A part keeps its words, joined by one space.  Documents of no words take part
-    with one copy each, as they weigh nothing.  Needs ids without repeats.
+    All documents of a shard get its whole rounds; those before the place where
+    the rest of its quota ends get one more, the one at that place a part.  So a
+    shard's figures are one row, and texts are joined with those, not with other
+    rows of the same number: they are not shuffled unless the shards are more
+    than ``max_broadcast_rings``.  A part keeps its words, joined by one space.
+    Documents of no words take part with one copy each, as they weigh nothing.
     """
-    plan = mix(docs, id_col, text_col, **options).select(F.col(id_col).alias("__id"), F.col("size").alias("__size"), F.col("taken").alias("__taken")).where("__taken > 0 or __size = 0")
-    joined = docs.join(plan, docs[id_col].eqNullSafe(plan["__id"]))
-    whole = F.when(F.col("__size") > 0, F.floor(F.col("__taken") / F.col("__size"))).otherwise(1).cast("int")
-    part = F.when(F.col("__size") > 0, F.col("__taken") % F.col("__size")).otherwise(0).cast("int")
-    words = F.split(F.trim(F.regexp_replace(text_of(text_col), GAP, " ")), " ")
+    rows, targets = _planned(docs, id_col, text_col, source_col, weights, share_percent, repeats, block_words, shard_words, seed, max_broadcast)
+    place = F.struct("__digest", "size", F.coalesce("__id", F.lit(None)).alias("__id"))
+    inside = (F.col("__start") <= F.col("__over")) & (F.col("__over") < F.col("__start") + F.col("size"))
+    rings = rows.groupBy(F.col("__source").alias("__ring_source"), F.col("__shard").alias("__ring_shard")).agg(
+        F.max("__rounds").alias("__rounds"), F.min(F.when(inside, place)).alias("__end"), F.min(F.when(inside, F.col("__over") - F.col("__start"))).alias("__part")
+    )
+    rings = _broadcast_if(Scratch(docs.sparkSession, "rings").keep(rings), max_broadcast_rings)
+    texts = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("__row"), F.col(id_col).alias("__id"), F.col(source_col).alias("source"), word_count(text_of(text_col)).alias("size"))
+    texts = _dealt(texts, targets, shard_words, seed)
+    joined = texts.join(rings, F.col("__source").eqNullSafe(F.col("__ring_source")) & (F.col("__shard") == F.col("__ring_shard")))
+    before, at = F.coalesce(place < F.col("__end"), F.lit(False)), F.coalesce(place.eqNullSafe(F.col("__end")), F.lit(False))
+    whole = F.when(F.col("size") == 0, 1).otherwise(F.col("__rounds") + before.cast("int")).cast("int")
+    part = F.when(at & (F.col("size") > 0), F.col("__part")).otherwise(0).cast("int")
     cuts = F.concat(F.array_repeat(F.lit(-1), whole), F.when(part > 0, F.array(part)).otherwise(F.array().cast("array<int>")))
     joined = joined.withColumn("__cut", F.explode(cuts))
-    text = F.when(F.col("__cut") < 0, F.col(text_col)).otherwise(F.array_join(F.slice(words, 1, F.greatest(F.col("__cut"), F.lit(1))), " "))
-    joined = joined.withColumn(text_col, text)
+    old = F.col("__row")[text_col]
+    words = F.split(F.trim(F.regexp_replace(old, GAP, " ")), " ")
+    text = F.when(F.col("__cut") < 0, old).otherwise(F.array_join(F.slice(words, 1, F.greatest(F.col("__cut"), F.lit(1))), " "))
+    columns = {c: F.col("__row")[c].alias(c) for c in docs.columns} | {text_col: text.alias(text_col)}
     if "n_chars" in docs.columns:
-        joined = joined.withColumn("n_chars", F.char_length(text_col).cast("long"))
-    return joined.select(*docs.columns)
+        columns["n_chars"] = F.when(F.col("__cut") < 0, F.col("__row")["n_chars"]).otherwise(F.char_length(text)).cast("long").alias("n_chars")
+    return joined.select(*columns.values())

@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of
+from .common import lean, text_of
 
 #: Texts of other characters, or with runs this long, go the tokenizer file's own way; the rank form is proven equal on the rest only.
 PLAIN = re.compile("[\x00-ɏ‐-‧€]*")
@@ -149,4 +149,4 @@ def pack(
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_of(text_col).alias("text"))
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
-    return rows.mapInArrow(_packer(tokenizer_path, capacity, linear, quadratic, slack, block_docs, block_chars), schema)
+    return rows.mapInArrow(lean(_packer(tokenizer_path, capacity, linear, quadratic, slack, block_docs, block_chars)), schema)

@@ -39,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, text_of
+from .common import Scratch, lean, text_of
 
 GRAM = 32
 U = np.uint64
@@ -291,7 +291,7 @@ def _bit_filter(rows: DataFrame, bits: int) -> np.ndarray:
             at = _place_hash(batch.column(0).to_numpy(), batch.column(1).to_numpy(), bits)
             yield pa.RecordBatch.from_arrays([pa.array(at >> 6), pa.array(np.left_shift(np.int64(1), at & 63))], names=["word", "bit"])
 
-    words = rows.mapInArrow(run, "word long, bit long").groupBy("word").agg(F.bit_or("bit").alias("bit")).toArrow()
+    words = rows.mapInArrow(lean(run), "word long, bit long").groupBy("word").agg(F.bit_or("bit").alias("bit")).toArrow()
     out = np.zeros(1 << (bits - 6), np.int64)
     out[words.column(0).to_numpy()] = words.column(1).to_numpy()
     return out
@@ -468,14 +468,14 @@ def repeated_spans(texts: DataFrame, scratch: Scratch, depth: int = 100, filter_
         raise ValueError(f"depth must be {2 * GRAM} or more")
     spark = texts.sparkSession
     order = ["key", "route", "text", "doc", "start"]
-    runs = texts.mapInArrow(_scan_runs(depth), RUN_ROW).repartition("key", "route").sortWithinPartitions(*order)
-    second = scratch.keep(runs.mapInArrow(_sort_runs(depth), SPAN_ROW))
+    runs = texts.mapInArrow(lean(_scan_runs(depth)), RUN_ROW).repartition("key", "route").sortWithinPartitions(*order)
+    second = scratch.keep(runs.mapInArrow(lean(_sort_runs(depth)), SPAN_ROW))
     filters = []
     for kind in (FEW, MANY):
         filters.append(spark.sparkContext.broadcast(_bit_filter(second.where(F.col("kind") == kind).select("doc", "start"), filter_bits)))
-    contexts = texts.mapInArrow(_scan_contexts(depth, filter_bits, *filters), CONTEXT_ROW)
+    contexts = texts.mapInArrow(lean(_scan_contexts(depth, filter_bits, *filters)), CONTEXT_ROW)
     contexts = contexts.repartition("key", "part").sortWithinPartitions("key", "part", "doc", "start")
-    third = contexts.mapInArrow(_sort_contexts(depth), SPAN_ROW)
+    third = contexts.mapInArrow(lean(_sort_contexts(depth)), SPAN_ROW)
     return second.where(F.col("kind") == SPAN).unionByName(third).select("doc", "start", "stop")
 
 
@@ -486,7 +486,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     spans = repeated_spans(texts, scratch, depth, filter_bits)
     packed = spans.groupBy("doc").agg(F.collect_list(F.shiftleft("start", 32) + F.col("stop")).alias("spans"))
     joined = texts.join(packed, "doc", "left").select("doc", "text", "spans")
-    out = joined.mapInArrow(_cut_out, "doc long, n_bytes long, n_removed long, n_spans long, kept binary, kept_sha256 string")
+    out = joined.mapInArrow(lean(_cut_out), "doc long, n_bytes long, n_removed long, n_spans long, kept binary, kept_sha256 string")
     if ids is not None:
         out = out.join(ids, "doc").withColumn("doc", F.col("id"))
     return out.select(F.col("doc").alias(id_col), "n_bytes", "n_removed", "n_spans", "kept", "kept_sha256")

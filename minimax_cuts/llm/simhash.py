@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, text_of
+from .common import Scratch, lean, text_of
 
 BITS = 64
 
@@ -58,7 +58,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.array(values, np.uint64).view(np.int64))], names=["id", "fp"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
-    return rows.mapInArrow(run, "id long, fp long")
+    return rows.mapInArrow(lean(run), "id long, fp long")
 
 
 def covering_masks(radius: int) -> list[int]:
@@ -132,7 +132,7 @@ def links_within(distinct: DataFrame, radius: int = 3, block: int = 2048) -> Dat
     own = F.pmod(F.xxhash64("fp"), blocks)
     pairs = F.transform(F.sequence(F.lit(0).cast("long"), blocks - 1), lambda other: F.least(own, other) * blocks + F.greatest(own, other))
     dealt = keyed.select("t", "key", "fp", F.explode(pairs).alias("pair")).select("t", "key", "pair", "fp")
-    return dealt.repartition("t", "key", "pair").sortWithinPartitions("t", "key", "pair", "fp").mapInArrow(_bucket_links(radius), "a long, b long")
+    return dealt.repartition("t", "key", "pair").sortWithinPartitions("t", "key", "pair", "fp").mapInArrow(lean(_bucket_links(radius)), "a long, b long")
 
 
 def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60) -> DataFrame:

@@ -11,7 +11,8 @@ The queries are stated in advance, so they go to the shards in blocks: a row per
 block of queries and shard, joined on the shard.  Neither side is broadcast.
 
 Vectors are made integers, floor(scale * x); products are exact as long as they
-stay below 2**53 and else computed in 64-bit integers.
+stay below 2**52 and else computed in 64-bit integers; beyond 2**62 it stops with an
+error.
 
 Defined cases: null vectors and vectors with null or non-finite components take
 no part, nor do rows without an id; vectors of another length than the query's
@@ -29,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, lean
 
 LEAF = 64
 
@@ -69,6 +70,8 @@ class BallTree:
         as_float = queries.astype(np.float64)
         norms = np.sqrt((as_float**2).sum(axis=1))
         largest = float(norms.max(initial=0)) * float(np.sqrt((self.exact**2).sum(axis=1).max(initial=0)))
+        if largest >= 2**62:
+            raise OverflowError("inner products do not fit 64 bits; use a smaller scale")
         safe = largest < 2**52
         slack = 1e-6 + 1e-9 * largest
 
@@ -89,8 +92,8 @@ class BallTree:
                     got = np.rint(as_float[active] @ self.exact[low:high].T).astype(np.int64)
                 else:
                     got = queries[active] @ self.vectors[low:high].T
-                those = np.broadcast_to(self.ids[low:high], got.shape)
-                got = np.where(those == query_ids[active][:, None], none, got)
+                own = self.ids[low:high] == query_ids[active][:, None]
+                got, those = np.where(own, none, got), np.where(own, np.iinfo(np.int64).max, self.ids[low:high])
                 worth = (got >= kth[active][:, None]).any(axis=1)
                 if not worth.any():
                     continue
@@ -194,18 +197,18 @@ def top_k(
 ) -> DataFrame:
     """``query_id, rank, vec_id, score``: each query's k best other rows.  ``is_query`` is a predicate over ``id_col``."""
     scratch = Scratch(vectors.sparkSession, "topk")
-    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("vector")).mapInArrow(_integers(scale), "width int, id long, vector binary")
+    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("vector")).mapInArrow(lean(_integers(scale)), "width int, id long, vector binary")
     rows = scratch.keep(rows)
     sizes = rows.groupBy("width").agg(F.count(F.lit(1)).alias("n")).select(F.col("width").alias("w"), F.ceil(F.col("n") / shard_rows).cast("long").alias("shards"))
     # sizes has a row per vector length
     sharded = rows.join(sizes, F.col("width") == F.col("w"))
     schema = "width int, part long, ids binary, vectors binary"
     dealt = sharded.select("width", F.pmod(F.xxhash64("id"), F.col("shards")).alias("part"), "id", "vector")
-    shards = scratch.keep(dealt.repartition("width", "part").sortWithinPartitions("width", "part").mapInArrow(_pack(2 * shard_rows), schema))
+    shards = scratch.keep(dealt.repartition("width", "part").sortWithinPartitions("width", "part").mapInArrow(lean(_pack(2 * shard_rows)), schema))
     asked = rows.select("width", F.col("id").alias(id_col), "vector").where(is_query).select("width", F.col(id_col).alias("id"), "vector")
     asked = asked.select("width", F.floor(F.xxhash64("id") / F.lit(1 << 50)).cast("long").alias("part"), "id", "vector")
     queries = asked.repartitionByRange("width", "part").sortWithinPartitions("width", "part").drop("part").select("width", F.lit(0).cast("long").alias("part"), "id", "vector")
-    blocks = queries.mapInArrow(_pack(query_rows), schema).select("width", F.monotonically_increasing_id().alias("block"), F.col("ids").alias("query_ids"), F.col("vectors").alias("queries"))
+    blocks = queries.mapInArrow(lean(_pack(query_rows)), schema).select("width", F.monotonically_increasing_id().alias("block"), F.col("ids").alias("query_ids"), F.col("vectors").alias("queries"))
     blocks = scratch.keep(blocks)
     # a shard may come in several rows, each a shard of its own
     numbered = scratch.keep(shards.select("width", F.monotonically_increasing_id().alias("shard"), "ids", "vectors"))
@@ -216,15 +219,15 @@ def top_k(
     def searched(asked: DataFrame, shards: DataFrame) -> DataFrame:
         """``asked`` has a row per block and shard."""
         pairs = asked.join(shards.drop("width"), "shard").select("shard", *columns)
-        return pairs.repartition("shard").sortWithinPartitions("shard").select(*columns).mapInArrow(_search(k), RESULT)
+        return pairs.repartition("shard").sortWithinPartitions("shard").select(*columns).mapInArrow(lean(_search(k)), RESULT)
 
     start = blocks.join(first, F.col("width") == F.col("w")).withColumn("floors", F.lit(None).cast("binary"))
     found = scratch.keep(searched(start, numbered))
     kth = found.groupBy("query_id").agg(F.min("score").alias("kth"), F.count(F.lit(1)).alias("n")).where(F.col("n") >= k)
-    ids_of = blocks.mapInArrow(_query_ids, "block long, query_id long")
+    ids_of = blocks.mapInArrow(lean(_query_ids), "block long, query_id long")
     floors = ids_of.join(kth, "query_id").groupBy("block").agg(F.collect_list(F.struct("query_id", "kth")).alias("pairs"))
     ready = blocks.join(floors, "block", "left").select("width", "block", "query_ids", "queries", "pairs")
-    ready = ready.mapInArrow(_with_floors, "width int, block long, query_ids binary, queries binary, floors binary")
+    ready = ready.mapInArrow(lean(_with_floors), "width int, block long, query_ids binary, queries binary, floors binary")
     rest = names.join(first.select(F.col("shard").alias("done")), F.col("shard") == F.col("done"), "left_anti")
     others = searched(ready.join(rest, F.col("width") == F.col("w")), numbered)
     best = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
