@@ -8,7 +8,7 @@ from minimax_cuts.llm.common import Scratch, table
 from minimax_cuts.llm.exact_dedup import drop_copies
 from minimax_cuts.llm.mixing import mixed_texts
 from minimax_cuts.llm.packing import pack
-from minimax_cuts.llm.simhash import drop_near_duplicates
+from minimax_cuts.llm.simhash import drop_similar
 from minimax_cuts.llm.toxicity import drop_toxic, train
 
 #: SQL has no fingerprints, trained scores or tokenizers; the tests hold every stage against a brute-force form.
@@ -25,7 +25,8 @@ def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return drop_near_duplicates(docs)
+    """One document of each class that shares four fifths of its five-word shingles; SimHash finds the candidates."""
+    return drop_similar(docs, words=5, similarity=0.8)
 
 
 def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

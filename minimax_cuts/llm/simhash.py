@@ -13,6 +13,13 @@ is cut into blocks by a hash, and each pair of blocks is compared on its own, so
 no task holds more than two blocks and no link is lost.  Components are found by
 alternating large-star and small-star rounds over tables in the shared folder.
 
+``similar_classes`` finds documents that share most of their word shingles, which
+lie further apart in bits than a covering can reach.  Its fingerprints are those
+of the sets of distinct words, which an edit hardly changes, under several seeds;
+covering tables give candidates, and the Jaccard similarity of the shingle sets
+decides.  First each document is compared with its smallest candidate; then the
+candidates that are not yet in one class are.
+
 Defined cases: a null or empty text has fingerprint zero, which links like any
 other; null ids lose against any other id in a component; repeated rows agree;
 an empty table gives an empty result; other columns are not read.
@@ -32,16 +39,22 @@ from .common import Scratch, lean, text_of
 BITS = 64
 
 
-def fingerprint(text: str, words: int = 3, seed: int = 42) -> int:
-    """Majority of the bits of the word shingles' XXH64; A-Z lower-cased, words parted by ASCII white space."""
+def shingle_hashes(text: str, words: int = 3, seed: int = 42) -> np.ndarray:
+    """XXH64 of the word shingles, repeats included; A-Z lower-cased, words parted by ASCII white space."""
     import xxhash
 
     token = text.encode("utf-8", "surrogatepass").lower().split()
     if not token:
-        return 0
-    shingles = [b" ".join(token[i : i + words]) for i in range(max(1, len(token) - words + 1))]
+        return np.zeros(0, np.uint64)
+    shingles = [b" ".join(token[i : i + words]) for i in range(max(1, len(token) - words + 1))] if words > 1 else token
     digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter((digest(s, seed) for s in shingles), np.uint64, len(shingles))
+    return np.fromiter((digest(s, seed) for s in shingles), np.uint64, len(shingles))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
+    if not len(hashes):
+        return 0
     ones = np.zeros(BITS, np.int64)
     for part in range(0, len(hashes), 1 << 14):
         bits = np.unpackbits(hashes[part : part + (1 << 14)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
@@ -49,6 +62,10 @@ def fingerprint(text: str, words: int = 3, seed: int = 42) -> int:
     return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
 
 
+def fingerprint(text: str, words: int = 3, seed: int = 42) -> int:
+    return majority(shingle_hashes(text, words, seed))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3, seed: int = 42) -> DataFrame:
     """``id, fp`` with the 64 bits of the fingerprint as a signed long."""
 
@@ -183,6 +200,98 @@ def near_duplicates(
     return prints.join(of_print, "fp").select(F.col("id").alias(id_col), hexed.alias("fingerprint"), "component_id")
 
 
+def _reseeded(hashes: np.ndarray, seed: int) -> np.ndarray:
+    """Other hashes of the same items: a mix of theirs with the seed."""
+    x = hashes + np.uint64(seed * 0x9E3779B97F4A7C15 % (1 << 64))
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def _word_set_prints(seeds: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for text in batch.column(1):
+                words = np.unique(shingle_hashes(text.as_py(), 1))
+                rows.append([majority(_reseeded(words, i)) for i in range(seeds)])
+            prints = np.array(rows, np.uint64).reshape(-1, seeds).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.ascontiguousarray(prints[:, i])) for i in range(seeds))], names=["id", *(f"fp{i}" for i in range(seeds))])
+
+    return run
+
+
+def _shingle_sets(words: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [np.unique(shingle_hashes(t.as_py(), words)).tobytes() for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["id", "shingles"])
+
+    return run
+
+
+def _similar(similarity: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            stay = []
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                a, b = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
+                small, large = min(len(a), len(b)), max(len(a), len(b))
+                if not large or small < similarity * large:
+                    stay.append(not large)
+                    continue
+                both = len(np.intersect1d(a, b, assume_unique=True))
+                stay.append(both >= similarity * (len(a) + len(b) - both))
+            kept = batch.filter(pa.array(stay, pa.bool_()))
+            yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
+
+    return run
+
+
+def similar_classes(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8,
+    radius: int = 4, seeds: int = 2, block: int = 2048,
+) -> DataFrame:
+    """``id, class_id`` of the documents that are similar to another one: the smallest id of the class.
+
+    Rows with null ids are in no class; rows that repeat an id are one document of
+    several texts.  Texts without words are similar to one another.
+    """
+    scratch = Scratch(docs.sparkSession, "similar")
+    texts = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
+    names = [f"fp{i}" for i in range(seeds)]
+    prints = scratch.keep(texts.mapInArrow(lean(_word_set_prints(seeds)), ", ".join(["id long", *(f"{n} long" for n in names)])))
+    candidates = None
+    for name in names:
+        least = scratch.keep(prints.groupBy(F.col(name).alias("fp")).agg(F.min("id").alias("least")))
+        links = links_within(least.select("fp"), radius, block)
+        one, other = least.select(F.col("fp").alias("a"), F.col("least").alias("u")), least.select(F.col("fp").alias("b"), F.col("least").alias("v"))
+        linked = links.join(one, "a").join(other, "b").select("u", "v")
+        same = prints.select("id", F.col(name).alias("fp")).join(least, "fp").where("id <> least").select(F.col("id").alias("u"), F.col("least").alias("v"))
+        found = linked.unionByName(same)
+        candidates = found if candidates is None else candidates.unionByName(found)
+    candidates = scratch.keep(candidates.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
+    members = candidates.select(F.col("u").alias("id")).unionByName(candidates.select(F.col("v").alias("id"))).distinct()
+    sets = scratch.keep(texts.join(members, "id", "left_semi").mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        x, y = sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), sets.select(F.col("id").alias("v"), F.col("shingles").alias("y"))
+        return pairs.join(x, "u").join(y, "v").select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long")
+
+    first = scratch.keep(verified(candidates.groupBy("u").agg(F.min("v").alias("v"))))
+    stars = components(first, scratch)
+    of_u, of_v = stars.select(F.col("node").alias("u"), F.col("root").alias("ru")), stars.select(F.col("node").alias("v"), F.col("root").alias("rv"))
+    open_ = candidates.join(of_u, "u", "left").join(of_v, "v", "left").where(F.coalesce("ru", "u") != F.coalesce("rv", "v")).select("u", "v")
+    second = verified(open_)
+    return components(scratch.keep(first.unionByName(second)), scratch).select(F.col("node").alias("id"), F.col("root").alias("class_id"))
+
+
+def drop_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """The rows of ``docs`` with one document of each class of similar ones, the one of the smallest id."""
+    gone = similar_classes(docs, id_col, text_col, **options).where("id <> class_id").select(F.col("id").alias("__gone"))
+    return docs.join(gone, docs[id_col] == gone["__gone"], "left_anti")
+
+
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
     """The rows of ``docs`` with one document of each component, the one of the smallest id."""
     gone = near_duplicates(docs, id_col, text_col, **options).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct()

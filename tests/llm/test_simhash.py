@@ -3,7 +3,7 @@ import random
 import pyarrow.parquet as pq
 
 from minimax_cuts.llm.queries import op6_simhash
-from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, fingerprint, links_within, near_duplicates
+from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, drop_similar, fingerprint, links_within, near_duplicates, similar_classes
 
 SF = "/root/testdata/sf0.001"
 
@@ -86,3 +86,59 @@ def test_defined_cases(spark):
     docs = spark.createDataFrame([(d, t, "f", 0) for d, t in rows], "doc_id long, text string, fp string, id long")
     assert sorted(map(tuple, near_duplicates(docs).collect()), key=str) == brute(rows)
     assert near_duplicates(docs.limit(0)).collect() == []
+
+
+def similar_by_pairs(rows, words=5, similarity=0.8):
+    sets = []
+    for _, t in rows:
+        w = (t or "").encode().lower().split()
+        sets.append({b" ".join(w[i : i + words]) for i in range(max(1, len(w) - words + 1))} if w else set())
+    label = [d for d, _ in rows]
+    links = [(i, j) for i in range(len(rows)) for j in range(i) if len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j])]
+    changed = True
+    while changed:
+        changed = False
+        for i, j in links:
+            if label[i] != label[j]:
+                label[i] = label[j] = min(label[i], label[j])
+                changed = True
+    return {d: c for (d, _), c in zip(rows, label)}, links
+
+
+def test_similar_documents_of_the_table(spark):
+    """No class joins what is not similar, and nearly all similar pairs are found."""
+    rows = [tuple(r.values()) for r in pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["doc_id", "text"]).to_pylist()]
+    want, links = similar_by_pairs(rows)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.id: r.class_id for r in similar_classes(docs).collect()}
+    assert all(want[i] == want[c] for i, c in got.items())
+    found = sum(got.get(rows[i][0], rows[i][0]) == got.get(rows[j][0], rows[j][0]) for i, j in links)
+    assert len(links) > 20 and found >= 0.97 * len(links), (found, len(links))
+    left = drop_similar(docs)
+    assert {r.doc_id for r in left.collect()} == {d for d, _ in rows} - {i for i, c in got.items() if i != c}
+
+
+def test_similar_edited_copies(spark):
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(r.randint(2, 8)))
+    rows = []
+    for g in range(40):
+        base = [word() for _ in range(r.randint(100, 600))]
+        rows.append((len(rows), " ".join(base)))
+        for _ in range(r.randint(0, 6)):
+            copy = list(base)
+            for _ in range(max(1, len(base) // 100)):
+                copy[r.randrange(len(copy))] = word()
+            rows.append((len(rows), " ".join(copy)))
+    want, _ = similar_by_pairs(rows)
+    got = {r.id: r.class_id for r in similar_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert {i: got.get(i, i) for i in want} == want
+
+
+def test_similar_defined_cases(spark):
+    rows = [(1, None), (2, ""), (3, " \t"), (4, "one two"), (5, "ONE  two"), (6, "one two three"), (None, "one two"), (7, "word " * 9000 + "end"), (8, "word " * 9000 + "end"), (8, "other"), (9, "lone")]
+    docs = spark.createDataFrame([(d, t, "f", 0) for d, t in rows], "doc_id long, text string, fp string, id long")
+    got = {r.id: r.class_id for r in similar_classes(docs).collect()}
+    assert got == {1: 1, 2: 1, 3: 1, 4: 4, 5: 4, 7: 7, 8: 7}
+    assert drop_similar(docs).columns == docs.columns
+    assert similar_classes(docs.limit(0)).collect() == []
