@@ -73,8 +73,9 @@ class CountTree:
         return int(self._load()[0]["begun"][-1])
 
     def _siblings(self, level: int, parent: int | None) -> tuple[int, int]:
+        """Places of a node's children; the two top levels have one parent, the root, above negative values too."""
         nodes = self._levels[level]["node"]
-        if parent is None:
+        if level >= LEVELS - 1:
             return 0, len(nodes)
         return int(np.searchsorted(nodes, parent << BITS)), int(np.searchsorted(nodes, (parent + 1) << BITS))
 
@@ -84,8 +85,8 @@ class CountTree:
         started = finished = here = 0
         for level in range(LEVELS, -1, -1):
             table = levels[level]
-            low, _ = self._siblings(level, None if level == LEVELS else v >> (BITS * (level + 1)))
-            at = int(np.searchsorted(table["node"], v >> (BITS * level)))
+            low, _ = self._siblings(level, v >> (BITS * (level + 1)))
+            at = int(np.searchsorted(table["node"], v >> (BITS * level))) if level < LEVELS else 0
             self.visits += 1
             started += int(table["begun"][at] - table["begun"][low])
             finished += int(table["ends"][at] - table["ends"][low] + table["points"][at] - table["points"][low])
