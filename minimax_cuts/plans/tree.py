@@ -1,13 +1,18 @@
 """A count tree over the endpoints that takes inserts and deletes.
 
-Level l holds the counts of every run of 256**l neighbouring values: the node of
-value v is v >> 8l.  Nodes merge by sum, so a build is one small aggregate per
-level, and an update is a signed row per level.  Answers descend from the top:
-the counts before a value are sums of left siblings.
+A level holds the counts of runs of values with equal leading bits: level 0 the
+values, level 1 runs of about 256 values of the set it is built from, and each
+further level 256 runs of the one below, up to a level of few nodes.  Nodes merge
+by sum, so a build is one small aggregate per level, and an update is a signed
+row per level.  Answers descend from the top: the counts before a value are sums
+of left siblings.
 """
 
 from __future__ import annotations
 
+from collections import OrderedDict
+from collections.abc import Sequence
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -17,22 +22,50 @@ from ..sources.tables import Scratch
 from .kernel import Answer
 
 BITS = 8
-LEVELS = 8
+
+
+def level_shifts(low: int, high: int, values: int) -> list[int]:
+    """Bits that each level drops from a value."""
+    shifts = [0]
+    step = ((high - low) // max(1, values)).bit_length() + BITS
+    while (high >> shifts[-1]) - (low >> shifts[-1]) >= 1 << BITS:
+        shifts.append(shifts[-1] + (BITS if len(shifts) > 1 else step))
+    return shifts
+
+
+class _Page:
+    """Siblings in order, with running sums of their counts from 0."""
+
+    __slots__ = ("node", "begun", "ends", "points")
+
+    def __init__(self, node, starts, ends, points):
+        self.node = node
+        sums = lambda x: np.concatenate([[0], np.cumsum(x)])
+        self.begun, self.ends, self.points = sums(starts + points), sums(ends), sums(points)
 
 
 class CountTree:
-    """``level, node, n_start, n_end, n_point`` rows; level 0 are the values."""
+    """``level, node, n_start, n_end, n_point`` rows; the node of a value on a level is the value less the level's bits.
 
-    def __init__(self, nodes: DataFrame, deltas: list[DataFrame] | None = None, max_rows: int = 50_000_000):
-        self.stored, self.deltas, self.max_rows = nodes, deltas or [], max_rows
-        self._levels: list[dict[str, np.ndarray]] | None = None
-        self.visits = 0
+    Levels above the values are held in arrays for answers.  The values are too if
+    all nodes are at most ``max_rows``; else a run of them is read when it is asked
+    for, and the last ``cached_pages`` stay.
+    """
+
+    def __init__(self, nodes: DataFrame, shifts: Sequence[int], deltas: Sequence[DataFrame] = (), max_rows: int = 50_000_000, cached_pages: int = 4096):
+        self.stored, self.shifts, self.deltas = nodes, list(shifts), list(deltas)
+        self.max_rows, self.cached_pages = max_rows, cached_pages
+        self.visits = self.reads = 0
+        self._levels: list | None = None
+        self._pages: OrderedDict = OrderedDict()
 
     @classmethod
-    def build(cls, intervals: DataFrame | None = None, counts: DataFrame | None = None) -> CountTree:
-        """Levels until one node is left, each summed from the one below; the endpoint counts can be given."""
+    def build(cls, intervals: DataFrame | None = None, counts: DataFrame | None = None, **options) -> CountTree:
+        """Each level summed from the one below; the endpoint counts can be given."""
         counts = counts if counts is not None else endpoint_counts(intervals)
-        return cls(Scratch(counts.sparkSession, "tree").keep(_levels_of(counts)))
+        low, high, values = counts.agg(F.min("v"), F.max("v"), F.count(F.lit(1))).first()
+        shifts = level_shifts(low or 0, high or 0, values)
+        return cls(_stored(_levels_of(counts, shifts)), shifts, **options)
 
     @property
     def nodes(self) -> DataFrame:
@@ -46,86 +79,111 @@ class CountTree:
 
     def apply(self, ops: DataFrame) -> CountTree:
         """The tree after inserts and deletes (``op, s, e``): a few signed rows for each, appended."""
-        delta = Scratch(ops.sparkSession, "delta").keep(_levels_of(signed_endpoints(ops)))
-        return CountTree(self.stored, [*self.deltas, delta], self.max_rows)
+        delta = Scratch(ops.sparkSession, "delta").keep(_levels_of(signed_endpoints(ops), self.shifts))
+        return CountTree(self.stored, self.shifts, [*self.deltas, delta], self.max_rows, self.cached_pages)
 
     def compact(self) -> CountTree:
-        return CountTree(Scratch(self.stored.sparkSession, "tree").keep(self.nodes))
+        return CountTree(_stored(self.nodes), self.shifts, (), self.max_rows, self.cached_pages)
+
+    # ---- answers
 
-    # ---- answers, over levels held as arrays
+    @staticmethod
+    def _arrays(rows: DataFrame):
+        columns = [c.to_numpy().astype(np.int64) for c in rows.select("node", *COUNTS).toArrow().columns]
+        order = np.argsort(columns[0], kind="stable")
+        return [c[order] for c in columns]
 
-    def _load(self) -> list[dict[str, np.ndarray]]:
+    def _load(self) -> list:
+        """Arrays of the levels in memory; None for values that are read by runs."""
         if self._levels is None:
-            got = self.nodes.select("level", "node", *COUNTS).limit(self.max_rows + 1).toArrow()
-            if got.num_rows > self.max_rows:
-                raise MemoryError(f"more than {self.max_rows} nodes")
-            level, node, starts, ends, points = (c.to_numpy().astype(np.int64) for c in got.columns)
-            self._levels = []
-            for i in range(LEVELS + 1):
-                mine = np.flatnonzero(level == i)
-                order = mine[np.argsort(node[mine], kind="stable")]
-                sums = lambda x, order=order: np.concatenate([[0], np.cumsum(x[order])])
-                self._levels.append({"node": node[order], "begun": sums(starts + points), "ends": sums(ends), "points": sums(points)})
+            whole = len(self.shifts) == 1 or self.nodes.limit(self.max_rows + 1).count() <= self.max_rows
+            self._levels = [self._arrays(self.nodes.where(F.col("level") == i)) if i or whole else None for i in range(len(self.shifts))]
+            self._top = self._page(len(self.shifts) - 1, None)
         return self._levels
 
+    def _page(self, level: int, parent: int | None) -> _Page:
+        """The children of a node; of the top level, all."""
+        if (level, parent) in self._pages:
+            self._pages.move_to_end((level, parent))
+            return self._pages[level, parent]
+        arrays = self._levels[level]
+        if parent is not None:
+            drop = self.shifts[level + 1] - self.shifts[level]
+            low, high = parent << drop, (parent + 1) << drop
+        if arrays is None:
+            self.reads += 1
+            rows = self._arrays(self.nodes.where((F.col("level") == level) & F.col("node").between(low, high - 1)))
+        elif parent is None:
+            rows = arrays
+        else:
+            a, b = np.searchsorted(arrays[0], [low, high])
+            rows = [c[a:b] for c in arrays]
+        page = _Page(*rows)
+        self._pages[level, parent] = page
+        while len(self._pages) > self.cached_pages:
+            self._pages.popitem(last=False)
+        return page
+
     @property
     def n(self) -> int:
-        return int(self._load()[0]["begun"][-1])
-
-    def _siblings(self, level: int, parent: int | None) -> tuple[int, int]:
-        """Places of a node's children; the two top levels have one parent, the root, above negative values too."""
-        nodes = self._levels[level]["node"]
-        if level >= LEVELS - 1:
-            return 0, len(nodes)
-        return int(np.searchsorted(nodes, parent << BITS)), int(np.searchsorted(nodes, (parent + 1) << BITS))
+        self._load()
+        return int(self._top.begun[-1])
 
     def count_at(self, v: int) -> tuple[int, int, int]:
         """started, here and finished at a value, by sums of left siblings level by level."""
-        levels = self._load()
+        self._load()
         started = finished = here = 0
-        for level in range(LEVELS, -1, -1):
-            table = levels[level]
-            low, _ = self._siblings(level, v >> (BITS * (level + 1)))
-            at = int(np.searchsorted(table["node"], v >> (BITS * level))) if level < LEVELS else 0
+        page = self._top
+        for level in range(len(self.shifts) - 1, -1, -1):
+            node = v >> self.shifts[level]
+            at = int(np.searchsorted(page.node, node))
             self.visits += 1
-            started += int(table["begun"][at] - table["begun"][low])
-            finished += int(table["ends"][at] - table["ends"][low] + table["points"][at] - table["points"][low])
-            if level == 0 and at < len(table["node"]) and table["node"][at] == v:
-                here = int(table["begun"][at + 1] - table["begun"][at])
-                finished += int(table["ends"][at + 1] - table["ends"][at])
+            started += int(page.begun[at])
+            finished += int(page.ends[at] + page.points[at])
+            found = at < len(page.node) and page.node[at] == node
+            if not found:
+                break
+            if level == 0:
+                here = int(page.begun[at + 1] - page.begun[at])
+                finished += int(page.ends[at + 1] - page.ends[at])
+            else:
+                page = self._page(level - 1, int(node))
         return started, here, finished
 
     def select(self, rank: int) -> int | None:
         """The last start value before which at most ``rank`` intervals start."""
-        levels = self._load()
-        parent, left = None, rank
-        for level in range(LEVELS, -1, -1):
-            table = levels[level]
-            low, high = self._siblings(level, parent)
-            if low == high:
-                return None
-            begun = table["begun"]
+        self._load()
+        page, left = self._top, rank
+        for level in range(len(self.shifts) - 1, -1, -1):
             self.visits += 1
-            # last child whose start count is not 0 and that begins within the rank
-            at = int(np.searchsorted(begun[low:high], left + begun[low], side="right")) - 1 + low
-            while at > low and begun[at + 1] == begun[at]:
-                at = int(np.searchsorted(begun[low : high + 1], begun[at], side="left")) - 1 + low
-            if at < low or begun[at + 1] == begun[at]:
+            begun = page.begun
+            # last child that begins within the rank and has starts
+            at = min(int(np.searchsorted(begun, left, side="right")) - 1, len(page.node) - 1)
+            if at >= 0 and begun[at + 1] == begun[at]:
+                at = int(np.searchsorted(begun, begun[at], side="left")) - 1
+            if at < 0:
                 return None
-            left -= int(begun[at] - begun[low])
-            parent = int(table["node"][at])
-        return parent
+            left -= int(begun[at])
+            node = int(page.node[at])
+            if level:
+                page = self._page(level - 1, node)
+        return node
 
     def rows(self) -> int:
         return self.nodes.count()
 
 
-def _levels_of(counts: DataFrame) -> DataFrame:
-    """All levels of endpoint counts per value; a level sums the one below, by value bits."""
+def _stored(nodes: DataFrame) -> DataFrame:
+    """Written in order of level and node, so that a run of values is read from few row groups."""
+    return Scratch(nodes.sparkSession, "tree").keep(nodes.repartitionByRange("level", "node").sortWithinPartitions("level", "node"))
+
+
+def _levels_of(counts: DataFrame, shifts: Sequence[int]) -> DataFrame:
+    """All levels of endpoint counts per value; a level sums the one below."""
     level = counts.select(F.lit(0).alias("level"), F.col("v").alias("node"), *COUNTS)
     out = level
-    for i in range(1, LEVELS + 1):
-        up = level.select(F.lit(i).alias("level"), F.shiftright("node", BITS).alias("node") if i < LEVELS else F.lit(0).cast("long").alias("node"), *COUNTS)
+    for i in range(1, len(shifts)):
+        up = level.select(F.lit(i).alias("level"), F.shiftright("node", shifts[i] - shifts[i - 1]).alias("node"), *COUNTS)
         level = up.groupBy("level", "node").agg(*[F.sum(c).alias(c) for c in COUNTS])
         out = out.unionByName(level)
     return out

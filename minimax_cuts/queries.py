@@ -462,9 +462,12 @@ query("updates_tree_ev", _best("ev", [8, 40], _CHANGED))(lambda spark, d: answer
 query("updates_patch_ev", _best("ev", [8, 40], _CHANGED))(lambda spark, d: answers(spark, [P.solve_leap(index, k) for index in [X.patch_index(X.endpoint_counts(ev(spark, d)), _ops(spark, d))[1]] for k in (8, 40)]))
 
 
-@query("tree_nodes_ls", f"WITH RECURSIVE {index_sql('ls')}, lv AS (SELECT unnest(range(0, 8)) AS level) SELECT CAST(level AS INTEGER) AS level, v >> (8 * level) AS node, CAST(sum(st) AS BIGINT) AS n_start, CAST(sum(en) AS BIGINT) AS n_end, CAST(sum(pt) AS BIGINT) AS n_point FROM per_value, lv GROUP BY ALL")
+@query("tree_nodes_ls", f"""WITH RECURSIVE {index_sql('ls')},
+    step AS (SELECT length(bin((max(v) - min(v)) // count(*))) + 8 AS s, min(v) AS lo, max(v) AS hi FROM per_value),
+    lv AS (SELECT 0 AS level, 0 AS shift, lo, hi FROM step UNION ALL SELECT level + 1, CASE WHEN level = 0 THEN s ELSE shift + 8 END, l.lo, l.hi FROM lv l, step WHERE (l.hi >> l.shift) - (l.lo >> l.shift) >= 256)
+    SELECT CAST(level AS INTEGER) AS level, v >> shift AS node, CAST(sum(st) AS BIGINT) AS n_start, CAST(sum(en) AS BIGINT) AS n_end, CAST(sum(pt) AS BIGINT) AS n_point FROM per_value, lv GROUP BY ALL""")
 def tree_nodes_ls(spark, d):
-    return CountTree.build(ls(spark, d)).nodes.where("level < 8")
+    return CountTree.build(ls(spark, d)).nodes
 
 
 @query("tree_count_at_ls", f"WITH iv AS ({SET_SQL['ls']}), {_VALUES} SELECT v, count(*) FILTER (WHERE s < v) AS started, count(*) FILTER (WHERE s = v) AS here, count(*) FILTER (WHERE (e > s AND e <= v) OR (s = e AND s < v)) AS finished FROM vals, iv GROUP BY v")

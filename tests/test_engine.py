@@ -114,6 +114,11 @@ def test_updates_equal_rebuild(spark):
     assert got.started.tolist() == want.started.tolist() and got.finished.tolist() == want.finished.tolist()
     tree = CountTree.build(frame(spark, rows)).apply(ops)
     assert solve_tree(tree, 6).cuts == solve_leap(want, 6).cuts == solve_tree(tree.compact(), 6).cuts
+    paged = CountTree.build(frame(spark, rows), max_rows=50, cached_pages=2)
+    assert solve_tree(paged, 2).cuts == solve_tree(CountTree.build(frame(spark, rows)), 2).cuts and paged.reads >= (len(paged.shifts) > 1)
+    wide = [(s * 1_000_003, None if e is None else e * 1_000_003) for s, e in rows]
+    paged = CountTree.build(frame(spark, wide * 3), max_rows=50, cached_pages=2)
+    assert solve_tree(paged, 2, lo=100).cuts == solve_leap(arrays(wide * 3), 2).cuts and (paged.reads > 0) == (len(paged.shifts) > 1)
     assert tree.compact().rows() == CountTree.build(frame(spark, rows[30:] + new)).rows()
 
 
