@@ -140,7 +140,7 @@ def parse(page: str) -> Node:
                 node = node.parent
             while node.name in ENDS[name] and node.parent is not None:
                 at_node = node = node.parent
-        furniture = hidden or name in FURNITURE or (name == "header" and not _within(at_node, ("article", "main")))
+        furniture = hidden or name in FURNITURE or ((name == "header" or marked.split() == ["header"]) and not _within(at_node, ("article", "main")))
         if not furniture and marked and name not in ("html", "body", "article", "main") and FURNITURE_NAME.search(marked):
             furniture = not (CONTAINER_NAME.search(marked) and name in ("section", "div"))
         if furniture:
