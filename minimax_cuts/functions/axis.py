@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import math
 from collections.abc import Sequence
 
 import numpy as np
@@ -63,22 +62,20 @@ def from_axis(code: Column, kind: T.DataType) -> Column:
     raise TypeError(f"no inverse for {kind.simpleString()}")
 
 
-def place_in(value: Column, bounds: Sequence[int], strict: bool = False) -> Column:
-    """How many of the sorted bounds are at most the value (below it, if strict).
+#: Up to so many bounds are counted one by one in generated code; beyond, a row costs as many steps as their number has bits.
+COUNTED = 32
+
 
-    Two levels of about the square root of their number, so that a row costs that
-    many comparisons, in generated code and without a join.
-    """
+def place_in(value: Column, bounds: Sequence[int], strict: bool = False) -> Column:
+    """How many of the sorted bounds are at most the value (below it, if strict): no join, no Python."""
     bounds = [int(b) for b in bounds]
     if not bounds:
         return F.when(value.isNotNull(), F.lit(0))
     under = (lambda b: b < value) if strict else (lambda b: b <= value)
-    array = lambda xs: F.array(*[F.lit(x).cast("long") for x in xs])
-    width = max(8, math.isqrt(len(bounds)))
-    if len(bounds) <= 2 * width:
-        return F.size(F.filter(array(bounds), under))
-    heads = bounds[::width]
-    groups = F.array(*[array(bounds[i : i + width]) for i in range(0, len(bounds), width)])
-    group = F.size(F.filter(array(heads), under))
-    inside = F.size(F.filter(F.element_at(groups, F.greatest(group, F.lit(1))), under))
-    return F.when(group == 0, 0).otherwise((group - 1) * width + inside)
+    array = F.array(*[F.lit(b).cast("long") for b in bounds]) if len(bounds) <= COUNTED else F.lit(np.array(bounds, np.int64))
+    if len(bounds) <= COUNTED:
+        found = F.size(F.filter(array, under))
+    else:
+        steps = F.array(*[F.lit(1 << i) for i in range(len(bounds).bit_length() - 1, -1, -1)])
+        found = F.aggregate(steps, F.lit(0), lambda at, step: F.when(under(F.get(array, at + step - 1)), at + step).otherwise(at))
+    return F.when(value.isNotNull(), found)

@@ -22,6 +22,8 @@ from ..functions.axis import place_in
 from ..sources.tables import Scratch
 
 COUNTS = ("n_start", "n_end", "n_point")
+BLOCK_VALUES = 1 << 20
+LEAST_BLOCKS = 8
 
 
 def endpoints(intervals: DataFrame) -> DataFrame:
@@ -53,10 +55,14 @@ def block_bounds(counts: DataFrame, blocks: int) -> list[int]:
     return sorted(set(found))
 
 
-def curves(counts: DataFrame, blocks: int = 8, bounds: Sequence[int] | None = None) -> DataFrame:
-    """``v, started, here, finished, block_id`` of every value that starts an interval, from endpoint counts per value."""
+def curves(counts: DataFrame, blocks: int | None = None, bounds: Sequence[int] | None = None) -> DataFrame:
+    """``v, started, here, finished, block_id`` of every value that starts an interval, from endpoint counts per value.
+
+    Without a number of blocks they hold about ``BLOCK_VALUES`` values each.
+    """
     spark = counts.sparkSession
-    bounds = list(bounds) if bounds is not None else block_bounds(counts, blocks)
+    if bounds is None:
+        bounds = block_bounds(counts, blocks or max(LEAST_BLOCKS, counts.count() // BLOCK_VALUES))
     dealt = counts.withColumn("block_id", place_in(F.col("v"), bounds).cast("int"))
     totals = dealt.groupBy("block_id").agg(*[F.sum(c).alias(c) for c in COUNTS]).collect()  # a row per block
     offsets, begun, over = [], 0, 0
@@ -80,7 +86,7 @@ def endpoint_counts(intervals: DataFrame, scratch: Scratch | None = None) -> Dat
     return scratch.keep(compress(endpoints(intervals)))
 
 
-def build_cover_index(intervals: DataFrame, blocks: int = 8, presorted: bool = False, bounds: Sequence[int] | None = None) -> DataFrame:
+def build_cover_index(intervals: DataFrame, blocks: int | None = None, presorted: bool = False, bounds: Sequence[int] | None = None) -> DataFrame:
     """The cover index of the intervals.
 
     ``presorted``: the rows come range-partitioned by start; the bounds of their
@@ -113,7 +119,7 @@ def counts_at(intervals: DataFrame, values: Sequence[int]) -> DataFrame:
     return wide.select(F.inline(rows))
 
 
-def patch_index(counts: DataFrame, ops: DataFrame, blocks: int = 8, bounds: Sequence[int] | None = None) -> tuple[DataFrame, DataFrame]:
+def patch_index(counts: DataFrame, ops: DataFrame, blocks: int | None = None, bounds: Sequence[int] | None = None) -> tuple[DataFrame, DataFrame]:
     """Endpoint counts and index after inserts and deletes (``op, s, e``)."""
     changed = compress(counts.select("v", *COUNTS).unionByName(signed_endpoints(ops)))
     changed = Scratch(counts.sparkSession, "patched").keep(changed.where("n_start <> 0 or n_end <> 0 or n_point <> 0"))

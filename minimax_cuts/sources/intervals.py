@@ -6,26 +6,40 @@ interval is open), and a payload ``val`` of any type where asked for.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.axis import to_axis
+from ..functions.axis import place_in, to_axis
 
 
 def _object(columns: list[str]) -> Column:
     return F.col(columns[0]) if len(columns) == 1 else F.concat_ws("|", *columns)
 
 
-def versions(log: DataFrame, objects: list[str], at: str, tie: list[str] = (), open_end: str = "null", horizon: int | None = None, payload: Column | None = None) -> DataFrame:
+def versions(log: DataFrame, objects: list[str], at: str, tie: list[str] = (), open_end: str = "null", horizon: int | None = None, payload: Column | None = None, split_at: Sequence[int] = ()) -> DataFrame:
     """Each update starts a version of its object and ends the one before it.
 
+    ``split_at``: axis values that cut long histories.  An object's updates between
+    two of them are ordered in one task; the last one of a part ends where the
+    object's next part begins, which is a row per object and part.  So an object
+    that holds a third of all rows is not one task's work.
+
     The last version is open: its end is null, or by ``open_end`` its own start
     (``point``), left out (``drop``), or ``horizon``.
     """
     rows = log.select(_object(list(objects)).alias("obj"), to_axis(log, at).alias("s"), *[F.col(t).alias(f"__t{i}") for i, t in enumerate(tie)], *([payload.alias("val")] if payload is not None else []))
-    order = Window.partitionBy("obj").orderBy("s", *[f"__t{i}" for i in range(len(tie))])
-    rows = rows.withColumn("e", F.lead("s").over(order))
+    by = ["s", *[f"__t{i}" for i in range(len(tie))]]
+    if split_at:
+        rows = rows.withColumn("__part", place_in(F.col("s"), sorted(split_at)))
+        rows = rows.withColumn("e", F.lead("s").over(Window.partitionBy("obj", "__part").orderBy(*by)))
+        parts = rows.groupBy("obj", "__part").agg(F.min("s").alias("__first"))
+        parts = parts.withColumn("__next", F.lead("__first").over(Window.partitionBy("obj").orderBy("__part"))).where(F.col("__next").isNotNull()).drop("__first")
+        rows = rows.join(parts, ["obj", "__part"], "left").withColumn("e", F.coalesce("e", "__next"))
+    else:
+        rows = rows.withColumn("e", F.lead("s").over(Window.partitionBy("obj").orderBy(*by)))
     if open_end == "point":
         rows = rows.withColumn("e", F.coalesce("e", "s"))
     elif open_end == "drop":

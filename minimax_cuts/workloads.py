@@ -22,6 +22,7 @@ from .plans.kernel import Arrays, lanes, place
 from .plans.queryable import QueryableCuts
 from .plans.search import range_bound, shrink_range, solve_lanes, solve_leap
 from .plans.tree import CountTree, solve_tree
+from .plans.walk import BlockStore, solve_walk
 from .sources import intervals as I
 from .sources.tables import Scratch, load, subset
 
@@ -153,6 +154,21 @@ class Workloads:
         for k in (2000, 5000, 10_000):
             yield self._static("ev", 8, k)
 
+    def w6_blocks(self):
+        """The index in 16 blocks of storage, two of them held: bisection, one lane a pass, against five lanes; from the full range of targets."""
+        index = X.build_cover_index(C.ev(self.spark, self.d), blocks=16)
+        path = Scratch(self.spark, "w6").path()
+        BlockStore.write(index, path)
+        for k in (40, 1000):
+            row = {"k": k}
+            for name, h in (("one_lane", 1), ("five_lanes", 5), ("sixty_lanes", 60)):
+                store = BlockStore(self.spark, path)
+                row[f"{name}_s"], answer = seconds(lambda store=store, k=k, h=h: solve_walk(store, k, h, bound="wide"), 1)
+                row[f"{name}_loads"] = store.loads
+            store = BlockStore(self.spark, path)
+            row["bracket_s"], answer = seconds(lambda store=store, k=k: solve_walk(store, k, 5), 1)
+            yield row | {"bracket_loads": store.loads, "cost": answer.cost, "same": answer.cuts == solve_leap(self.arrays("ev"), k).cuts}
+
     def w7_index_size(self):
         for eighths in EIGHTHS:
             for name in ("ls", "ev"):

@@ -189,9 +189,10 @@ def test_axis_codes(spark):
     assert [axis.double_of(c) for c in codes[:-1]] == values
     with pytest.raises(TypeError):
         axis.to_axis(spark.createDataFrame([("a",)], "x string"), "x")
-    bounds = sorted(random.Random(1).sample(range(-1000, 1000), 300))
-    numbers = spark.range(-1100, 1100, 7).select("id", axis.place_in(F.col("id"), bounds).alias("p"), axis.place_in(F.col("id"), bounds, strict=True).alias("q")).collect()
-    assert all(r.p == sum(b <= r.id for b in bounds) and r.q == sum(b < r.id for b in bounds) for r in numbers)
+    for n in (1, 5, 32, 33, 300):
+        bounds = sorted(random.Random(1).sample(range(-1000, 1000), n))
+        numbers = spark.range(-1100, 1100, 7).select("id", axis.place_in(F.col("id"), bounds).alias("p"), axis.place_in(F.col("id"), bounds, strict=True).alias("q")).collect()
+        assert all(r.p == sum(b <= r.id for b in bounds) and r.q == sum(b < r.id for b in bounds) for r in numbers)
 
 
 def test_intervals_and_their_checks(spark):
@@ -200,6 +201,10 @@ def test_intervals_and_their_checks(spark):
     ends = lambda **o: sorted((r.s, r.e) for r in I.versions(log.where("o = 1"), ["o"], "at", **o).collect())
     assert ends(open_end="point") == [(2, 5), (5, 5)] and ends(open_end="drop") == [(2, 5)] and ends(open_end="horizon", horizon=9) == [(2, 5), (5, 9)]
     assert I.overlaps_within(C.ev(spark, SF)).count() == 0 and I.overlaps_within(spark.createDataFrame([(1, 0, 5), (1, 3, 9)], "obj long, s long, e long")).count() == 1
+    whole = C.oc(spark, SF)
+    at = [r.s for r in whole.groupBy().agg(F.percentile_approx("s", [0.1, 0.5, 0.9]).alias("q")).select(F.explode("q").alias("s")).collect()]
+    split = I.versions(load(spark, SF, "orders"), ["o_custkey"], "o_orderdate", ["o_orderkey"], split_at=at)
+    assert split.exceptAll(whole).count() == 0 == whole.exceptAll(split).count()
     with pytest.raises(Exception, match="interval without start"):
         I.validate(spark.createDataFrame([(1, 5, 3)], "obj long, s long, e long")).collect()
     series = spark.createDataFrame([(1, [0.0, 1.0, 2.0, 3.0, 0.0, 0.0])], "id long, y array<double>")
