@@ -23,10 +23,14 @@ SUMMARY = "block_id int, first_v long, last_v long, first_started long, last_sta
 
 
 class BlockStore:
-    """An index written by block, with its summary."""
+    """An index written by block, with its summary.
 
-    def __init__(self, spark: SparkSession, path: str, cached_blocks: int = 2):
-        self.spark, self.path, self.cached = spark, path, cached_blocks
+    Blocks that were read last stay, as many as have ``cached_rows`` rows together
+    (32 bytes each), or no more than ``cached_blocks`` if that is given.
+    """
+
+    def __init__(self, spark: SparkSession, path: str, cached_rows: int = 10_000_000, cached_blocks: int | None = None):
+        self.spark, self.path, self.cached_rows, self.cached = spark, path, cached_rows, cached_blocks
         rows = spark.read.schema(SUMMARY).parquet(f"{path}/summary").toArrow().to_pylist()
         self.blocks = sorted(rows, key=lambda r: r["first_v"])
         self.first_started = np.array([r["first_started"] for r in self.blocks], np.int64)
@@ -57,7 +61,8 @@ class BlockStore:
         block = self.spark.read.parquet(f"{self.path}/blocks").where(F.col("block_id") == self.blocks[at]["block_id"])
         arrays = Arrays.of(block)
         self.held[at] = arrays
-        while len(self.held) > self.cached:
+        most = self.cached if self.cached is not None else len(self.blocks)
+        while len(self.held) > 1 and (len(self.held) > most or sum(map(len, self.held.values())) > self.cached_rows):
             self.held.popitem(last=False)
         return arrays
 

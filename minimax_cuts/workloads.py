@@ -78,6 +78,17 @@ class Workloads:
                     row["dp_s"], row["dp_cost"] = seconds(lambda: B.dp_arrays(index, k), 1)
                 yield row
 
+    def w1_two_million(self):
+        """2.5 million unsorted intervals (the union of five sets), k = 40: from the intervals to the cuts."""
+        parts = [C.SETS[n](self.spark, self.d).select("s", "e") for n in ("lp", "ls", "ol", "pt", "ev")]
+        rows = parts[0]
+        for p in parts[1:]:
+            rows = rows.unionByName(p)
+        rows = Scratch(self.spark, "w1").keep(rows)
+        build, index = seconds(lambda: Arrays.of(X.build_cover_index(rows)), 3)
+        search, a = seconds(lambda: solve_leap(index, 40))
+        yield {"n": index.n, "starts": len(index), "build_s": build, "search_s": search, "total_s": build + search, "cost": a.cost, "cuts": a.n_cuts}
+
     def w2_time_by_size(self):
         """The same, n varied, k = 40; the program on at most 2,500 start values."""
         for eighths in EIGHTHS:
@@ -162,10 +173,10 @@ class Workloads:
         for k in (40, 1000):
             row = {"k": k}
             for name, h in (("one_lane", 1), ("five_lanes", 5), ("sixty_lanes", 60)):
-                store = BlockStore(self.spark, path)
+                store = BlockStore(self.spark, path, cached_blocks=2)
                 row[f"{name}_s"], answer = seconds(lambda store=store, k=k, h=h: solve_walk(store, k, h, bound="wide"), 1)
                 row[f"{name}_loads"] = store.loads
-            store = BlockStore(self.spark, path)
+            store = BlockStore(self.spark, path, cached_blocks=2)
             row["bracket_s"], answer = seconds(lambda store=store, k=k: solve_walk(store, k, 5), 1)
             yield row | {"bracket_loads": store.loads, "cost": answer.cost, "same": answer.cuts == solve_leap(self.arrays("ev"), k).cuts}
 

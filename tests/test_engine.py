@@ -89,6 +89,8 @@ def test_walk_tree_and_scan_agree(spark):
             assert (got.cost, got.cuts) == (want.cost, want.cuts)
         got = solve_tree(tree, k)
         assert (got.cost, got.cuts, got.sizes) == (want.cost, want.cuts, want.sizes)
+    for few in (BlockStore(spark, store.path, cached_blocks=1), BlockStore(spark, store.path, cached_rows=1)):
+        assert solve_walk(few, 3).cuts == solve_leap(local, 3).cuts and len(few.held) == 1
     assert solve_paged(store, 5).cuts == solve_leap(local, 5).cuts
     store.held.clear()
     before = store.loads
