@@ -166,7 +166,14 @@ def _learn_insults(sample: DataFrame, min_share: float, min_weight: float, max_p
         .orderBy(F.col("toxic_texts").desc(), F.col("weight").desc(), "pattern")
         .limit(max_patterns)
     )
-    return {r.pattern: min(float(r.weight), 6.0) for r in chosen.collect()}
+    found = {r.pattern: (min(float(r.weight), 6.0), r.toxic_words) for r in chosen.collect()}
+    return {p: w for p, (w, n) in found.items() if not _explained(p, w, n, found)}
+
+
+def _explained(pattern: str, weight: float, words: int, found: dict[str, tuple[float, int]]) -> bool:
+    """Whether a longer pattern of no less weight takes four fifths of its toxic words: it is the one meant."""
+    longer = (q for q in found if len(q) > len(pattern) and q.startswith(pattern))
+    return any(found[q][0] >= weight and found[q][1] >= 0.8 * words for q in longer)
 
 
 def _feature_rows(grammar: Grammar):
