@@ -260,7 +260,7 @@ for _name in ("ev", "et", "oc", "lp", "ls", "ol", "cv", "vs", "dr"):
 for _name in ("pt", "po", "pe", "pn"):
     query(f"leap_{_name}_k40", _best(_name, [40]))(lambda spark, d, f=SETS[_name]: answers(spark, [P.solve_leap(X.build_cover_index(f(spark, d)), 40)]))
     query(f"bisect_{_name}_k40", _best(_name, [40]))(lambda spark, d, f=SETS[_name]: answers(spark, [B.solve_points_bisect(f(spark, d), 40)]))
-for _name in ("ev", "ls"):
+for _name in ("ev", "et", "oc", "lp", "ls"):
     query(f"starts_only_{_name}_k40", _best(_name, [40], f"SELECT obj, s, s AS e FROM ({SET_SQL[_name]})"))(lambda spark, d, f=SETS[_name]: answers(spark, [P.solve_leap(X.build_cover_index(I.starts_only(f(spark, d))), 40)]))
 
 
@@ -516,11 +516,34 @@ def coarse_ev(spark, d):
     return spark.createDataFrame(rows, "width int, cost long, low long, high long, optimum long")
 
 
-@query("grouped_et_k4")
+_GROUPED = """
+    WITH RECURSIVE iv AS (SELECT event_type AS g, epoch_us(ts) AS s, lead(epoch_us(ts)) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS e FROM events),
+    ends AS (SELECT g, s AS v, 1 AS st, 0 AS en, 0 AS pt FROM iv WHERE e IS NULL OR e > s UNION ALL SELECT g, e, 0, 1, 0 FROM iv WHERE e > s UNION ALL SELECT g, s, 0, 0, 1 FROM iv WHERE e = s),
+    per_value AS (SELECT g, v, sum(st) AS st, sum(en) AS en, sum(pt) AS pt FROM ends GROUP BY g, v),
+    idx AS (
+        SELECT g, v, CAST(sum(st + pt) OVER w - (st + pt) AS BIGINT) AS started, CAST(st + pt AS BIGINT) AS here, CAST(sum(en) OVER w + sum(pt) OVER w - pt AS BIGINT) AS finished
+        FROM per_value WINDOW w AS (PARTITION BY g ORDER BY v) QUALIFY st + pt > 0
+    ),
+    kinds AS (SELECT g, row_number() OVER (ORDER BY g) * 1000000000 AS base FROM (SELECT DISTINCT g FROM idx)),
+    keyed AS (SELECT idx.*, base, base + started AS place FROM idx JOIN kinds USING (g)),
+    bound AS (SELECT g, base, max(started + here) AS n, max(started - finished + here) AS low, max(started - finished) + max(here) AS more FROM keyed GROUP BY g, base),
+    targets AS (SELECT g, base, n, unnest(range(greatest((n + 4) // 5, low), (n + 4) // 5 + more)) AS t FROM bound),
+    run(g, base, n, t, pos, v, finished) AS (
+        SELECT g, base, n, t, 0, CAST(NULL AS BIGINT), CAST(0 AS BIGINT) FROM targets
+        UNION ALL
+        SELECT r.g, r.base, r.n, r.t, r.pos + 1, i.v, i.finished FROM run r ASOF JOIN keyed i ON r.base + r.finished + r.t >= i.place
+        WHERE r.pos < 4 AND i.place >= r.base AND r.n - r.finished > r.t AND (r.v IS NULL AND i.started > 0 OR i.v > r.v)
+    ),
+    done AS (SELECT g, t, min(pos) AS pos FROM run WHERE n - finished <= t GROUP BY g, t)
+    SELECT g AS event_type, CAST(4 AS INTEGER) AS k, CAST(min(t) AS BIGINT) AS cost, CAST(min_by(pos, t) AS INTEGER) AS n_cuts FROM done GROUP BY g
+"""
+
+
+@query("grouped_et_k4", _GROUPED)
 def grouped_et_k4(spark, d):
     log = load(spark, d, "events")
     rows = I.versions(log, ["user_id", "event_type"], "ts", ["event_id"], payload=F.col("event_type"))
-    return udfs.solve_grouped(rows.withColumnRenamed("val", "event_type"), "event_type", 4)
+    return udfs.solve_grouped(rows.withColumnRenamed("val", "event_type"), "event_type", 4).drop("cuts")
 
 
 @query("udtf_ls_k8", _cuts_sql("ls", 8))
@@ -566,6 +589,39 @@ query("index_size", " UNION ALL ".join(f"SELECT * FROM (WITH {index_sql(n)} SELE
 )
 
 
+_NINE = ((1, 4), (2, 5), (3, 9), (7, 10), (11, 13), (11, 14), (15, 19), (18, 20), (21, 23))
+_NINE_SQL = "SELECT * FROM (VALUES " + ", ".join(f"({i}, CAST({s} AS BIGINT), CAST({e} AS BIGINT))" for i, (s, e) in enumerate(_NINE)) + ") t(obj, s, e)"
+
+
+def _nine(spark):
+    return spark.createDataFrame([(i, s, e) for i, (s, e) in enumerate(_NINE)], "obj int, s long, e long")
+
+
+query("nine_index", f"WITH {index_sql('', _NINE_SQL)} SELECT v, started, here, finished, started - finished AS sigma FROM idx")(lambda spark, d: X.with_cover(X.build_cover_index(_nine(spark))).drop("block_id"))
+query("nine_optima", _best("", [1, 2, 3, 4, 5], _NINE_SQL))(lambda spark, d: answers(spark, [P.solve_leap(index, k) for index in [Arrays.of(X.build_cover_index(_nine(spark)))] for k in (1, 2, 3, 4, 5)]))
+for _label, _at in (("best", (7, 15)), ("worse", (7, 12))):
+    query(f"nine_sizes_{_label}", f"""WITH iv AS ({_NINE_SQL}), edge AS (SELECT * FROM (VALUES (0, NULL, {_at[0]}), (1, {_at[0]}, {_at[1]}), (2, {_at[1]}, NULL)) t(bucket, a, b))
+        SELECT bucket, count(s) AS n FROM edge LEFT JOIN iv ON {_IN} GROUP BY bucket""")(lambda spark, d, at=_at: A.bucket_sizes(_nine(spark), at))
+query("nine_probe_t3_k3", "SELECT * FROM (VALUES (1, CAST(7 AS BIGINT), CAST(3 AS BIGINT)), (2, 11, 2), (3, 18, 3), (4, NULL, 3)) t(pos, v, size)")(lambda spark, d: P.answer_rows(spark, place(Arrays.of(X.build_cover_index(_nine(spark))), 3, 3)))
+
+
+@query("coarse_cost_ev", f"""
+    WITH RECURSIVE {index_sql('ev')}, numbered AS (SELECT *, row_number() OVER (ORDER BY v) - 1 AS i FROM idx), widths AS (SELECT CAST(unnest([4, 16, 64]) AS BIGINT) AS width),
+    kept AS (SELECT width, v, started, finished, width * 1000000000 + started AS place FROM numbered, widths WHERE i % width = 0),
+    targets AS (SELECT width, unnest(range(CAST(n // 50 AS BIGINT), CAST(n // 10 AS BIGINT))) AS t FROM widths, total),
+    run(width, t, pos, v, finished) AS (
+        SELECT width, t, 0, CAST(NULL AS BIGINT), CAST(0 AS BIGINT) FROM targets
+        UNION ALL
+        SELECT r.width, r.t, r.pos + 1, i.v, i.finished FROM run r ASOF JOIN kept i ON r.width * 1000000000 + r.finished + r.t >= i.place
+        WHERE r.pos < 40 AND i.width = r.width AND (SELECT n FROM total) - r.finished > r.t AND (r.v IS NULL AND i.started > 0 OR i.v > r.v)
+    )
+    SELECT CAST(width AS INTEGER) AS width, CAST(min(t) AS BIGINT) AS cost FROM run WHERE (SELECT n FROM total) - finished <= t GROUP BY width
+""")
+def coarse_cost_ev(spark, d):
+    index = Arrays.of(X.build_cover_index(ev(spark, d)))
+    return spark.createDataFrame([(w, P.solve_coarse(index, 40, w)[0].cost) for w in (4, 16, 64)], "width int, cost long")
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The optimum for eight cuts of the events' versions."""
     return answers(spark, [P.solve_leap(X.build_cover_index(ev(spark, sf_dir)), 8)])
