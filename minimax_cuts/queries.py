@@ -524,15 +524,15 @@ _GROUPED = """
         SELECT g, v, CAST(sum(st + pt) OVER w - (st + pt) AS BIGINT) AS started, CAST(st + pt AS BIGINT) AS here, CAST(sum(en) OVER w + sum(pt) OVER w - pt AS BIGINT) AS finished
         FROM per_value WINDOW w AS (PARTITION BY g ORDER BY v) QUALIFY st + pt > 0
     ),
-    kinds AS (SELECT g, row_number() OVER (ORDER BY g) * 1000000000 AS base FROM (SELECT DISTINCT g FROM idx)),
-    keyed AS (SELECT idx.*, base, base + started AS place FROM idx JOIN kinds USING (g)),
-    bound AS (SELECT g, base, max(started + here) AS n, max(started - finished + here) AS low, max(started - finished) + max(here) AS more FROM keyed GROUP BY g, base),
-    targets AS (SELECT g, base, n, unnest(range(greatest((n + 4) // 5, low), (n + 4) // 5 + more)) AS t FROM bound),
-    run(g, base, n, t, pos, v, finished) AS (
-        SELECT g, base, n, t, 0, CAST(NULL AS BIGINT), CAST(0 AS BIGINT) FROM targets
+    lists AS (SELECT g, list(v ORDER BY v) AS vs, list(started ORDER BY v) AS ss, list(finished ORDER BY v) AS fs FROM idx GROUP BY g),
+    bound AS (SELECT g, max(started + here) AS n, max(started - finished + here) AS low, max(started - finished) + max(here) AS more FROM idx GROUP BY g),
+    targets AS (SELECT g, n, unnest(range(greatest((n + 4) // 5, low), (n + 4) // 5 + more)) AS t FROM bound),
+    run(g, n, t, pos, v, finished) AS (
+        SELECT g, n, t, 0, CAST(NULL AS BIGINT), CAST(0 AS BIGINT) FROM targets
         UNION ALL
-        SELECT r.g, r.base, r.n, r.t, r.pos + 1, i.v, i.finished FROM run r ASOF JOIN keyed i ON r.base + r.finished + r.t >= i.place
-        WHERE r.pos < 4 AND i.place >= r.base AND r.n - r.finished > r.t AND (r.v IS NULL AND i.started > 0 OR i.v > r.v)
+        SELECT g, n, t, pos + 1, vs[place], fs[place]
+        FROM (SELECT r.*, l.vs, l.ss, l.fs, len(list_filter(l.ss, lambda x: x <= r.finished + r.t)) AS place FROM run r JOIN lists l ON l.g = r.g)
+        WHERE pos < 4 AND n - finished > t AND (v IS NULL AND ss[place] > 0 OR vs[place] > v)
     ),
     done AS (SELECT g, t, min(pos) AS pos FROM run WHERE n - finished <= t GROUP BY g, t)
     SELECT g AS event_type, CAST(4 AS INTEGER) AS k, CAST(min(t) AS BIGINT) AS cost, CAST(min_by(pos, t) AS INTEGER) AS n_cuts FROM done GROUP BY g
