@@ -2,12 +2,14 @@
 
 A lexical transducer turns words into symbols with weights: insults (whole words
 and word beginnings, learned from labelled texts), threats, targets, negations,
-reporting words, clause ends.  A clause automaton reads the symbols; its state
-says whether a negation is open and whether the clause reports someone's speech,
-and its transitions scale what an insult or a threat weighs.  Reaching a target in
-the same clause raises the clause.  So a text's score comes from matched clauses:
-their sum, their largest, their number and their density, through a logistic
-function fitted on the labelled texts.
+reporting words, plain words, clause ends.  Three transducers read the symbols of
+a clause: an open negation scales the words in its reach, reported speech scales
+what follows it, and a target, once named, is remembered.  Their composition is one
+table of states; along its path insults and threats are summed with the scales of
+its transitions, and at the clause's end its state says whether there is a target,
+which a threat needs and which raises an insult.  So a text's score comes from
+matched clauses: their sum, their largest, their number and their density, through
+a logistic function fitted on the labelled texts.
 
 Training is bounded: at most ``max_rows`` labelled rows of each class, those of
 the smallest hashes of their ids.  Labels, languages, sources and ids are no
@@ -43,10 +45,35 @@ REPORTING = frozenset("said says say wrote writes called calls quoted reported t
 THREATS = frozenset("kill hurt destroy murder beat punch stab shoot burn strangle töten umbringen schlagen verletzen erschießen tuer frapper détruire brûler matar golpear destruir quemar".split())
 CLAUSE_ENDS = frozenset(".;!?…\n")
 
-PLAIN, NEGATED, REPORTED, REPORTED_NEGATED = range(4)
-#: What an insult or threat weighs in a state.
-SCALE = (1.0, 0.4, 0.6, 0.3)
-NEGATION_REACH = 3  # words
+PLAIN, INSULT, THREAT, TARGET, NEGATION, REPORT, END = range(7)
+NEGATION_REACH, NEGATED_SCALE, REPORTED_SCALE = 3, 0.4, 0.6
+
+
+@dataclass(frozen=True)
+class Transducer:
+    """``step[state][symbol]`` is the next state and the scale of the symbol's weight; state 0 starts and ends a clause."""
+
+    step: tuple[tuple[tuple[int, float], ...], ...]
+
+    def __matmul__(self, other: Transducer) -> Transducer:
+        """Composition: both read the same symbols, states are pairs (this one's times the other's number), scales multiply."""
+        n = len(other.step)
+        pairs = [[(p * n + q, a * b) for (p, a), (q, b) in zip(mine, theirs, strict=True)] for mine in self.step for theirs in other.step]
+        return Transducer(tuple(map(tuple, pairs)))
+
+
+def negation(reach: int = NEGATION_REACH, scale: float = NEGATED_SCALE) -> Transducer:
+    """State n: the next n words are under a negation."""
+    return Transducer(tuple(tuple((reach if x == NEGATION else 0 if x == END else max(0, n - 1), scale if n else 1.0) for x in range(END + 1)) for n in range(reach + 1)))
+
+
+def switch(on: int, scale: float) -> Transducer:
+    """State 1 from the symbol ``on`` to the clause's end; scales what follows."""
+    return Transducer(tuple(tuple((0 if x == END else 1 if x == on else n, scale if n else 1.0) for x in range(END + 1)) for n in (0, 1)))
+
+
+#: The last one's state is the lowest bit of the composition's.
+CONTEXT = negation() @ switch(REPORT, REPORTED_SCALE) @ switch(TARGET, 1.0)
 TARGET_FACTOR = 1.25
 THREAT_WEIGHT = 2.5
 PREFIXES = range(3, 9)
@@ -60,14 +87,24 @@ class Grammar:
     coefficients: np.ndarray = field(default_factory=lambda: np.array([-4.0, 1.0, 0.0, 0.5, 0.0, 0.0]))
 
     def __post_init__(self):
-        self._known: dict[str, float] = {}
+        self._known: dict[str, tuple[int, float]] = {}
 
     def insult(self, word: str) -> float:
         """The heaviest pattern of the word, 0 if none."""
+        get = self.insults.get
+        return max([get(word + "$", 0.0), *(get(word[:n], 0.0) for n in PREFIXES if n <= len(word))])
+
+    def symbol(self, word: str) -> tuple[int, float]:
+        """The lexical transducer: symbol and weight of a word."""
         known = self._known.get(word)
         if known is None:
-            get = self.insults.get
-            known = max([get(word + "$", 0.0), *(get(word[:n], 0.0) for n in PREFIXES if n <= len(word))])
+            heavy = self.insult(word)
+            if heavy:
+                known = INSULT, heavy
+            elif word in THREATS:
+                known = THREAT, THREAT_WEIGHT
+            else:
+                known = (TARGET if word in TARGETS else NEGATION if word in NEGATIONS else REPORT if word in REPORTING else PLAIN), 0.0
             if len(self._known) > 200_000:
                 self._known.clear()
             self._known[word] = known
@@ -75,34 +112,29 @@ class Grammar:
 
     def features(self, text: str) -> tuple[float, ...]:
         """Sum, density, maximum and number of the matched clauses; text length."""
-        total = largest = 0.0
-        matched = words = 0
-        state, reach, weight, threat, target = PLAIN, 0, 0.0, 0.0, False
-        for symbol in [*SYMBOL.findall(text.lower()), "."]:
-            if symbol in CLAUSE_ENDS:
-                if weight or (threat and target):
-                    clause = (weight + (threat if target else 0.0)) * (TARGET_FACTOR if target else 1.0)
-                    total, largest, matched = total + clause, max(largest, clause), matched + 1
-                state, reach, weight, threat, target = PLAIN, 0, 0.0, 0.0, False
+        total = largest = insults = threats = 0.0
+        state = matched = words = 0
+        step = CONTEXT.step
+        for token in [*SYMBOL.findall(text.lower()), "."]:
+            if token in CLAUSE_ENDS:
+                if insults or threats:
+                    target = state & 1
+                    clause = (insults + (threats if target else 0.0)) * (TARGET_FACTOR if target else 1.0)
+                    if clause:
+                        total, largest, matched = total + clause, max(largest, clause), matched + 1
+                    insults = threats = 0.0
+                state = 0
                 continue
-            if len(symbol) == 1 and symbol in ",:":
+            if token in ",:":
                 continue
             words += 1
-            if reach:
-                reach -= 1
-                if not reach:
-                    state &= ~NEGATED
-            heavy = self.insult(symbol)
-            if heavy:
-                weight += heavy * SCALE[state]
-            elif symbol in TARGETS:
-                target = True
-            elif symbol in NEGATIONS:
-                state, reach = state | NEGATED, NEGATION_REACH + 1
-            elif symbol in REPORTING:
-                state |= REPORTED
-            elif symbol in THREATS:
-                threat += THREAT_WEIGHT * SCALE[state]
+            symbol, weight = self.symbol(token)
+            state, scale = step[state][symbol]
+            if weight:
+                if symbol == INSULT:
+                    insults += weight * scale
+                else:
+                    threats += weight * scale
         return total, 10.0 * total / (words + 10.0), largest, float(min(matched, 20)), math.log1p(words) / 4.0
 
     def score(self, text: str) -> float:

@@ -3,7 +3,7 @@ import random
 from pyspark.sql import functions as F
 
 from minimax_cuts.llm.queries import op4_toxic_clauses
-from minimax_cuts.llm.toxicity import Grammar, drop_toxic, fit_logistic, score, train
+from minimax_cuts.llm.toxicity import CONTEXT, END, REPORT, TARGET, Grammar, drop_toxic, fit_logistic, negation, score, switch, train
 
 
 def corpus(n=400, seed=1):
@@ -45,6 +45,22 @@ def test_clause_states():
     assert grammar.features("idiot. idiot")[3] == 2 and plain > 0 and total("") == 0
 
 
+def test_composition():
+    """The table does what its parts do one by one."""
+    parts = (negation(), switch(REPORT, 0.6), switch(TARGET, 1.0))
+    r = random.Random(0)
+    for _ in range(50):
+        states, state = [0, 0, 0], 0
+        for symbol in [r.randrange(END + 1) for _ in range(30)]:
+            wanted = 1.0
+            for i, part in enumerate(parts):
+                states[i], scale = part.step[states[i]][symbol]
+                wanted *= scale
+            state, scale = CONTEXT.step[state][symbol]
+            assert abs(scale - wanted) < 1e-12 and state & 1 == states[2]
+    assert len(CONTEXT.step) == 4 * 2 * 2
+
+
 def test_held_out_accuracy(spark):
     sf = "/root/testdata/sf0.1"
     rows = op4_toxic_clauses(spark, sf).where("held_out").join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").collect()
