@@ -117,7 +117,8 @@ def mixed_texts(
     shard's figures are one row, and texts are joined with those, not with other
     rows of the same number: they are not shuffled unless the shards are more
     than ``max_broadcast_rings``.  A part keeps its words, joined by one space.
-    Documents of no words take part with one copy each, as they weigh nothing.
+    Documents of no words take part with one copy each, as they weigh nothing.  Rows
+    that repeat an id and size share a place and are cut alike.
     """
     rows, targets = _planned(docs, id_col, text_col, source_col, weights, share_percent, repeats, block_words, shard_words, seed, max_broadcast)
     place = F.struct("__digest", "size", F.coalesce("__id", F.lit(None)).alias("__id"))

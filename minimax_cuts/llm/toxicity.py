@@ -114,7 +114,7 @@ class Grammar:
         """Sum, density, maximum and number of the matched clauses; text length."""
         total = largest = insults = threats = 0.0
         state = matched = words = 0
-        step = CONTEXT.step
+        step, seen = CONTEXT.step, {}
         for token in [*SYMBOL.findall(text.lower()), "."]:
             if token in CLAUSE_ENDS:
                 if insults or threats:
@@ -132,7 +132,9 @@ class Grammar:
             state, scale = step[state][symbol]
             if weight:
                 if symbol == INSULT:
-                    insults += weight * scale
+                    # said again it adds less: junk repeats one word many times
+                    seen[token] = again = seen.get(token, 0) + 1
+                    insults += weight * scale / again
                 else:
                     threats += weight * scale
         return total, 10.0 * total / (words + 10.0), largest, float(min(matched, 20)), math.log1p(words) / 4.0
@@ -220,7 +222,7 @@ def _feature_rows(grammar: Grammar):
 
 def train(
     docs: DataFrame, labels: DataFrame, use: Column | None = None, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic",
-    max_rows: int = 8000, min_share: float = 0.03, min_weight: float = 1.5, max_patterns: int = 2000,
+    max_rows: int = 8000, min_share: float = 0.03, min_weight: float = 2.5, max_patterns: int = 2000,
 ) -> Grammar:
     """Learns the insults and the logistic function from at most ``max_rows`` labelled rows of each class.
 

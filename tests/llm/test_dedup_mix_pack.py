@@ -153,3 +153,12 @@ def test_balance_evens_cost():
         cost[sequence] += n + n * n / 1024
     values = list(cost.values())
     assert np.std(values) < 0.12 * np.mean(values)
+
+
+def test_mixed_texts_defined_cases(spark, docs):
+    out = mixed_texts(docs)
+    assert out.columns == docs.columns
+    words = lambda r: len((r.text or "").encode().split())
+    assert {r.doc_id for r in out.collect() if not words(r)} == {1, 2, 5}
+    assert all(r.n_chars in (0, len(r.text)) for r in out.collect() if r.text)
+    assert mixed_texts(docs.limit(0)).collect() == []
