@@ -20,6 +20,16 @@ covering tables give candidates, and the Jaccard similarity of the shingle sets
 decides.  First each document is compared with its smallest candidate; then the
 candidates that are not yet in one class are.
 
+That joins most copies early but misses pairs, so a prefix filter completes it.
+In any one order of all shingles, the first one that two sets of similarity t
+share is among the first n - ceil(t n) + 1 of either.  Documents are bucketed by
+those; each pair of a bucket is then in one class, too different in size, or
+compared.  The order puts what is frequent in a sample of the documents last,
+which keeps buckets small; it changes the work, not the result.  Buckets first
+compare all with one member, while that finds links; the rest are compared in
+pairs.  A bitmap of parities bounds the difference of two sets from below and
+spares most of those the comparison of the sets themselves.
+
 Defined cases: a null or empty text has fingerprint zero, which links like any
 other; null ids lose against any other id in a component; repeated rows agree;
 an empty table gives an empty result; other columns are not read.
@@ -27,6 +37,7 @@ an empty table gives an empty result; other columns are not read.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -221,11 +232,75 @@ def _word_set_prints(seeds: int):
     return run
 
 
+def _parities(shingles: np.ndarray) -> bytes:
+    """For each of 2,048 cells, whether an odd number of the shingles falls into it."""
+    cells = np.bincount((shingles >> np.uint64(53)).astype(np.int64), minlength=2048)
+    return np.packbits((cells & 1).astype(np.uint8)).tobytes()
+
+
 def _shingle_sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [np.unique(shingle_hashes(t.as_py(), words)).tobytes() for t in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["id", "shingles"])
+            sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in batch.column(1)]
+            columns = [pa.array([len(x) for x in sets], pa.int64()), pa.array([_parities(x) for x in sets], pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", "n", "odd", "shingles"])
+
+    return run
+
+
+def _prefixes(words: int, similarity: float, frequent: np.ndarray, counts: np.ndarray):
+    """``key, id, n``: the first shingles of each set, rare ones first, and the set's size; an empty set has key 0."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys, sizes = [], []
+            for text in batch.column(1):
+                own = np.unique(shingle_hashes(text.as_py(), words))
+                if len(frequent) and len(own):
+                    at = np.minimum(np.searchsorted(frequent, own), len(frequent) - 1)
+                    own_counts = np.where(frequent[at] == own, counts[at], 0)
+                    ordered = own[np.argsort(own_counts, kind="stable")]
+                else:
+                    ordered = own
+                keys.append(ordered[: len(own) - math.ceil(similarity * len(own) - 1e-9) + 1] if len(own) else np.zeros(1, np.uint64))
+                sizes.append(len(own))
+            long = [len(k) for k in keys]
+            ids = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), long)
+            rows = [pa.array(np.concatenate([*keys, np.zeros(0, np.uint64)]).view(np.int64)), pa.array(ids, pa.int64()), pa.array(np.repeat(np.array(sizes, np.int64), long), pa.int64())]
+            yield pa.RecordBatch.from_arrays(rows, names=["key", "id", "n"])
+
+    return run
+
+
+def _frequent(texts: DataFrame, words: int, among: int = 10_000, most: int = 1 << 17) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that several documents of a sample have, and in how many: at most ``most``, sorted."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64))], names=["key"])
+
+    step = max(1, texts.count() // among)
+    sample = texts.where(F.pmod(F.xxhash64("id"), F.lit(step)) == 0)
+    counted = sample.mapInArrow(lean(run), "key long").groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 2")
+    rows = counted.orderBy(F.desc("n"), "key").limit(most).toArrow()
+    keys, n = rows.column(0).to_numpy().view(np.uint64), rows.column(1).to_numpy()
+    order = np.argsort(keys)
+    return keys[order], n[order]
+
+
+def _not_far(similarity: float):
+    """The pairs whose parities allow the similarity: sets that differ in d shingles differ in d cells at most."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint64).reshape(batch.num_rows, -1) for i in (3, 5))
+            apart = np.bitwise_count(x ^ y).sum(axis=1)
+            both = batch.column(2).to_numpy() + batch.column(4).to_numpy()
+            kept = batch.filter(pa.array(apart <= both * (1 - similarity) / (1 + similarity) + 1e-6))
+            yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["u", "v"])
 
     return run
 
@@ -254,6 +329,7 @@ def similar_classes(
 ) -> DataFrame:
     """``id, class_id`` of the documents that are similar to another one: the smallest id of the class.
 
+    Complete: no pair of the similarity is missed, whatever ``radius`` and ``seeds``.
     Rows with null ids are in no class; rows that repeat an id are one document of
     several texts.  Texts without words are similar to one another.
     """
@@ -271,19 +347,49 @@ def similar_classes(
         found = linked.unionByName(same)
         candidates = found if candidates is None else candidates.unionByName(found)
     candidates = scratch.keep(candidates.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
-    members = candidates.select(F.col("u").alias("id")).unionByName(candidates.select(F.col("v").alias("id"))).distinct()
-    sets = scratch.keep(texts.join(members, "id", "left_semi").mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
+    posted = scratch.keep(texts.mapInArrow(lean(_prefixes(words, similarity, *_frequent(texts, words))), "key long, id long, n long"))
+    buckets = posted.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("key")
+    live = scratch.keep(posted.join(buckets, "key").distinct())
+    scratch.drop(posted)
+    members = candidates.select(F.col("u").alias("id")).unionByName(candidates.select(F.col("v").alias("id"))).unionByName(live.select("id")).distinct()
+    sets = scratch.keep(texts.join(members, "id", "left_semi").mapInArrow(lean(_shingle_sets(words)), "id long, n long, odd binary, shingles binary"))
+    of = lambda name, **columns: sets.select(F.col("id").alias(name), *(F.col(c).alias(k) for k, c in columns.items()))
 
     def verified(pairs: DataFrame) -> DataFrame:
-        x, y = sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), sets.select(F.col("id").alias("v"), F.col("shingles").alias("y"))
-        return pairs.join(x, "u").join(y, "v").select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long")
+        near = pairs.join(of("u", nx="n", ox="odd"), "u").join(of("v", ny="n", oy="odd"), "v").select("u", "v", "nx", "ox", "ny", "oy")
+        near = scratch.keep(near.mapInArrow(lean(_not_far(similarity)), "u long, v long").distinct())
+        full = near.join(of("u", x="shingles"), "u").join(of("v", y="shingles"), "v")
+        return full.select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long")
 
     first = scratch.keep(verified(candidates.groupBy("u").agg(F.min("v").alias("v"))))
     stars = components(first, scratch)
     of_u, of_v = stars.select(F.col("node").alias("u"), F.col("root").alias("ru")), stars.select(F.col("node").alias("v"), F.col("root").alias("rv"))
     open_ = candidates.join(of_u, "u", "left").join(of_v, "v", "left").where(F.coalesce("ru", "u") != F.coalesce("rv", "v")).select("u", "v")
-    second = verified(open_)
-    return components(scratch.keep(first.unionByName(second)), scratch).select(F.col("node").alias("id"), F.col("root").alias("class_id"))
+    links = scratch.keep(first.unionByName(verified(open_)))
+    stars = components(links, scratch)
+
+    # what a bucket still has to compare: members of different classes
+    hubs = True
+    while True:
+        rooted = live.join(stars, live["id"] == stars["node"], "left").select("key", "id", "n", F.coalesce("root", "id").alias("root"))
+        mixed = rooted.groupBy("key").agg(F.min("id").alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("m")).where("lo < hi")
+        live = scratch.keep(rooted.join(mixed.select("key", "hub", "m"), "key"))
+        rows, most = live.agg(F.count(F.lit(1)), F.sum(F.col("m") - 1)).first()
+        if not rows:
+            break
+        x = live.select("key", F.col("id").alias("u"), F.col("n").alias("nu"), F.col("root").alias("ru"), "hub")
+        y = live.select("key", F.col("id").alias("v"), F.col("n").alias("nv"), F.col("root").alias("rv"), F.col("hub").alias("of"))
+        hubs = hubs and most > 8 * rows
+        met = x.join(y.where("v = of") if hubs else y, "key").where("u > v and ru <> rv")
+        met = met.where(F.least("nu", "nv") >= F.greatest("nu", "nv") * similarity - 1e-6).select("u", "v").distinct()
+        more = scratch.keep(verified(met))
+        found = more.count()
+        links = links.unionByName(more)
+        stars = components(links, scratch) if found else stars
+        if not hubs:
+            break
+        live, hubs = live.where("id <> hub").select("key", "id", "n"), found > 0
+    return stars.select(F.col("node").alias("id"), F.col("root").alias("class_id"))
 
 
 def drop_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:

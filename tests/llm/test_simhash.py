@@ -142,3 +142,24 @@ def test_similar_defined_cases(spark):
     assert got == {1: 1, 2: 1, 3: 1, 4: 4, 5: 4, 7: 7, 8: 7}
     assert drop_similar(docs).columns == docs.columns
     assert similar_classes(docs.limit(0)).collect() == []
+
+
+def test_similar_cut_and_extended_copies(spark):
+    """Copies whose word sets changed by up to a fifth, which the SimHash tables alone miss."""
+    r = random.Random(4)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(r.randint(2, 8)))
+    notice = [word() for _ in range(40)]
+    texts = []
+    for _ in range(60):
+        base = [word() for _ in range(r.randint(50, 500))] + notice
+        n = len(base)
+        texts += [base, base[: n - n // 10], base[: n - n * 18 // 100], base + [word() for _ in range(n // 10)], base[n // 7 :]]
+    rows = list(enumerate(" ".join(t) for t in texts))
+    r.shuffle(rows)
+    want, links = similar_by_pairs(rows)
+    assert len(links) > 200
+    got = {x.id: x.class_id for x in similar_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    roots = {}
+    for i, c in want.items():
+        roots[c] = min(roots.get(c, i), i)
+    assert {i: got.get(i, i) for i in want} == {i: roots[c] for i, c in want.items()}
