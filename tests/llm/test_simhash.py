@@ -163,3 +163,10 @@ def test_similar_cut_and_extended_copies(spark):
     for i, c in want.items():
         roots[c] = min(roots.get(c, i), i)
     assert {i: got.get(i, i) for i in want} == {i: roots[c] for i, c in want.items()}
+
+
+def test_similar_members_of_a_bucket_whose_smallest_is_not(spark):
+    """All of one fingerprint; 2 and 3 are similar to each other, not to 1."""
+    rows = [(1, "ha"), (2, "ha " * 10), (3, "ha " * 12)]
+    got = {r.id: r.class_id for r in similar_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {2: 2, 3: 2}
