@@ -432,6 +432,16 @@ def as_of_ev(spark, d):
     return S.as_of(rows, probes, cuts)
 
 
+@query("as_of_all_ev", f"WITH iv AS ({SET_SQL['ev']}), probes AS (SELECT user_id AS obj, epoch_us(ts) + 3600000000 AS t FROM events) SELECT p.obj, p.t, iv.s, iv.e FROM probes p LEFT JOIN iv ON p.obj = iv.obj AND iv.s <= p.t AND (iv.e IS NULL OR iv.e > p.t)")
+def as_of_all_ev(spark, d):
+    """The versions alive an hour after each event; ``as_of_ev`` asks for a tenth of them."""
+    from .functions.axis import to_axis
+
+    rows, cuts = _quantile_cuts(spark, d, "ev", 8)
+    events = load(spark, d, "events")
+    return S.as_of(rows, events.select(F.col("user_id").alias("obj"), (to_axis(events, "ts") + 3_600_000_000).alias("t")), cuts)
+
+
 @query("overlap_join_cv_points", f"WITH a AS ({SET_SQL['cv']}), b AS (SELECT obj, s, e FROM ({SET_SQL['dr']}) WHERE s < 8) SELECT CAST(a.obj AS VARCHAR) AS a_obj, a.s AS a_s, b.obj AS b_obj, b.s AS b_s FROM a JOIN b ON (a.e IS NULL OR (a.e > a.s AND b.s < a.e)) AND b.e > b.s AND a.s < b.e")
 def overlap_join_cv_points(spark, d):
     joined = S.overlap_join(cv(spark, d), dr(spark, d).where("s < 8"), [2, 3, 5])

@@ -261,3 +261,22 @@ def test_sql_pairs_on_the_smallest_tables(spark):
         columns = [c[0] for c in want.description]
         assert sorted(columns) == sorted(got.columns)
         assert sorted(map(str, (tuple(r[c] for c in columns) for r in got.collect()))) == sorted(map(str, want.fetchall())), name
+
+
+def same_as_sql(spark, name):
+    """The query's rows, after comparing them with its SQL's."""
+    db = duckdb.connect()
+    for table in ("events", "documents"):
+        db.execute(f"CREATE VIEW {table} AS SELECT * FROM read_parquet('{SF}/{table}.parquet')")
+    want = db.execute(C.SQL[name])
+    columns = [c[0] for c in want.description]
+    rows = [tuple(r[c] for c in columns) for r in C.Q[name](spark, SF).collect()]
+    assert sorted(map(str, rows)) == sorted(map(str, want.fetchall()))
+    return rows
+
+
+def test_as_of_all_events(spark):
+    rows = same_as_sql(spark, "as_of_all_ev")
+    log = load(spark, SF, "events")
+    asked = log.select("user_id", (axis.to_axis(log, "ts") + 3_600_000_000).alias("t")).collect()
+    assert {r[:2] for r in rows} == {(r.user_id, r.t) for r in asked} and len(rows) >= len(asked)
