@@ -448,6 +448,19 @@ def overlap_join_cv_points(spark, d):
     return joined.select(F.col("a_obj").cast("string").alias("a_obj"), "a_s", "b_obj", "b_s")
 
 
+@query("overlap_join_dr", f"WITH iv AS (SELECT obj, s, e FROM ({SET_SQL['dr']}) WHERE e > s) SELECT a.obj AS a_obj, a.s AS a_s, b.obj AS b_obj, b.s AS b_s FROM iv a JOIN iv b ON a.s < b.e AND b.s < a.e")
+def overlap_join_dr(spark, d):
+    """All document ranges with all that lie at the same positions of any source: about twice the sources for each.
+
+    ``overlap_join_cv_points`` asks for the first ranges only; all open versions
+    with all ranges would be a product of the two sets.
+    """
+    rows = dr(spark, d)
+    k = min(4096, max(8, rows.count() // 500))
+    joined = S.overlap_join(rows, rows, P.solve_leap(X.build_cover_index(rows), k).cuts)
+    return joined.select("a_obj", "a_s", "b_obj", "b_s")
+
+
 @query("alive_objects_ls", f"WITH iv AS ({SET_SQL['ls']}), {_MIDDLE} SELECT DISTINCT obj FROM iv, mid WHERE s < t + w // 10 AND e > s AND e > t")
 def alive_objects_ls(spark, d):
     rows = ls(spark, d).where("e > s")

@@ -280,3 +280,10 @@ def test_as_of_all_events(spark):
     log = load(spark, SF, "events")
     asked = log.select("user_id", (axis.to_axis(log, "ts") + 3_600_000_000).alias("t")).collect()
     assert {r[:2] for r in rows} == {(r.user_id, r.t) for r in asked} and len(rows) >= len(asked)
+
+
+def test_overlap_join_of_all_ranges(spark):
+    rows = same_as_sql(spark, "overlap_join_dr")
+    solid = {(r.obj, r.s) for r in C.dr(spark, SF).where("e > s").collect()}
+    assert {r[:2] for r in rows} == {r[2:] for r in rows} == solid and any(r[1] >= 8 for r in rows)
+    assert any(r[0] != r[2] for r in rows) and len(rows) == len(set(rows))
