@@ -9,10 +9,11 @@ left out of the fit in turn show what an unknown licence looks like, which sets
 the probability below which a licence paragraph is ``unknown``.  A prediction is
 ``confirmed`` if the paragraph shares enough n-grams with a template of the family.
 
-Scanning uses DataFrame functions only.  A paragraph is a line of the text.  Only
-paragraphs with a cue word (``CUES``) are classified: the gate is part of the
-model, ``none`` for all others.  The weights are broadcast; their number is
-bounded by the templates, whatever the corpus holds.
+Scanning uses DataFrame functions only.  A paragraph is a line of the text, and
+each is judged by the model.  A bound from above on what its n-grams can add for
+any family, taken in the row, spares the paragraphs that are ``none`` in any case
+the full scores.  The weights are broadcast; their number is bounded by the
+templates, whatever the corpus holds.  ``CUES`` choose the negatives only.
 
 Defined cases: null and empty texts have no paragraphs and are ``none``; rows that
 repeat an id are documents of their own; null ids are kept; an empty table gives
@@ -144,8 +145,6 @@ class Model:
 
     def classify(self, text: str) -> tuple[str, float]:
         """Family and probability of a paragraph, as the scan gives them."""
-        if not re.search(CUES, text):
-            return NONE, 1.0
         z = np.array(self.bias)
         for g in ngrams(text):
             if g in self.weights:
@@ -194,8 +193,32 @@ def train(negatives: list[str] = (), seed: int = 7) -> Model:
 
 def paragraph_grams(paragraph: Column) -> Column:
     words = F.regexp_extract_all(F.lower(paragraph), F.lit(WORDS), F.lit(0))
-    pairs = F.when(F.size(words) > 1, F.transform(F.slice(words, 2, F.greatest(F.size(words) - 1, F.lit(1))), lambda b, i: F.concat(F.element_at(words, i + 1), F.lit(" "), b))).otherwise(F.array().cast("array<string>"))
-    return F.array_distinct(F.concat(words, pairs))
+
+    def grams(w: Column) -> Column:
+        most = F.greatest(F.size(w) - 1, F.lit(0))
+        return F.array_distinct(F.concat(w, F.zip_with(F.slice(w, 1, most), F.slice(w, 2, most), lambda a, b: F.concat(a, F.lit(" "), b))))
+
+    # in a lambda, the words are taken once and not once for each pair
+    return F.element_at(F.transform(F.array(words), grams), 1)
+
+
+def may_be_licence(paragraph: Column, model: Model, tiers: int = 6) -> Column:
+    """False only where the model says ``none``: no family can reach it with the n-grams there are.
+
+    ``none`` has under a half only if some family comes within T ln(families) of
+    it, so what the n-grams add at most, by the largest gain of their tier, must
+    make up for the bias.
+    """
+    need = -model.temperature * math.log(len(model.families)) - (max(model.bias[:-1]) - model.bias[-1]) - 1e-6
+    if need <= 0:
+        return F.lit(True)
+    gains = sorted(((max(w[:-1]) - w[-1], g) for g, w in model.weights.items() if max(w[:-1]) > w[-1]), reverse=True)
+    size = max(1, -(-len(gains) // tiers))
+    parts = [gains[i : i + size] for i in range(0, len(gains), size)]
+    texts = lambda part: F.array(*[F.lit(g) for _, g in part]).cast("array<string>")
+    hits = F.array_intersect(paragraph_grams(paragraph), texts(gains))
+    most = lambda h: sum((F.size(F.array_intersect(h, texts(part))) * F.lit(float(part[0][0])) for part in parts), F.lit(0.0))
+    return F.exists(F.array(hits), lambda h: (F.size(h) > 0) & (most(h) >= need))
 
 
 def sample_negatives(docs: DataFrame, id_col: str, text_col: str, max_negatives: int) -> list[str]:
@@ -206,11 +229,13 @@ def sample_negatives(docs: DataFrame, id_col: str, text_col: str, max_negatives:
 
 
 def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", least_shared: float = 0.5) -> tuple[DataFrame, DataFrame]:
-    """Paragraphs ``row, id, place, paragraph, family, probability, shared, confirmed``, and documents ``row, id, n_cued``."""
+    """Paragraphs ``row, id, place, paragraph, family, probability, shared, confirmed``, and documents ``row, id, n_cued``.
+
+    Paragraphs that cannot be a licence's are left out; ``n_cued`` counts the others.
+    """
     spark = docs.sparkSession
-    lines = F.filter(F.split(text_of(text_col), "\n"), lambda p: p.rlike(CUES))
-    cued = F.when(text_of(text_col).rlike(CUES), lines).otherwise(F.array().cast("array<string>"))
-    base = docs.select(F.col(id_col).alias("id"), cued.alias("lines")).withColumn("row", F.monotonically_increasing_id())
+    lines = F.filter(F.split(text_of(text_col), "\n"), lambda p: may_be_licence(p, model))
+    base = docs.select(F.col(id_col).alias("id"), lines.alias("lines")).withColumn("row", F.monotonically_increasing_id())
     base = Scratch(spark, "licenses").keep(base)
     paragraphs = base.select("row", "id", F.posexplode("lines").alias("place", "paragraph"))
     grams = paragraphs.select("row", "place", F.explode_outer(paragraph_grams(F.col("paragraph"))).alias("gram"))

@@ -45,3 +45,12 @@ def test_defined_cases(spark):
     assert license_report(docs.limit(0), model).collect() == []
     paragraphs, _ = scan(docs, model)
     assert set(paragraphs.columns) == {"row", "id", "place", "paragraph", "family", "probability", "shared", "confirmed"}
+
+
+def test_notices_without_a_cue_word(spark):
+    model = train()
+    texts = ["Distributed under the GNU GPL, version 3 or later.", "Released under GPLv2+", "Available under Apache-2.0", "You may use it under the Mozilla Public terms", "the cat of the house and the dog", "or any later version.", "zzz " * 3000]
+    rows = list(enumerate([*texts, "\n".join(texts)]))
+    out = sorted(map(tuple, license_report(spark.createDataFrame(rows, "doc_id long, text string"), model).collect()), key=str)
+    assert out == brute(rows, model)
+    assert all(r[1] != "none" for r in out[:3]) and out[4][1] == "none"
