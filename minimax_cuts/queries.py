@@ -591,7 +591,7 @@ def bucket_of_pe(spark, d):
 
 @query("io_model_ev")
 def io_model_ev(spark, d):
-    """Pages touched by each method on an index in pages, with hit rate and mean leap."""
+    """Pages touched by the leap on an index in pages, with hit rate and mean leap."""
     index = Arrays.of(X.build_cover_index(ev(spark, d)))
     rows = []
     for k in (10, 40, 160):
