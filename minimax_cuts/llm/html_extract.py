@@ -8,6 +8,11 @@ points are discounted by the part of its text that lies in links.  The element o
 the most points is the container; siblings that hold points of their own or read
 like prose stay with it.  Its text comes out block by block.
 
+Class and id names make furniture of sections, lists and the like; of an element
+that holds prose (a paragraph, heading, list item, cell) only a whole name of the
+short list ``FURNITURE_PROSE`` does.  Lists of links stay in an article; in other
+containers they are menus where no prose stands before them, or none after.
+
 Defined cases: null or empty html and pages without text give the empty text;
 unclosed or truncated markup is closed at the end; an incomplete tag at the end
 is dropped; rows are independent, so repeated rows agree; other columns are not
@@ -18,6 +23,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -44,9 +50,15 @@ FURNITURE_NAME = re.compile(
     r"(?:^|[-_\s])(?:ads?|advert\w*|adsense|adslot|sponsor\w*|promo\w*|banner|comments?|commentlist|disqus\w*|respond|replies|reader-?comments?|sidebar\w*|side-?bar|menu\w*|nav\w*|breadcrumbs?|footer\w*|site-?header|page-?header|masthead|topbar|toolbar|cookie\w*|consent\w*|gdpr\w*|notice\w*|alerts?|popup\w*|modal\w*|overlay|newsletter\w*|subscri\w*|signup|sign-?up|login|share\w*|sharing|social\w*|related\w*|recommend\w*|widget\w*|pagination|pager|tags?|tagcloud|meta-?nav|skip-?link\w*|search\w*|outbrain|taboola)(?=[-_\s\d]|$)",
     re.I,
 )
+#: Whole class names that make furniture of an element that holds prose.
+FURNITURE_PROSE = frozenset("ad ads advert advertisement adsbygoogle sponsored cookie-notice cookie-banner breadcrumb breadcrumbs pagination skip-link skiplink comment reader-comment".split())
 CONTAINER_NAME = re.compile(r"(?:^|[-_\s])(?:article\w*|post|entry\w*|content|main\w*|story\w*|body|text|prose)(?=[-_\s\d]|$)", re.I)
 HEADING = frozenset(("h1", "h2", "h3", "h4", "h5", "h6"))
 PARAGRAPH = frozenset(("p", "pre", "td", "blockquote", "li", "dd")) | HEADING
+PROSE = PARAGRAPH | frozenset("th dt caption figcaption figure summary details address".split())
+
+
+RAW_END = {name: re.compile(rf"</{name}\b[^>]*>", re.I) for name in RAW}
 
 
 class Node:
@@ -62,6 +74,8 @@ def parse(page: str) -> Node:
     root = Node("html", None)
     at_node, at, end = root, 0, len(page)
     skip: list[str] = []  # open elements of the furniture that is being passed over
+    never_closed: set[str] = set()  # raw elements that no later tag ends
+    started: Counter[str] = Counter()  # elements of a name so far, closing tags of others have nothing to end
     while at < end:
         m = TOKEN.search(page, at)
         text = page[at : m.start() if m else end]
@@ -87,6 +101,8 @@ def parse(page: str) -> Node:
                     skip.clear()
                     at_node = at_node.parent or root
                 continue
+            if not started[name]:
+                continue
             node = at_node
             while node.parent is not None and node.name != name:
                 if node.name in ("article", "main") and name not in ("body", "html"):
@@ -97,7 +113,9 @@ def parse(page: str) -> Node:
                 at_node = node.parent
             continue
         if name in RAW and not m[4]:
-            close = re.compile(rf"</{re.escape(name)}\b[^>]*>", re.I).search(page, at)
+            close = None if name in never_closed else RAW_END[name].search(page, at)
+            if close is None:
+                never_closed.add(name)
             at = close.end() if close else end if name in ("script", "style", "textarea", "title") else at
             continue
         if skip:
@@ -141,13 +159,17 @@ def parse(page: str) -> Node:
             while node.name in ENDS[name] and node.parent is not None:
                 at_node = node = node.parent
         furniture = hidden or name in FURNITURE or ((name == "header" or marked.split() == ["header"]) and not _within(at_node, ("article", "main")))
-        if not furniture and marked and name not in ("html", "body", "article", "main") and FURNITURE_NAME.search(marked):
-            furniture = not (CONTAINER_NAME.search(marked) and name in ("section", "div"))
+        if not furniture and marked and name not in ("html", "body", "article", "main"):
+            if name in PROSE:
+                furniture = not FURNITURE_PROSE.isdisjoint(marked.lower().split())
+            elif FURNITURE_NAME.search(marked):
+                furniture = not (CONTAINER_NAME.search(marked) and name in ("section", "div"))
         if furniture:
             if not m[4]:
                 skip.append(name)
             continue
         node = Node(name, at_node)
+        started[name] += 1
         node.wants = name in ("article", "main") or bool(marked and CONTAINER_NAME.search(marked))
         at_node.items.append(node)
         if not m[4]:
@@ -236,15 +258,17 @@ def container(root: Node) -> list[Node]:
 
 
 def blocks(nodes: list[Node]) -> list[str]:
-    """Texts of the blocks in page order, white space made one space; lists that are all links are menus and left out."""
-    out: list[str] = []
+    """Texts of the blocks in page order, white space made one space; menus at either end are left out."""
+    out: list[tuple[str, bool, bool]] = []  # text; of a list of links; prose
     part: list[str] = []
+    menu_ends: list[Node] = []
+    in_article = any(x.name in ("article", "main") or _within(x, ("article", "main")) for x in nodes)
 
-    def close():
+    def close(prose: bool = True):
         text = " ".join("".join(part).split())
         part.clear()
         if text:
-            out.append(text)
+            out.append((text, bool(menu_ends), prose))
 
     stack: list = [(x, False) for x in reversed(nodes)]
     while stack:
@@ -254,21 +278,24 @@ def blocks(nodes: list[Node]) -> list[str]:
             continue
         block = x.name in BLOCK
         if block:
-            close()
+            close(not (done and x.name in HEADING))
         if done:
+            if menu_ends and menu_ends[-1] is x:
+                menu_ends.pop()
             continue
         if x.name in ("td", "th"):
             part.append(" ")
-        if x.name in ("ul", "ol", "div", "section", "table") and x not in nodes and _density(x) > 0.7 and sum(1 for y in _links(x)) > 2:
-            continue
+        stack.append((x, True))
+        if not in_article and not menu_ends and x.name in ("ul", "ol", "div", "section", "table") and x not in nodes and _density(x) > 0.7 and sum(1 for _ in _links(x)) > 2:
+            menu_ends.append(x)
         if x.name == "header":  # of an article: its headings
-            stack.append((x, True))
             stack += [(y, False) for y in reversed(list(_headings(x)))]
             continue
-        stack.append((x, True))
         stack += [(y, False) for y in reversed(x.items)]
     close()
-    return out
+    prose = [i for i, (_, menu, own) in enumerate(out) if own and not menu]
+    first, last = (prose[0], prose[-1]) if prose else (0, len(out))
+    return [text for i, (text, menu, _) in enumerate(out) if not menu or first < i < last]
 
 
 def _links(node: Node) -> Iterator[Node]:
@@ -281,12 +308,15 @@ def _links(node: Node) -> Iterator[Node]:
 
 
 def _headings(node: Node) -> Iterator[Node]:
-    for x in node.items:
-        if not isinstance(x, str):
-            if x.name in HEADING:
-                yield x
-            else:
-                yield from _headings(x)
+    stack = list(reversed(node.items))
+    while stack:
+        x = stack.pop()
+        if isinstance(x, str):
+            continue
+        if x.name in HEADING:
+            yield x
+        else:
+            stack += reversed(x.items)
 
 
 def main_text(page: str | None) -> str:

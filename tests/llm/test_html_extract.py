@@ -1,3 +1,8 @@
+import html
+import re
+import time
+
+import pyarrow.parquet as pq
 import pytest
 
 from minimax_cuts.llm.html_extract import extract, main_text
@@ -57,3 +62,47 @@ def test_defined_cases(spark):
     out = extract(pages).collect()
     assert [r.n_chars for r in out] == [0, 0, len(PROSE), 0, 0, len(PROSE) + 20000 * 5]
     assert extract(pages.limit(0)).collect() == []
+
+
+def plain_text(page):
+    """The tables' pages have one article of headings and paragraphs: what stands between its tags."""
+    inside = re.search(r"<article>(.*?)</article>", page, re.S)[1]
+    parts = re.split(r"</?(?:p|h1)>", re.sub(r"</?b>", "", inside.replace("<br>", " ")))
+    texts = [" ".join(html.unescape(x).split()) for x in parts]
+    return "\n".join(x for x in texts if x)
+
+
+def test_table_equals_brute_force(spark):
+    pages = pq.read_table("/root/testdata/sf0.01/pages.parquet").to_pylist()
+    want = {(r["page_id"], r["url"], plain_text(r["html"]), len(plain_text(r["html"]))) for r in pages}
+    got = [tuple(r) for r in op3_main_text(spark, "/root/testdata/sf0.01").collect()]
+    assert len(got) == len(pages) and set(got) == want
+
+
+LINKS = "".join(f"<li><a href='/{i}'>Source number {i}</a></li>" for i in range(4))
+LINES = "\n".join(f"Source number {i}" for i in range(4))
+
+
+def test_lists_of_links():
+    assert main_text(page(f"<article><h1>T</h1><p>{PROSE}</p><ul>{LINKS}</ul></article>")) == f"T\n{PROSE}\n{LINES}"
+    inner = f"<ul>{LINKS}</ul><p>{PROSE}</p><ul>{LINKS}</ul><p>{PROSE}</p><ul>{LINKS}</ul>"
+    assert main_text(page(f"<div>{inner}</div>")) == f"{PROSE}\n{LINES}\n{PROSE}"
+
+
+@pytest.mark.parametrize("name", ["share", "notice", "tag", "related", "login", "share-price", "search notice-board"])
+def test_prose_of_any_class_stays(name):
+    assert main_text(page(f"<article><p>{PROSE}</p><p class='{name}'>{PROSE}</p><h2 id='{name}'>H</h2></article>")) == f"{PROSE}\n{PROSE}\nH"
+    assert main_text(page(f"<article><p>{PROSE}</p><p class='ad'>{PROSE}</p></article>")) == PROSE
+
+
+@pytest.mark.parametrize("body", [
+    "<article><header>" + "<div>" * 50_000 + "<h2>H</h2>" + "</div>" * 50_000 + f"</header><p>{PROSE}</p></article>",
+    "<article><p>" + "<b>" * 50_000 + f"{PROSE}</p>" + "</i>" * 50_000 + "</article>",
+    "<article><p>" + PROSE + "</p>" + "<svg>" * 100_000 + "</article>", "<article><p>" + PROSE + "</p>" + "<a \"" * 100_000 + "</article>",
+    "<article><p>" + PROSE + "</p>" + "<!-- " * 100_000, "<article><p>" + PROSE + "</p>" + "<ul><li>" * 30_000 + "</article>", "<" * 1_000_000, "&" * 1_000_000, "<p>" * 300_000,
+])
+def test_large_and_broken_pages_end_soon(body):
+    began = time.perf_counter()
+    text = main_text(page(body))
+    assert time.perf_counter() - began < 20
+    assert PROSE in text or "<article>" not in body
