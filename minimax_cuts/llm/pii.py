@@ -8,11 +8,16 @@ gives different values different pseudonyms.
 
 * Characters: a Feistel network over the two halves of the value.  A round adds a
   keyed hash of one half to the other, character by character within the
-  character's class (digits, capitals, small letters); separators stay.
+  character's class (digits, capitals, small letters; hexadecimal digits of the
+  longer network addresses); separators stay.
 * Cards and accounts: the body is permuted, the check digits are set anew.
 * Dates: the day's number within ``FIRST_DAY .. LAST_DAY`` is permuted by a network
   on its bits, walked on until it falls into the range again.
 * Addresses: a network over the four octets, added modulo 256.
+* Social security numbers: the digits are permuted, walked on until the number is
+  one that can be given out.
+* Secrets: what follows a word that announces one, up to 256 characters of it, and
+  what follows the prefix of an access key.
 
 Only DataFrame functions run.  A text is split at its values and joined again, so
 all else stays as it is, byte for byte.
@@ -32,12 +37,27 @@ ROUNDS = 8
 FIRST_DAY, LAST_DAY = -25567, 47481  # 1900-01-01 to 2099-12-31, in days from 1970-01-01
 DAY_BITS = 18
 
-#: kind, pattern.  Order matters: the first that fits at a place wins.
+# fixed values: lengths of bank account numbers by country, from the public registry
+IBAN_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH CR HR LI LV", 22: "BG BH DE GB GE IE ME RS VA",
+    23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM",
+    28: "AL AZ BY CY DO GT HU LB NI PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU", 31: "MT SC", 32: "LC", 33: "RU",
+}
+IBAN = "|".join(f"(?:{'|'.join(names.split())})[0-9]{{2}}(?: ?[A-Z0-9]){{{n - 4}}}" for n, names in IBAN_LENGTHS.items())
+# fixed values: words that announce a secret, and public prefixes of access keys
+ANNOUNCED = r"(?i:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key)"
+KEY_PREFIX = r"(?:AKIA|ASIA|gh[opsu]_|xox[abps]-|sk-|AIza)"
+SECRET_LEAD = ANNOUNCED + r"[\"']?(?: ?= ?|: ?(?=[\"']?[A-Za-z]*[0-9]))[\"']?"
+
+#: kind, pattern.  Order matters: the first that fits at a place wins.  No pattern
+#: repeats a group more than 126 times or a class without a bound, so a match
+#: attempt costs a bounded number of steps and of stack frames wherever it starts.
 PATTERNS = (
-    ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"),
-    ("key", r"(?<![A-Za-z0-9])AKIA[A-Z0-9]{16}(?![A-Za-z0-9])"),
-    ("secret", r"(?:(?<=password=)|(?<=token = \")|(?<=secret=)|(?<=api_key=))[A-Za-z0-9]{8,}"),
-    ("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"),
+    ("secret", rf"(?<![A-Za-z0-9]){SECRET_LEAD}[A-Za-z0-9][A-Za-z0-9+/_-]{{7,255}}+"),
+    ("email", r"[A-Za-z0-9._%+-]{1,64}+@(?:[A-Za-z0-9-]{1,63}\.){1,126}[A-Za-z]{2,63}"),
+    ("key", rf"(?<![A-Za-z0-9]){KEY_PREFIX}[A-Za-z0-9_-]{{16,64}}(?![A-Za-z0-9_-])"),
+    ("iban", rf"(?<![A-Za-z0-9])(?=[A-Z]{{2}}[0-9]{{2}})(?:{IBAN})(?![A-Za-z0-9])"),
+    ("ip6", r"(?<![0-9A-Za-z:.])(?:(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}|(?:[0-9A-Fa-f]{1,4}:){1,6}(?::[0-9A-Fa-f]{1,4}){1,6})(?![0-9A-Za-z:]|\.[0-9])"),
     ("ip", r"(?<![0-9.])[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}(?![0-9]|\.[0-9])"),
     ("date", r"(?<![0-9A-Za-z./-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}\.[0-9]{2}\.[0-9]{4}|[0-9]{2}/[0-9]{2}/[0-9]{4})(?![0-9A-Za-z]|[./-][0-9])"),
     ("ssn", r"(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z]|-[0-9])"),
@@ -57,25 +77,30 @@ def _byte(digest: Column, i: Column) -> Column:
     return F.conv(F.substring(digest, (i % 64 * 2 + 1).cast("int"), F.lit(2)), 16, 10).cast("int")
 
 
-def _shifted(half: Column, other: Column, key: str, kind: str, turn: Column) -> Column:
+HEX = "0123456789abcdef"
+
+
+def _shifted(half: Column, other: Column, key: str, kind: str, turn: Column, hexadecimal: bool) -> Column:
     """Each character of ``half`` moved on in its class by a keyed hash of ``other``."""
 
     def move(pair: Column) -> Column:  # a character and its place
         c, digest = pair["c"], _keyed(key, F.lit(kind), turn.cast("string"), F.length(half).cast("string"), (pair["i"] / 64).cast("int").cast("string"), other)
         by, code = _byte(digest, pair["i"]), F.ascii(c)
         within = lambda first, size: F.char(F.lit(first) + (code - first + by) % size)
+        if hexadecimal:
+            return F.when(c.rlike("^[0-9a-f]$"), F.substring(F.lit(HEX), ((F.instr(F.lit(HEX), c) - 1 + by) % 16 + 1).cast("int"), F.lit(1))).otherwise(c)
         return F.when(c.rlike("^[0-9]$"), within(48, 10)).when(c.rlike("^[A-Z]$"), within(65, 26)).when(c.rlike("^[a-z]$"), within(97, 26)).otherwise(c)
 
     places = F.transform(F.split(half, ""), lambda c, i: F.struct(c.alias("c"), i.alias("i")))
     return F.when(F.length(half) == 0, "").otherwise(F.array_join(F.transform(places, move), ""))
 
 
-def permute_text(value: Column, key: str, kind: str) -> Column:
-    """The Feistel network over the characters of a text."""
+def permute_text(value: Column, key: str, kind: str, hexadecimal: bool = False) -> Column:
+    """The Feistel network over the characters of a text; ``hexadecimal`` takes 0-9 and a-f as one class and nothing else."""
     cut = F.floor(F.length(value) / 2).cast("int")
     start = F.struct(F.substring(value, F.lit(1), cut).alias("a"), F.substring(value, cut + 1, F.length(value)).alias("b"))
     turns = F.array(*[F.lit(i) for i in range(ROUNDS)])
-    step = lambda s, t: F.when(t % 2 == 0, F.struct(_shifted(s["a"], s["b"], key, kind, t).alias("a"), s["b"].alias("b"))).otherwise(F.struct(s["a"].alias("a"), _shifted(s["b"], s["a"], key, kind, t).alias("b")))
+    step = lambda s, t: F.when(t % 2 == 0, F.struct(_shifted(s["a"], s["b"], key, kind, t, hexadecimal).alias("a"), s["b"].alias("b"))).otherwise(F.struct(s["a"].alias("a"), _shifted(s["b"], s["a"], key, kind, t, hexadecimal).alias("b")))
     return F.aggregate(turns, start, step, lambda s: F.concat(s["a"], s["b"]))
 
 
@@ -169,15 +194,42 @@ def _email(value: Column, key: str) -> Column:
     return F.concat(permute_text(F.substring_index(value, "@", 1), key, "email"), F.lit("@"), F.substring_index(value, "@", -1))
 
 
+SSN_INVALID = "^(?:000|666|9)|-00-|-0000$"
+#: Steps of the walk: one in nine numbers is not given out, so 24 steps fail once in 10 ** 22.
+SSN_WALK = 24
+
+
 def _ssn(value: Column, key: str) -> Column:
-    return F.when(~value.rlike("^(?:000|666|9)|-00-|-0000$"), permute_text(value, key, "ssn"))
+    start = F.struct(value.alias("x"), F.lit(False).alias("done"))
+    judged = lambda x: F.transform(F.array(x), lambda y: F.struct(y.alias("x"), (~y.rlike(SSN_INVALID)).alias("done")))[0]
+    walked = F.aggregate(F.array(*[F.lit(i) for i in range(SSN_WALK)]), start, lambda s, _: F.when(s["done"], s).otherwise(judged(permute_text(s["x"], key, "ssn"))), lambda s: s["x"])
+    return F.when(~value.rlike(SSN_INVALID), walked)
+
+
+def _secret(value: Column, key: str) -> Column:
+    """All that follows the announcing word."""
+    lead = F.regexp_extract(value, f"^{SECRET_LEAD}", 0)
+    return F.concat(lead, permute_text(F.substring(value, F.length(lead) + 1, F.length(value)), key, "secret"))
+
+
+def _key(value: Column, key: str) -> Column:
+    lead = F.regexp_extract(value, f"^{KEY_PREFIX}", 0)
+    return F.concat(lead, permute_text(F.substring(value, F.length(lead) + 1, F.length(value)), key, "key"))
+
+
+def _ip6(value: Column, key: str) -> Column:
+    """Hexadecimal digits; a short form keeps its places.  At most seven groups stand beside the ``::``."""
+    groups = F.size(F.filter(F.split(value, ":"), lambda g: g != ""))
+    new = permute_text(F.lower(value), key, "ip6", hexadecimal=True)
+    return F.when((groups == 8) | (value.contains("::") & (groups < 8)), F.when(value.rlike("[A-F]"), F.upper(new)).otherwise(new))
 
 
 REPLACE = {
     "email": _email,
-    "key": lambda v, key: F.concat(F.substring(v, 1, 4), permute_text(F.substring(v, 5, 16), key, "key")),
-    "secret": lambda v, key: permute_text(v, key, "secret"),
+    "key": _key,
+    "secret": _secret,
     "iban": _iban,
+    "ip6": _ip6,
     "ip": _ip,
     "date": _date,
     "ssn": _ssn,
@@ -185,14 +237,18 @@ REPLACE = {
     "card": _card,
 }
 
+#: Whole shapes that tell the kinds apart, in this order: what was found fits its own pattern, context included.
+SHAPES = (
+    ("secret", f"^{SECRET_LEAD}"), ("email", "@"), ("key", f"^{KEY_PREFIX}"), ("iban", "^[A-Z]{2}[0-9]{2}"), ("ip6", ":"), ("ip", r"^[0-9]{1,3}(?:\.[0-9]{1,3}){3}$"),
+    ("date", r"^(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}([./])[0-9]{2}\1[0-9]{4})$"), ("ssn", "^[0-9]{3}-[0-9]{2}-[0-9]{4}$"), ("phone", "^[+(]"),
+)
+
 
 def _kind(value: Column) -> Column:
-    """The kind by the value's own shape: contexts were checked when it was found."""
-    shape = F.when(value.contains("@"), "email").when(value.rlike(r"^AKIA[A-Z0-9]{16}$"), "key")
-    shape = shape.when(value.rlike(r"^[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2}"), "iban").when(value.rlike(r"^[0-9]{1,3}(?:\.[0-9]{1,3}){3}$"), "ip")
-    shape = shape.when(value.rlike(r"^(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}([./])[0-9]{2}\1[0-9]{4})$"), "date").when(value.rlike(r"^[0-9]{3}-[0-9]{2}-[0-9]{4}$"), "ssn")
-    shape = shape.when(value.rlike(r"^[+(]"), "phone").when(value.rlike(r"^[0-9]{13,19}$|^(?:[0-9]{4}[ -]){3}[0-9]{1,7}$"), "card")
-    return shape.otherwise("secret")
+    shape = F.lit(None).cast("string")
+    for kind, pattern in SHAPES:
+        shape = F.coalesce(shape, F.when(value.rlike(pattern), kind))
+    return F.coalesce(shape, F.lit("card"))
 
 
 def pseudonymise(docs: DataFrame, key: str, text_col: str = "text") -> DataFrame:
@@ -200,7 +256,7 @@ def pseudonymise(docs: DataFrame, key: str, text_col: str = "text") -> DataFrame
 
     ``key`` is the secret that links a value to its pseudonym; keep it apart from the data.
     """
-    may = F.col(text_col).rlike("[0-9@]|password=|secret=|api_key=")
+    may = F.col(text_col).rlike(f"[0-9@]|{ANNOUNCED}|{KEY_PREFIX}")
     found = docs.withColumn("__found", F.when(may, F.regexp_extract_all(F.col(text_col), F.lit(ANY), F.lit(0))).otherwise(F.array().cast("array<string>")))
 
     def replaced(value: Column) -> Column:
