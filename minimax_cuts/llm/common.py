@@ -47,6 +47,25 @@ def smallest_hashes(df: DataFrame, id_col: str, most: int, among: int) -> DataFr
     return passed.orderBy(F.pmod(hashed, F.lit(1 << 30)), hashed, *df.columns).limit(most)
 
 
+def has_repeats(rows: DataFrame, column: str) -> bool:
+    """Whether the column holds a value twice, null counting as one."""
+    return bool(rows.groupBy(column).agg(F.count(F.lit(1)).alias("__n")).where("__n > 1").limit(1).count())
+
+
+def with_row_keys(docs: DataFrame, id_col: str, text_col: str, scratch: Scratch) -> tuple[DataFrame, str]:
+    """``docs`` with a column that is unique, not null and in order of the ids (nulls last), and its name.
+
+    That is the id itself where it is unique and never null.  Else keys are made
+    and written to the shared folder, so a recomputed task gives the same ones.
+    """
+    if not has_repeats(docs, id_col) and not docs.where(F.col(id_col).isNull()).limit(1).count():
+        return docs, id_col
+    ordered, key = docs.sort(F.col(id_col).asc_nulls_last(), F.encode(text_of(text_col), "utf-8")), "__row"
+    while key in docs.columns:
+        key += "_"
+    return scratch.keep(ordered.withColumn(key, F.monotonically_increasing_id())), key
+
+
 class Scratch:
     """Tables written to the shared folder to cut lineage.
 

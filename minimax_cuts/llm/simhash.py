@@ -45,7 +45,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, lean, text_of
+from .common import Scratch, lean, text_of, with_row_keys
 
 BITS = 64
 
@@ -393,12 +393,18 @@ def similar_classes(
 
 
 def drop_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The rows of ``docs`` with one document of each class of similar ones, the one of the smallest id."""
-    gone = similar_classes(docs, id_col, text_col, **options).where("id <> class_id").select(F.col("id").alias("__gone"))
-    return docs.join(gone, docs[id_col] == gone["__gone"], "left_anti")
+    """The rows of ``docs`` with one row of each class of similar ones, that of the smallest id.
+
+    Rows are told apart whatever their ids: one that repeats an id, or has none
+    (these lose against all others), is compared and kept or dropped by itself.
+    """
+    rows, key = with_row_keys(docs, id_col, text_col, Scratch(docs.sparkSession, "similar-rows"))
+    gone = similar_classes(rows, key, text_col, **options).where("id <> class_id").select(F.col("id").alias("__gone"))
+    return rows.join(gone, rows[key] == gone["__gone"], "left_anti").select(*docs.columns)
 
 
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The rows of ``docs`` with one document of each component, the one of the smallest id."""
-    gone = near_duplicates(docs, id_col, text_col, **options).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct()
-    return docs.join(gone, docs[id_col] == gone["__gone"], "left_anti")
+    """The rows of ``docs`` with one row of each component, that of the smallest id; rows are told apart as by ``drop_similar``."""
+    rows, key = with_row_keys(docs, id_col, text_col, Scratch(docs.sparkSession, "near-rows"))
+    gone = near_duplicates(rows, key, text_col, **options).where(F.col(key) != F.col("component_id")).select(F.col(key).alias("__gone"))
+    return rows.join(gone, rows[key] == gone["__gone"], "left_anti").select(*docs.columns)

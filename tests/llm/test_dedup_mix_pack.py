@@ -1,3 +1,4 @@
+import hashlib
 import random
 import zlib
 from collections import Counter, defaultdict
@@ -9,6 +10,7 @@ import pyarrow.parquet as pq
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from minimax_cuts.llm.exact_dedup import copy_classes, drop_copies
@@ -32,12 +34,25 @@ def test_copy_classes(spark, docs, keep):
     for i, t, _ in ROWS:
         groups[t or ""].append(i)
     pick = {t: {"min": min, "max": max}[keep]([i for i in ids if i is not None], default=None) for t, ids in groups.items()}
-    want = sorted([(i, pick[t or ""], len(groups[t or ""]), i == pick[t or ""]) for i, t, _ in ROWS], key=str)
-    assert sorted([(r.doc_id, r.keep_id, r.group_size, r.kept) for r in copy_classes(docs, keep=keep).collect()], key=str) == want
+    want = sorted([(i, pick[t or ""], len(groups[t or ""])) for i, t, _ in ROWS], key=str)
+    got = copy_classes(docs, keep=keep).collect()
+    assert sorted([(r.doc_id, r.keep_id, r.group_size) for r in got], key=str) == want
+    sha = {hashlib.sha256(t.encode()).hexdigest(): t for t in groups}
+    assert Counter(sha[r.text_sha256] for r in got if r.kept) == Counter(list(groups))
+    assert all(r.doc_id == r.keep_id for r in got if r.kept)
     assert copy_classes(docs.limit(0)).collect() == []
     left = drop_copies(docs, keep=keep)
     assert left.columns == docs.columns
-    assert Counter(r.text or "" for r in left.where("doc_id is not null").collect()) == Counter({t: sum(i == pick[t] for i in ids) for t, ids in groups.items() if pick[t] is not None})
+    assert Counter((r.doc_id, r.text or "") for r in left.collect()) == Counter((pick[t], t) for t in groups)
+
+
+def test_copies_go_by_row_not_by_id(spark):
+    rows = [(1, "x"), (2, "x"), (2, "only here"), (2, "only here"), (3, "y"), (3, "y"), (None, "x"), (None, "z"), (None, "z")]
+    docs = spark.createDataFrame([(i, t, f"e{n}") for n, (i, t) in enumerate(rows)], "doc_id long, text string, __n string")
+    left = Counter((r.doc_id, r.text) for r in drop_copies(docs).collect())
+    assert left == Counter([(1, "x"), (2, "only here"), (3, "y"), (None, "z")])
+    many = spark.range(20_000).select(F.lit(7).cast("long").alias("doc_id"), F.lit("same").alias("text"))
+    assert drop_copies(many).count() == 1 and copy_classes(many).where("kept").count() == 1
 
 
 def targets_by_rounds(sizes, share=Fraction(3, 2)):

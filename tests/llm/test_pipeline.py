@@ -56,9 +56,8 @@ def test_exact_dedup(stages):
 
 def test_near_dedup(stages):
     before, after = texts(stages["near_dedup"][0]), texts(stages["near_dedup"][1])
-    classes, links = similar_by_pairs(sorted(before.items()))
-    assert set(after) >= set(classes.values()), "the first of each class stays"
-    assert all(classes[i] == i or i not in after for i in before) or sum(classes[i] != i and i in after for i in before) <= 0.03 * len(links)
+    classes, _ = similar_by_pairs(sorted(before.items()))
+    assert after == {i: before[i] for i in set(classes.values())}
 
 
 def test_source_mix(stages):

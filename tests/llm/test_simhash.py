@@ -3,7 +3,7 @@ import random
 import pyarrow.parquet as pq
 
 from minimax_cuts.llm.queries import op6_simhash
-from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, drop_similar, fingerprint, links_within, near_duplicates, similar_classes
+from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, drop_near_duplicates, drop_similar, fingerprint, links_within, near_duplicates, similar_classes
 
 SF = "/root/testdata/sf0.001"
 
@@ -106,14 +106,12 @@ def similar_by_pairs(rows, words=5, similarity=0.8):
 
 
 def test_similar_documents_of_the_table(spark):
-    """No class joins what is not similar, and nearly all similar pairs are found."""
+    """The classes are those of all similar pairs."""
     rows = [tuple(r.values()) for r in pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["doc_id", "text"]).to_pylist()]
     want, links = similar_by_pairs(rows)
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.id: r.class_id for r in similar_classes(docs).collect()}
-    assert all(want[i] == want[c] for i, c in got.items())
-    found = sum(got.get(rows[i][0], rows[i][0]) == got.get(rows[j][0], rows[j][0]) for i, j in links)
-    assert len(links) > 20 and found >= 0.97 * len(links), (found, len(links))
+    assert len(links) > 20 and {i: got.get(i, i) for i in want} == want
     left = drop_similar(docs)
     assert {r.doc_id for r in left.collect()} == {d for d, _ in rows} - {i for i, c in got.items() if i != c}
 
@@ -170,3 +168,16 @@ def test_similar_members_of_a_bucket_whose_smallest_is_not(spark):
     rows = [(1, "ha"), (2, "ha " * 10), (3, "ha " * 12)]
     got = {r.id: r.class_id for r in similar_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {2: 2, 3: 2}
+
+
+def test_rows_that_share_an_id_are_told_apart(spark):
+    words = [f"w{i}" for i in range(200)]
+    text, other = " ".join(words), " ".join(f"v{i}" for i in range(200))
+    near = " ".join([*words[:-1], "end"])
+    rows = [(1, text), (2, near), (2, other), (None, near), (None, "alone in this table"), (3, " ".join(reversed(words))), (5, text)]
+    docs = spark.createDataFrame([(i, t, n) for n, (i, t) in enumerate(rows)], "doc_id long, text string, fp0 int")
+    left = drop_similar(docs)
+    assert left.columns == docs.columns
+    assert sorted(left.select("fp0").toPandas()["fp0"]) == [0, 2, 4, 5]
+    bits = sorted(drop_near_duplicates(docs).select("fp0").toPandas()["fp0"])
+    assert {0, 2, 4, 5} >= set(bits) - {1} and 0 in bits
