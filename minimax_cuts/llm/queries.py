@@ -84,12 +84,13 @@ SQL = {
     """,
     "op5_exact_dedup": """
         SELECT doc_id, max(doc_id) OVER same AS keep_id, count(*) OVER same AS group_size,
-               doc_id = max(doc_id) OVER same AS kept, sha256(coalesce(text, '')) AS text_sha256
+               row_number() OVER (PARTITION BY coalesce(text, '') ORDER BY doc_id DESC NULLS LAST) = 1 AS kept, sha256(coalesce(text, '')) AS text_sha256
         FROM documents WINDOW same AS (PARTITION BY coalesce(text, ''))
     """,
     "op7_source_mix": r"""
         WITH sizes AS (
-            SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size FROM documents
+            SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size,
+                   md5('mix-1:' || coalesce(CAST(doc_id AS VARCHAR), 'null') || ':' || md5(coalesce(text, ''))) AS digest FROM documents
         ), sources AS (
             SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM sizes GROUP BY source
         ), weighed AS (
@@ -101,22 +102,32 @@ SQL = {
                    a.cap * 100 * CAST(sum(CASE WHEN b.cap / b.w >= a.cap / a.w THEN b.w ELSE 0 END) AS BIGINT)
                    <= (a.everything - 100 * CAST(sum(CASE WHEN b.cap / b.w < a.cap / a.w THEN b.cap ELSE 0 END) AS BIGINT)) * a.w AS is_full
             FROM levels a, levels b GROUP BY a.source, a.source_size, a.w, a.cap, a.everything
+        ), shared AS (
+            SELECT *, everything - 100 * CAST(sum(CASE WHEN is_full THEN cap ELSE 0 END) OVER () AS BIGINT) AS rest,
+                   CAST(sum(CASE WHEN is_full THEN 0 ELSE w END) OVER () AS BIGINT) AS rest_w FROM candidates
         ), targets AS (
-            SELECT source, source_size, CASE WHEN is_full THEN CAST(cap AS DOUBLE) ELSE
-                   CAST((everything - 100 * CAST(sum(CASE WHEN is_full THEN cap ELSE 0 END) OVER () AS BIGINT)) * w AS DOUBLE)
-                   / CAST(100 * CAST(sum(CASE WHEN is_full THEN 0 ELSE w END) OVER () AS BIGINT) AS DOUBLE) END AS target
-            FROM candidates
-        ), dealt AS (
-            SELECT s.*, t.source_size, t.target, md5('mix-1:' || coalesce(CAST(doc_id AS VARCHAR), 'null')) AS digest
-            FROM sizes s JOIN targets t ON s.source IS NOT DISTINCT FROM t.source
+            SELECT source, source_size, is_full, CASE WHEN is_full THEN CAST(cap AS DOUBLE) ELSE CAST(rest * w AS DOUBLE) / CAST(100 * rest_w AS DOUBLE) END AS target,
+                   CASE WHEN is_full THEN 0 ELSE rest // 1600 END AS house FROM shared
+        ), offers AS (  -- a seat is a block of 16 words; the highest quotients of the whole house
+            SELECT source, house, target / (2 * unnest(range(1, house + 1)) - 1) AS quotient FROM targets WHERE target > 0
+        ), won AS (
+            SELECT source, count(*) AS seats FROM (SELECT * FROM offers QUALIFY row_number() OVER (ORDER BY quotient DESC, source NULLS LAST) <= house) GROUP BY source
         ), shards AS (
-            SELECT *, CAST('0x' || substr(digest, 1, 8) AS BIGINT) % (source_size // 65536 + 1) AS shard FROM dealt
+            SELECT s.*, t.source_size, t.target, t.is_full, CAST('0x' || substr(digest, 1, 8) AS BIGINT) % (t.source_size // 65536 + 1) AS shard
+            FROM sizes s JOIN targets t ON s.source IS NOT DISTINCT FROM t.source
         ), rings AS (
             SELECT *, CAST(sum(size) OVER (PARTITION BY source, shard) AS BIGINT) AS ring,
                    CAST(coalesce(sum(size) OVER (PARTITION BY source, shard ORDER BY digest, size, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS start
             FROM shards
+        ), shard_offers AS (  -- the seats of a source go to its shards by their words, in the same way
+            SELECT r.source, r.shard, w.seats, r.ring / CAST(2 * unnest(range(1, w.seats + 1)) - 1 AS DOUBLE) AS quotient
+            FROM (SELECT DISTINCT source, shard, ring FROM rings WHERE ring > 0) r JOIN won w ON r.source IS NOT DISTINCT FROM w.source
+        ), shard_won AS (
+            SELECT source, shard, count(*) AS seats
+            FROM (SELECT * FROM shard_offers QUALIFY row_number() OVER (PARTITION BY source ORDER BY quotient DESC, shard) <= seats) GROUP BY source, shard
         ), quotas AS (
-            SELECT *, coalesce(least(CAST(floor(target * ring / source_size / 16 + 0.5) AS BIGINT) * 16, 2 * ring), 0) AS quota FROM rings
+            SELECT r.*, CASE WHEN is_full THEN 2 * ring ELSE least(16 * coalesce(w.seats, 0), 2 * ring) END AS quota
+            FROM rings r LEFT JOIN shard_won w ON r.source IS NOT DISTINCT FROM w.source AND r.shard = w.shard
         ), turns AS (
             SELECT *, CASE WHEN ring > 0 THEN quota // ring ELSE 0 END AS rounds FROM quotas
         )

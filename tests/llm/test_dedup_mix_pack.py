@@ -13,8 +13,9 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
+from minimax_cuts.llm.common import Scratch
 from minimax_cuts.llm.exact_dedup import copy_classes, drop_copies
-from minimax_cuts.llm.mixing import mix, mixed_texts
+from minimax_cuts.llm.mixing import _dealt, apportion, mix, mixed_texts, shard_quotas, source_targets
 from minimax_cuts.llm.packing import Encoder, balance, pack, sequences_for
 
 SF = "/root/testdata/sf0.001"
@@ -82,7 +83,7 @@ def test_mix_targets_and_words(spark):
         rows[r.doc_id] = r.taken
         assert abs(r.target - target[r.source]) < 1e-6 and r.source_size == sizes[r.source] and 0 <= r.taken <= 2 * r.size
         taken[r.source] += r.taken
-    assert all(abs(taken[s] - target[s]) <= 8 for s in sizes)
+    assert all(abs(taken[s] - target[s]) <= 24 for s in sizes)
     assert {r.doc_id: r.taken for r in mix(docs.repartition(7)).collect()} == rows
     copies = mixed_texts(docs)
     words = {r.doc_id: r.n for r in copies.selectExpr("doc_id", "regexp_count(text, '[^\\\\x20\\\\x09-\\\\x0D]+') n").groupBy("doc_id").agg({"n": "sum"}).toDF("doc_id", "n").collect()}
@@ -90,6 +91,51 @@ def test_mix_targets_and_words(spark):
     assert copies.columns == docs.columns and words == {i: t for i, t in rows.items() if t}
 
 
+def highest_quotients(weights, house):
+    """A seat at a time to the party of the highest w / (2 seats + 1), ties to the first."""
+    seats = [0] * len(weights)
+    for _ in range(house if any(weights) else 0):
+        best = max(range(len(weights)), key=lambda i: (Fraction(weights[i], 2 * seats[i] + 1), -i))
+        seats[best] += 1
+    return seats
+
+
+def test_apportionment_equals_highest_quotients(spark):
+    r, rows, want = random.Random(5), [], []
+    for g in range(150):
+        weights = [r.choice([0, 1, 1, 3, 10, r.randrange(1000), r.randrange(10**6)]) for _ in range(r.randrange(1, 30))]
+        house = r.choice([0, 1, r.randrange(40), r.randrange(2000)])
+        rows += [(g, i, w, house) for i, w in enumerate(weights)]
+        want += [(g, i, n) for i, n in enumerate(highest_quotients(weights, house))]
+    cells = spark.createDataFrame(rows, "g int, i int, w long, h long")
+    got = apportion(cells, ["g"], ["i"], "w", "h", "n").select("g", "i", "n").collect()
+    assert sorted(map(tuple, got)) == want
+
+
+def test_mix_quotas(spark):
+    """Each level hands out just what it was given; a hot source and rows without ids spread over its shards."""
+    rows = [(None if i % 3 else i, f"t{i} " + "w " * (i % 40), "hot" if i % 4 else f"s{i % 5}") for i in range(6000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    options = {"shard_words": 512, "group_shards": 16}
+    out = mix(docs, **options).join(docs.select("doc_id", "source"), "doc_id").groupBy("source").count().count()
+    assert out > 1
+    sizes = docs.select("doc_id", "source", F.regexp_count("text", F.lit(r"[^\x20]+")).cast("long").alias("size"), F.md5(F.concat_ws(":", F.lit("mix-1"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")), F.md5("text"))).alias("__digest"))
+    targets = source_targets(sizes).withColumnRenamed("source", "__source").cache()
+    quotas = shard_quotas(_dealt(sizes, targets, 512), targets, 2, 16, 16, Scratch(spark, "t")).collect()
+    figures = {t["__source"]: t for t in targets.collect()}
+    names = sorted(s for s, t in figures.items() if not t.full)
+    house = figures[names[0]].house
+    assert house == int(sum(Fraction(figures[s].target).limit_denominator(10**6) for s in names) / 16)
+    seats = dict(zip(names, highest_quotients([Fraction(figures[s].target) for s in names], house), strict=True))
+    taken, rings = defaultdict(int), Counter()
+    for q in quotas:
+        taken[q["__ring_source"]] += q["__quota"]
+        rings[q["__ring_source"]] += 1
+    assert {s: taken[s] for s in names} == {s: 16 * n for s, n in seats.items()}
+    assert all(taken[s] == 2 * t.source_size for s, t in figures.items() if t.full)
+    assert rings["hot"] > 50 and max(q["__ring"] for q in quotas) < 1200
+
+
 def test_mix_defined_cases(spark, docs):
     out = mix(docs).collect()
     assert len(out) == len(ROWS) and all(r.taken <= 2 * r.size for r in out)

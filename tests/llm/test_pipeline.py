@@ -75,7 +75,7 @@ def test_source_mix(stages):
         taken[r.source] += len(words)
         each[r.doc_id] += len(words)
         assert r.text == old[r.doc_id] or words == old[r.doc_id].encode().split()[: len(words)]
-    assert all(abs(taken[s] - target[s]) <= 8 for s in sizes) and all(n <= 2 * size[i] for i, n in each.items())
+    assert all(abs(taken[s] - target[s]) <= 24 for s in sizes) and all(n <= 2 * size[i] for i, n in each.items())
 
 
 def test_cost_packing(stages):
