@@ -11,17 +11,19 @@ window and carry on only with groups that can still hold two equal suffixes:
    gram with a single row are done: their windows occur once.
 2. Digit: all bytes of the run.  Of equal runs all but the first go.  The first
    ones of each text go on where a gram has several.
-3. Last digit: the window itself.  The runs of a gram that are left bring their
-   bytes; two of them have the windows in common that their common bytes left and
-   right of the gram allow.  A gram that many runs share is dealt out by window.
+3. Last digits: the windows' own bytes.  The runs of a gram that are left bring
+   theirs, and their windows are sorted by most significant digits of eight bytes:
+   a pass splits each group by its next digit and drops what is alone, so groups
+   that reach the last digit are exactly the repeated windows.  A gram that many
+   runs share is dealt out by whole window first.
 
 Equal rows of a block of text are combined before any shuffle, the first one
 going on.  A gram that is frequent in a block is dealt out by its runs in the
 second pass too, with a mark in the gram's own group that says so; hence no group
 is gathered in one task, and the passes are exact whatever is frequent where.
-Equality of runs and of dealt-out windows is that of 128-bit hashes; the rest
-compares bytes.  The third pass picks its runs by a bit filter of fixed size
-(``filter_bits``); what passes it by chance is compared like all else.
+Equality of runs and of dealt-out windows is that of 128 bits of hashes whose
+multipliers are drawn anew for each job, so no text can be made to collide; the
+rest compares bytes.  What goes on to the third pass is joined by document.
 
 Earlier means a smaller id, or an earlier start in the same document.  Defined
 cases: a null text is empty; texts shorter than ``depth`` keep all; null ids come
@@ -32,7 +34,9 @@ texts; an empty table gives an empty result; other columns are not read.
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Callable, Iterator
+import random
+import uuid
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -43,26 +47,30 @@ from .common import Scratch, lean, text_of
 
 GRAM = 32
 U = np.uint64
-#: Odd multipliers of the hashes (any would do; all passes must agree).
-ODD = [U(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD)]
+Odd = list[np.uint64]  # odd multipliers of the hashes, drawn for each job
 BLOCK_BYTES = 2_000_000
 #: So many runs of one gram in a block, or distinct ones in its group, make it one to be dealt out.
-FREQUENT_IN_BLOCK, FREQUENT = 16, 256
+FREQUENT_IN_BLOCK, FREQUENT = 16, 2048
 PLACE_BITS = 26
 
 Block = list[tuple[int, int, bytes]]  # document, offset of the bytes in it, bytes
 
 
-def _mix(h: np.ndarray) -> np.ndarray:
+def multipliers(seed: int) -> Odd:
+    draw = random.Random(seed)
+    return [U(draw.getrandbits(64) | 1 | 1 << 63) for _ in range(5)]
+
+
+def _mix(h: np.ndarray, odd: Odd) -> np.ndarray:
     h = h ^ (h >> U(31))
-    h = h * ODD[4]
+    h = h * odd[4]
     return h ^ (h >> U(29))
 
 
 class Runs:
     """The runs of a block: anchors' grams, and the windows that share an anchor."""
 
-    def __init__(self, block: Block, depth: int):
+    def __init__(self, block: Block, depth: int, odd: Odd):
         size = sum(len(b) for _, _, b in block)
         raw = np.zeros(size + depth + 64, np.uint8)
         raw[:size] = np.frombuffer(b"".join(b for _, _, b in block), np.uint8)
@@ -72,10 +80,10 @@ class Runs:
         n = size + depth
         gram = np.zeros(n, np.uint64)
         for j in range(GRAM // 8):
-            part = words[8 * j : 8 * j + n] * ODD[j]
+            part = words[8 * j : 8 * j + n] * odd[j]
             part ^= part >> U(29)
             gram ^= part
-            gram *= ODD[4]
+            gram *= odd[4]
         gram ^= gram >> U(32)
         # smallest gram of each window, ties to the left, by doubling spans
         places = depth - GRAM + 1
@@ -85,7 +93,7 @@ class Runs:
             key = np.minimum(key[:-span], key[span:])
             span *= 2
         key = np.minimum(key[:size], key[places - span : places - span + size])
-        self.raw, self.gram, self.depth = raw, gram, depth
+        self.raw, self.gram, self.depth, self.odd = raw, gram, depth, odd
         inside = np.zeros(size + 1, np.int32)
         keeps = lengths >= depth
         np.add.at(inside, (ends - lengths)[keeps], 1)
@@ -106,14 +114,14 @@ class Runs:
         self.start = self.begin + self.shift  # in the document
         self.key = gram[self.anchor].view(np.int64)
         ahead = U(1) * (self.anchor - self.begin).astype(np.uint64)
-        text = _mix(self.window(self.begin)) * ODD[0] + _mix(self.window(self.begin + self.count - 1)) * ODD[1]
-        self.text = _mix(text + (self.count.astype(np.uint64) << U(8)) + ahead).view(np.int64)
+        text = _mix(self.window(self.begin), odd) * odd[0] + _mix(self.window(self.begin + self.count - 1), odd) * odd[1]
+        self.text = _mix(text + (self.count.astype(np.uint64) << U(8)) + ahead, odd).view(np.int64)
 
     def window(self, at: np.ndarray) -> np.ndarray:
         """Hash of the whole windows that start there, from the grams that cover them."""
         h = np.zeros(len(at), np.uint64)
         for j, o in enumerate([*range(0, self.depth - GRAM, GRAM), self.depth - GRAM]):
-            h = _mix(h + self.gram[at + o] * ODD[j % 4])
+            h = _mix(h + self.gram[at + o] * self.odd[j % 4], self.odd)
         return h
 
     def take(self, chosen: np.ndarray) -> None:
@@ -130,9 +138,9 @@ def _firsts(*columns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return order, new
 
 
-def _combined(block: Block, depth: int) -> tuple[Runs, np.ndarray]:
+def _combined(block: Block, depth: int, odd: Odd) -> tuple[Runs, np.ndarray]:
     """The runs that come first of their equals in the block; spans (doc, start, end) of the others."""
-    runs = Runs(block, depth)
+    runs = Runs(block, depth, odd)
     order, new = _firsts(runs.key, runs.text, runs.doc, runs.start)
     gone = order[~new]
     spans = np.stack([runs.doc[gone], runs.start[gone], runs.start[gone] + runs.count[gone] + depth - 1], axis=1)
@@ -184,10 +192,10 @@ PASSED, GROUP = -1, 0  # routes: a span on its way, the gram's own group; above,
 PARTS = 64
 
 
-def _scan_runs(depth: int):
+def _scan_runs(depth: int, odd: Odd):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for block in _blocks(batches, depth):
-            runs, spans = _combined(block, depth)  # sorted by gram
+            runs, spans = _combined(block, depth, odd)  # sorted by gram
             n = len(runs.key)
             if n:
                 first = np.flatnonzero(np.concatenate([[True], runs.key[1:] != runs.key[:-1]]))
@@ -279,42 +287,37 @@ def _sort_runs(depth: int):
     return run
 
 
-def _place_hash(doc: np.ndarray, start: np.ndarray, bits: int) -> np.ndarray:
-    return (_mix(_mix(doc.astype(np.int64).view(np.uint64) * ODD[0]) + start.astype(np.int64).view(np.uint64) * ODD[1]) >> U(64 - bits)).astype(np.int64)
-
-
-def _bit_filter(rows: DataFrame, bits: int) -> np.ndarray:
-    """The rows' ``doc, start`` as bits of an array of 2 ** bits: the driver gets no more than that."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            at = _place_hash(batch.column(0).to_numpy(), batch.column(1).to_numpy(), bits)
-            yield pa.RecordBatch.from_arrays([pa.array(at >> 6), pa.array(np.left_shift(np.int64(1), at & 63))], names=["word", "bit"])
-
-    words = rows.mapInArrow(lean(run), "word long, bit long").groupBy("word").agg(F.bit_or("bit").alias("bit")).toArrow()
-    out = np.zeros(1 << (bits - 6), np.int64)
-    out[words.column(0).to_numpy()] = words.column(1).to_numpy()
-    return out
-
-
 CONTEXT_ROW = "key long, part long, doc long, start long, ahead int, bytes binary"
 CONTEXT_SCHEMA = pa.schema([("key", pa.int64()), ("part", pa.int64()), ("doc", pa.int64()), ("start", pa.int64()), ("ahead", pa.int32()), ("bytes", pa.binary())])
 
 
-def _scan_contexts(depth: int, bits: int, few, many):
+def _scan_contexts(depth: int, odd: Odd):
+    """Of documents with the runs that go on, 2 * start (+ 1 for those of frequent grams): the bytes or the windows of these runs."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        few_bits, many_bits = few.value, many.value
-        has = lambda words, at: (words[at >> 6] >> (at & 63)) & 1 == 1
-        for block in _blocks(batches, depth):
-            runs, _ = _combined(block, depth)
-            at = _place_hash(runs.doc, runs.start, bits)
-            chosen = np.flatnonzero(has(few_bits, at))
+        picks: dict[int, np.ndarray] = {}
+
+        def noted() -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for doc, chosen in zip(batch.column(0).to_pylist(), batch.column(2), strict=True):
+                    picks[doc] = chosen.values.to_numpy()
+                yield batch
+
+        for block in _blocks(noted(), depth):
+            runs = Runs(block, depth, odd)
+            docs, number = np.unique(runs.doc, return_inverse=True)
+            wanted = [picks[d] | (i << 42) for i, d in enumerate(docs.tolist())]
+            wanted = np.sort(np.concatenate([*wanted, np.zeros(0, np.int64)]))
+            for done in {d for d, _, _ in block} - {block[-1][0]}:
+                del picks[done]
+            place = (number << 42) | (runs.start << 1)
+            chosen = np.flatnonzero(np.isin(place, wanted))
             if len(chosen):
                 data = runs.raw.tobytes()
                 begin, stop = runs.begin[chosen], runs.begin[chosen] + runs.count[chosen] + depth - 1
                 texts = [data[b:e] for b, e in zip(begin.tolist(), stop.tolist(), strict=True)]
                 yield _batch(CONTEXT_SCHEMA, [runs.key[chosen], np.zeros(len(chosen), np.int64), runs.doc[chosen], runs.start[chosen], (runs.anchor - runs.begin)[chosen].astype(np.int32), texts])
-            chosen = np.flatnonzero(has(many_bits, at))
+            chosen = np.flatnonzero(np.isin(place | 1, wanted))
             if len(chosen):
                 each = np.repeat(chosen, runs.count[chosen])
                 step = np.arange(len(each)) - np.repeat(np.cumsum(runs.count[chosen]) - runs.count[chosen], runs.count[chosen])
@@ -334,65 +337,56 @@ def _scan_contexts(depth: int, bits: int, few, many):
     return run
 
 
-def _common(contexts: list[bytes], ahead: np.ndarray, x: np.ndarray, y: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Of the pairs (x, y) of runs of one gram: equal bytes left of the gram and right of it."""
-    side = depth - GRAM
-    n = len(contexts)
-    lengths = np.fromiter(map(len, contexts), np.int64, n)
-    flat = np.frombuffer(b"".join(contexts) + b"\0" * (side + 1), np.uint8)
-    base = np.cumsum(lengths) - lengths
-    step = np.arange(side)
-    left, right = base + ahead - 1, base + ahead + GRAM
-    nl, nr = ahead, lengths - ahead - GRAM
-    equal_l, equal_r = np.zeros(len(x), np.int64), np.zeros(len(x), np.int64)
-    for part in range(0, len(x), 20_000):
-        a, b = x[part : part + 20_000], y[part : part + 20_000]
-        for out, at, size, sign in ((equal_l, left, nl, -1), (equal_r, right, nr, 1)):
-            both = np.minimum(size[a], size[b])
-            pos_a = np.clip(at[a][:, None] + sign * step, 0, len(flat) - 1)
-            pos_b = np.clip(at[b][:, None] + sign * step, 0, len(flat) - 1)
-            differ = flat[pos_a] != flat[pos_b]
-            differ |= step >= both[:, None]
-            first = np.where(differ.any(axis=1), differ.argmax(axis=1), side)
-            out[part : part + 20_000] = first
-    return equal_l, equal_r
+def radix_groups(flat: np.ndarray, at: np.ndarray, group: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """The suffixes at ``at`` that share their group and first ``depth`` bytes with another, and their new groups.
+
+    Most significant digits first, eight bytes each; a pass sorts what is left by
+    group and digit and drops the suffixes that are alone.
+    """
+    words = np.ndarray((len(flat) - 7,), ">u8", flat, 0, (1,))
+    left = np.arange(len(at))
+    for offset in [None, *range(0, depth - 8, 8), depth - 8]:
+        digit = np.zeros(len(left), np.uint64) if offset is None else words[at[left] + offset].astype(np.uint64)
+        order = np.lexsort((digit, group))
+        group, digit, left = group[order], digit[order], left[order]
+        new = np.ones(len(left), bool)
+        new[1:] = (group[1:] != group[:-1]) | (digit[1:] != digit[:-1])
+        group = np.cumsum(new)
+        alone = new & np.append(new[1:], True)
+        group, left = group[~alone], left[~alone]
+        if not len(left):
+            break
+    return left, group
+
+
+def _repeats_of(keys: np.ndarray, docs: np.ndarray, starts: np.ndarray, ahead: np.ndarray, texts: list[bytes], depth: int) -> np.ndarray:
+    """Spans of the windows of runs, sorted by gram, that repeat an earlier window of their gram."""
+    lengths = np.fromiter(map(len, texts), np.int64, len(texts))
+    windows = lengths - depth + 1
+    new = np.concatenate([[True], keys[1:] != keys[:-1]])
+    gram = np.cumsum(new)
+    # whole grams, about so many windows at a time
+    part = np.cumsum(windows) // 1_000_000
+    part = np.maximum.accumulate(part[np.flatnonzero(new)])[gram - 1]
+    spans = [np.zeros((0, 3), np.int64)]
+    for p in np.unique(part):
+        low, high = np.searchsorted(part, p), np.searchsorted(part, p, side="right")
+        flat = np.frombuffer(b"".join(texts[low:high]) + b"\0" * 8, np.uint8)
+        base = np.cumsum(lengths[low:high]) - lengths[low:high]
+        run = np.repeat(np.arange(high - low), windows[low:high])
+        step = np.arange(len(run)) - np.repeat(np.cumsum(windows[low:high]) - windows[low:high], windows[low:high])
+        # equal windows have their gram at one distance
+        group = gram[low:high][run] * (1 << 20) + ahead[low:high][run] - step
+        left, group = radix_groups(flat, base[run] + step, group, depth)
+        doc, start = docs[low:high][run[left]], starts[low:high][run[left]] + step[left]
+        order = np.lexsort((start, doc, group))
+        again = order[1:][group[order][1:] == group[order][:-1]]
+        spans.append(np.stack([doc[again], start[again], start[again] + depth], axis=1))
+    return _merged(np.concatenate(spans))
 
 
 def _sort_contexts(depth: int):
     """Third pass over rows sorted by gram, part, document and start."""
-    side = depth - GRAM
-
-    def few(keys: np.ndarray, docs: np.ndarray, starts: np.ndarray, ahead: np.ndarray, texts: list[bytes]) -> np.ndarray:
-        spans = []
-        new = np.concatenate([[True], keys[1:] != keys[:-1]])
-        first = np.flatnonzero(new)
-        size = np.diff(np.concatenate([first, [len(keys)]]))
-        at = np.arange(len(keys)) - np.repeat(first, size)  # place in its group
-        large = np.repeat(size > 2 * FREQUENT, size)
-        n_pairs = np.where(large, 0, at)
-        # in parts of bounded size: every row against the earlier ones of its group
-        for rows in np.array_split(np.arange(len(keys)), max(1, int(n_pairs.sum()) // 400_000)):
-            x = np.repeat(rows, n_pairs[rows])
-            if not len(x):
-                continue
-            y = np.repeat(first, size)[x] + np.arange(len(x)) - np.repeat(np.cumsum(n_pairs[rows]) - n_pairs[rows], n_pairs[rows])
-            used, inverse = np.unique(np.concatenate([x, y]), return_inverse=True)
-            equal_l, equal_r = _common([texts[i] for i in used], ahead[used].astype(np.int64), inverse[: len(x)], inverse[len(x) :], depth)
-            low, high = side - equal_r, equal_l  # windows that begin so far left of the gram
-            hit = np.flatnonzero(low <= high)
-            anchor = starts[x[hit]] + ahead[x[hit]]
-            spans.append(np.stack([docs[x[hit]], anchor - high[hit], anchor - low[hit] + depth], axis=1))
-        for g in np.flatnonzero(size > 2 * FREQUENT):
-            seen, found = set(), []
-            for i in range(first[g], first[g] + size[g]):
-                for k in range(len(texts[i]) - depth + 1):
-                    window = (int(ahead[i]) - k, texts[i][k : k + depth])
-                    if window in seen:
-                        found.append((docs[i], starts[i] + k, starts[i] + k + depth))
-                    seen.add(window)
-            spans.append(np.array(found, np.int64).reshape(-1, 3))
-        return _merged(np.concatenate(spans)) if spans else np.zeros((0, 3), np.int64)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: tuple | None = None  # runs of the last gram
         last_window = (0, 0)
@@ -421,10 +415,10 @@ def _sort_contexts(depth: int):
                     now = (*(np.concatenate([h, c]) for h, c in zip(held[:4], now[:4], strict=True)), held[4] + now[4])
                 cut = int(np.searchsorted(now[0], now[0][-1]))
                 if cut:
-                    yield out(few(*(c[:cut] for c in now)))
+                    yield out(_repeats_of(*(c[:cut] for c in now), depth))
                 held = tuple(c[cut:] for c in now)
         if held is not None:
-            yield out(few(*held))
+            yield out(_repeats_of(*held, depth))
 
     return run
 
@@ -462,28 +456,30 @@ def _unique_ids(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame
     return made.select("doc", "text"), made.select("doc", "id")
 
 
-def repeated_spans(texts: DataFrame, scratch: Scratch, depth: int = 100, filter_bits: int = 27) -> DataFrame:
-    """``doc, start, stop``: byte spans, perhaps overlapping, that together cover every repeated window but the first of its kind."""
+def repeated_spans(texts: DataFrame, scratch: Scratch, depth: int = 100, seed: int | None = None) -> DataFrame:
+    """``doc, start, stop``: byte spans, perhaps overlapping, that together cover every repeated window but the first of its kind.
+
+    ``seed`` draws the hashes; the spans do not depend on it.
+    """
     if depth < 2 * GRAM:
         raise ValueError(f"depth must be {2 * GRAM} or more")
-    spark = texts.sparkSession
+    odd = multipliers(uuid.uuid4().int if seed is None else seed)
     order = ["key", "route", "text", "doc", "start"]
-    runs = texts.mapInArrow(lean(_scan_runs(depth)), RUN_ROW).repartition("key", "route").sortWithinPartitions(*order)
+    runs = texts.mapInArrow(lean(_scan_runs(depth, odd)), RUN_ROW).repartition("key", "route").sortWithinPartitions(*order)
     second = scratch.keep(runs.mapInArrow(lean(_sort_runs(depth)), SPAN_ROW))
-    filters = []
-    for kind in (FEW, MANY):
-        filters.append(spark.sparkContext.broadcast(_bit_filter(second.where(F.col("kind") == kind).select("doc", "start"), filter_bits)))
-    contexts = texts.mapInArrow(lean(_scan_contexts(depth, filter_bits, *filters)), CONTEXT_ROW)
+    # a document has a run for some thirty bytes at most
+    going_on = second.where(F.col("kind") != SPAN).groupBy("doc").agg(F.collect_list(F.col("start") * 2 + (F.col("kind") == MANY).cast("long")).alias("picks"))
+    contexts = texts.join(going_on, "doc").select("doc", "text", "picks").mapInArrow(lean(_scan_contexts(depth, odd)), CONTEXT_ROW)
     contexts = contexts.repartition("key", "part").sortWithinPartitions("key", "part", "doc", "start")
     third = contexts.mapInArrow(lean(_sort_contexts(depth)), SPAN_ROW)
     return second.where(F.col("kind") == SPAN).unionByName(third).select("doc", "start", "stop")
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = 100, filter_bits: int = 27) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = 100) -> DataFrame:
     """One row per document: id, ``n_bytes``, ``n_removed``, ``n_spans``, ``kept`` (bytes), ``kept_sha256``."""
     scratch = Scratch(docs.sparkSession, "repeats")
     texts, ids = _unique_ids(docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text")), scratch)
-    spans = repeated_spans(texts, scratch, depth, filter_bits)
+    spans = repeated_spans(texts, scratch, depth)
     packed = spans.groupBy("doc").agg(F.collect_list(F.shiftleft("start", 32) + F.col("stop")).alias("spans"))
     joined = texts.join(packed, "doc", "left").select("doc", "text", "spans")
     out = joined.mapInArrow(lean(_cut_out), "doc long, n_bytes long, n_removed long, n_spans long, kept binary, kept_sha256 string")

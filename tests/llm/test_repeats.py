@@ -1,12 +1,16 @@
 import hashlib
 import random
+from collections import defaultdict
 
+import numpy as np
 import pyarrow.parquet as pq
 import pytest
+from pyspark.sql import functions as F
 
 from minimax_cuts.llm import repeats
+from minimax_cuts.llm.common import Scratch
 from minimax_cuts.llm.queries import op9_repeated_windows
-from minimax_cuts.llm.repeats import remove_repeats
+from minimax_cuts.llm.repeats import radix_groups, remove_repeats, repeated_spans
 
 SF = "/root/testdata/sf0.001"
 
@@ -31,7 +35,7 @@ def brute(rows, depth=100):
 
 def run(spark, rows, **options):
     docs = spark.createDataFrame([(d, t, "x", 1) for d, t in rows], "doc_id long, text string, spans string, doc long")
-    out = remove_repeats(docs.repartition(3), filter_bits=16, **options).drop("kept").collect()
+    out = remove_repeats(docs.repartition(3), **options).drop("kept").collect()
     return sorted(map(tuple, out), key=str)
 
 
@@ -62,8 +66,35 @@ def test_frequent_passage(spark, monkeypatch):
     rows = [(i, noise(r.randint(0, 150)) + passage[: r.randint(150, 240)] + noise(r.randint(0, 150))) for i in range(700)]
     expected = brute(rows)
     assert run(spark, rows) == expected
-    monkeypatch.setattr(repeats, "BLOCK_BYTES", 20_000)
+    monkeypatch.setattr(repeats, "FREQUENT", 20)
     assert run(spark, rows) == expected
+    monkeypatch.setattr(repeats, "FREQUENT_IN_BLOCK", 1000)
+    assert run(spark, rows) == expected
+
+
+@pytest.mark.parametrize("depth", [64, 65, 100])
+def test_radix_passes_equal_sorting(depth):
+    r = random.Random(depth)
+    data = bytes(r.choice(b"ab") if r.random() < 0.01 else 97 for _ in range(3000)) + b"\0" * 8
+    at = np.array(sorted(r.sample(range(3000 - depth), 1500)))
+    group = np.array([r.randrange(3) for _ in at])
+    left, groups = radix_groups(np.frombuffer(data, np.uint8), at, group, depth)
+    same = defaultdict(set)
+    for i, (a, g) in enumerate(zip(at, group, strict=True)):
+        same[g, data[a : a + depth]].add(i)
+    got = defaultdict(set)
+    for i, g in zip(left.tolist(), groups.tolist(), strict=True):
+        got[g].add(i)
+    assert sorted(map(sorted, got.values())) == sorted(sorted(x) for x in same.values() if len(x) > 1)
+
+
+def test_seed_does_not_matter(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select(F.col("doc_id").alias("doc"), "text")
+    covered = []
+    for seed in (1, 2):
+        spans = repeated_spans(docs, Scratch(spark, "t"), seed=seed).collect()
+        covered.append({(s.doc, i) for s in spans for i in range(s.start, s.stop)})
+    assert covered[0] == covered[1] != set()
 
 
 def test_defined_cases(spark):
