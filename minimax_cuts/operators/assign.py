@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame
+import numpy as np
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.axis import place_in
@@ -31,7 +32,7 @@ def assign(intervals: DataFrame, cuts: Sequence[int], clip: bool = False) -> Dat
     rows = intervals.withColumn("bucket", F.explode(F.sequence(first_bucket(s, cuts), last_bucket(s, e, cuts))))
     if not clip or not cuts:
         return rows
-    edges = F.array(*[F.lit(c).cast("long") for c in cuts])
+    edges = F.lit(np.array(cuts, np.int64))
     left = F.when(F.col("bucket") > 0, F.get(edges, F.col("bucket") - 1))
     right = F.when(F.col("bucket") < len(cuts), F.get(edges, F.col("bucket")))
     return rows.withColumns({"s": F.greatest(s, left), "e": F.when(s == e, e).otherwise(F.least(e, right))})
@@ -48,10 +49,11 @@ def bucket_sizes(intervals: DataFrame, cuts: Sequence[int]) -> DataFrame:
     step = lambda b, n: F.struct(b.cast("int").alias("bucket"), F.lit(n).alias("d"))
     ends = intervals.select(F.inline(F.array(step(first_bucket(s, cuts), 1), step(last_bucket(s, e, cuts) + 1, -1))))
     deltas = ends.groupBy("bucket").agg(F.sum("d").alias("d"))
-    buckets = intervals.sparkSession.range(len(cuts) + 1).select(F.col("id").cast("int").alias("bucket"))
-    # a row per bucket on both sides
-    sums = buckets.join(F.broadcast(deltas.withColumnRenamed("bucket", "at")), F.col("at") <= F.col("bucket"), "left")
-    return sums.groupBy("bucket").agg(F.coalesce(F.sum("d"), F.lit(0)).cast("long").alias("n"))
+    buckets = intervals.sparkSession.range(len(cuts) + 1).select(F.col("id").cast("int").alias("bucket"), F.lit(0).cast("long").alias("d"))
+    # from here on, a row per bucket
+    deltas = deltas.select("bucket", F.col("d").cast("long").alias("d")).where(F.col("bucket") <= len(cuts))
+    rows = buckets.unionByName(deltas).groupBy("bucket").agg(F.sum("d").alias("d"))
+    return rows.select("bucket", F.sum("d").over(Window.orderBy("bucket")).alias("n"))
 
 
 def partition_cost(intervals: DataFrame, cuts: Sequence[int]) -> int:

@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.kernel import Answer, Arrays, place
+from ..plans.kernel import Answer, Arrays, driver_rows, place
 from ..sources.tables import Scratch
 
 DP_LIMIT = 5_000
@@ -67,22 +67,34 @@ def dp_arrays(index: Arrays, k: int) -> int:
     return int(cost[-1])
 
 
-def solve_points_bisect(points: DataFrame | np.ndarray, k: int) -> Answer:
+def solve_points_bisect(points: DataFrame | np.ndarray, k: int, max_values: int | None = None) -> Answer:
     """Points only: bisects the target and, for each cut, the sorted points.
 
-    Own reconstruction by its cost class, k log^2 n after sorting.
+    Own reconstruction by its cost class, k log^2 n after sorting.  Of a DataFrame
+    the points are counted per value first, and the sorted values with their
+    running counts come to the driver; more than ``max_values`` of them (by default
+    what its memory allows) are refused.
     """
-    if not isinstance(points, np.ndarray):
-        points = points.select("s").toArrow().column(0).to_numpy()
-    x = np.sort(points)
-    n, probes = len(x), 0
-
-    def search(value) -> int:  # first place of the value, by plain halving
-        low, high = 0, n
-        while low < high:
+    if isinstance(points, np.ndarray):
+        x, here = np.unique(points, return_counts=True)
+    else:
+        counted = points.groupBy("s").agg(F.count(F.lit(1)).alias("n"))
+        most = max_values if max_values is not None else driver_rows(points.sparkSession)
+        got = counted.limit(most + 1).toArrow()
+        if got.num_rows > most:
+            raise ValueError(f"more than {most} distinct points; the bisection stops there, solve_leap does not")
+        x, here = (c.to_numpy() for c in got.columns)
+        order = np.argsort(x)
+        x, here = x[order], here[order]
+    begun = np.concatenate([[0], np.cumsum(here)])  # points before each value
+    n, probes = int(begun[-1]), 0
+
+    def search(place: int) -> int:  # the value that holds the point of that rank, by plain halving
+        low, high = 0, len(x)
+        while high - low > 1:
             middle = (low + high) // 2
-            if x[middle] < value:
-                low = middle + 1
+            if begun[middle] <= place:
+                low = middle
             else:
                 high = middle
         return low
@@ -90,11 +102,11 @@ def solve_points_bisect(points: DataFrame | np.ndarray, k: int) -> Answer:
     def fill(t: int) -> list[int] | None:
         cuts, begin = [], 0
         while n - begin > t:
-            to = search(x[begin + t])  # a value is never split
-            if to <= begin or len(cuts) == k:
+            at = search(begin + t)  # a value is never split
+            if begun[at] <= begin or len(cuts) == k:
                 return None
-            cuts.append(int(x[to]))
-            begin = to
+            cuts.append(int(x[at]))
+            begin = int(begun[at])
         return cuts
 
     low, high = 1 if n else 0, n

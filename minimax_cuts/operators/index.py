@@ -15,7 +15,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.axis import place_in
@@ -60,16 +60,24 @@ def curves(counts: DataFrame, blocks: int | None = None, bounds: Sequence[int] |
 
     Without a number of blocks they hold about ``BLOCK_VALUES`` values each.
     """
-    spark = counts.sparkSession
+    values = None
     if bounds is None:
-        bounds = block_bounds(counts, blocks or max(LEAST_BLOCKS, counts.count() // BLOCK_VALUES))
+        values = counts.count()
+        bounds = block_bounds(counts, blocks or max(LEAST_BLOCKS, values // BLOCK_VALUES))
     dealt = counts.withColumn("block_id", place_in(F.col("v"), bounds).cast("int"))
     totals = dealt.groupBy("block_id").agg(*[F.sum(c).alias(c) for c in COUNTS]).collect()  # a row per block
-    offsets, begun, over = [], 0, 0
-    for r in sorted(totals):
-        offsets.append((r.block_id, begun, over))
-        begun += r.n_start + r.n_point
-        over += r.n_end + r.n_point
+    out = _summed(dealt, {r.block_id: (r.n_start, r.n_end, r.n_point) for r in totals})
+    out._values = values  # at least as many as start an interval
+    return out
+
+
+def _summed(dealt: DataFrame, totals: dict[int, tuple[int, int, int]]) -> DataFrame:
+    """The curves of counts dealt into blocks, from the blocks' totals."""
+    spark, offsets, begun, over = dealt.sparkSession, [], 0, 0
+    for block, (starts, ends, points) in sorted(totals.items()):
+        offsets.append((block, begun, over))
+        begun += starts + points
+        over += ends + points
     offset = F.broadcast(spark.createDataFrame(offsets, "block_id int, __begun long, __over long"))
     upto = Window.partitionBy("block_id").orderBy("v").rowsBetween(Window.unboundedPreceding, 0)
     here = F.col("n_start") + F.col("n_point")
@@ -119,8 +127,66 @@ def counts_at(intervals: DataFrame, values: Sequence[int]) -> DataFrame:
     return wide.select(F.inline(rows))
 
 
-def patch_index(counts: DataFrame, ops: DataFrame, blocks: int | None = None, bounds: Sequence[int] | None = None) -> tuple[DataFrame, DataFrame]:
-    """Endpoint counts and index after inserts and deletes (``op, s, e``)."""
-    changed = compress(counts.select("v", *COUNTS).unionByName(signed_endpoints(ops)))
-    changed = Scratch(counts.sparkSession, "patched").keep(changed.where("n_start <> 0 or n_end <> 0 or n_point <> 0"))
-    return changed, curves(changed, blocks, bounds)
+class BlockedCounts:
+    """Endpoint counts in blocks of neighbouring values, with the blocks' totals on the driver.
+
+    The curves of a block need its own counts and the totals of the blocks before
+    it.  So an update rewrites the blocks that its endpoints fall into and moves
+    all later blocks by changing one number of each: rows of those are not read.
+    """
+
+    def __init__(self, spark: SparkSession, root: str, bounds: list[int], paths: dict[int, str], totals: dict[int, tuple[int, int, int]], version: int = 0, rows_written: int = 0):
+        self.spark, self.root, self.bounds, self.paths, self.totals = spark, root, bounds, paths, totals
+        self.version, self.rows_written = version, rows_written
+
+    @classmethod
+    def write(cls, counts: DataFrame, blocks: int | None = None, root: str | None = None) -> BlockedCounts:
+        """``counts`` are endpoint counts per value; without a number of blocks they hold about ``PATCH_VALUES`` values each."""
+        root = root or Scratch(counts.sparkSession, "blocked").path()
+        bounds = block_bounds(counts, blocks or max(LEAST_BLOCKS, counts.count() // PATCH_VALUES))
+        empty = cls(counts.sparkSession, root, bounds, {}, {})
+        return empty._written(counts.withColumn("block_id", place_in(F.col("v"), bounds).cast("int")), [])
+
+    def _written(self, rows: DataFrame, replaced: Sequence[int]) -> BlockedCounts:
+        """The next version: blocks of ``rows`` are written, those ``replaced`` and empty now are gone."""
+        path = f"{self.root}/{self.version}"
+        rows.select("block_id", "v", *COUNTS).repartition("block_id").sortWithinPartitions("block_id", "v").write.partitionBy("block_id").parquet(path)
+        new = self.spark.read.schema("v long, n_start long, n_end long, n_point long, block_id int").parquet(path)
+        sums = new.groupBy("block_id").agg(*[F.sum(c).alias(c) for c in COUNTS], F.count(F.lit(1)).alias("n")).collect()  # a row per block written
+        kept = {b: p for b, p in self.paths.items() if b not in replaced}
+        totals = {b: t for b, t in self.totals.items() if b not in replaced}
+        paths = kept | {r.block_id: path for r in sums}
+        return BlockedCounts(self.spark, self.root, self.bounds, paths, totals | {r.block_id: (r.n_start, r.n_end, r.n_point) for r in sums}, self.version + 1, sum(r.n for r in sums))
+
+    def counts(self, blocks: Sequence[int] | None = None) -> DataFrame:
+        """``block_id, v`` and counts of some blocks, or of all: a pruned read of each version that holds some."""
+        wanted: dict[str, list[int]] = {}
+        for block, path in self.paths.items():
+            if blocks is None or block in blocks:
+                wanted.setdefault(path, []).append(block)
+        schema = "v long, n_start long, n_end long, n_point long, block_id int"
+        out = self.spark.createDataFrame([], schema)
+        for path, ids in wanted.items():
+            out = out.unionByName(self.spark.read.schema(schema).parquet(path).where(F.col("block_id").isin(ids)))
+        return out
+
+    def patch(self, ops: DataFrame) -> BlockedCounts:
+        """After inserts and deletes (``op, s, e``)."""
+        changes = Scratch(self.spark, "ops").keep(signed_endpoints(ops).withColumn("block_id", place_in(F.col("v"), self.bounds).cast("int")))
+        touched = [r.block_id for r in changes.select("block_id").distinct().collect()]
+        rows = self.counts(touched).unionByName(changes).groupBy("block_id", "v").agg(*[F.sum(c).alias(c) for c in COUNTS])
+        return self._written(rows.where("n_start <> 0 or n_end <> 0 or n_point <> 0"), touched)
+
+    def index(self) -> DataFrame:
+        return _summed(self.counts(), self.totals)
+
+
+#: Values of a block of ``BlockedCounts``: what an update of one endpoint rewrites.
+PATCH_VALUES = 1 << 14
+
+
+def patch_index(counts: DataFrame | BlockedCounts, ops: DataFrame, blocks: int | None = None) -> tuple[BlockedCounts, DataFrame]:
+    """Blocked endpoint counts and the index after inserts and deletes (``op, s, e``)."""
+    stored = counts if isinstance(counts, BlockedCounts) else BlockedCounts.write(counts, blocks)
+    changed = stored.patch(ops)
+    return changed, changed.index()

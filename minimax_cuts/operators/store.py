@@ -10,7 +10,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .assign import assign
+from .assign import assign, partition_cost
 
 MAX_DIRECTORIES = 10_000
 
@@ -28,13 +28,18 @@ class BucketStore:
         return bisect.bisect_left(self.cuts, t) if before else bisect.bisect_right(self.cuts, t)
 
 
-def write_buckets(intervals: DataFrame, cuts: Sequence[int], path: str, rows_per_file: int = 5_000_000) -> BucketStore:
-    """Writes whole intervals to every bucket they meet."""
+def write_buckets(intervals: DataFrame, cuts: Sequence[int], path: str, rows_per_file: int = 5_000_000, largest: int | None = None) -> BucketStore:
+    """Writes whole intervals to every bucket they meet.
+
+    A bucket of more than ``rows_per_file`` rows is written by several tasks;
+    ``largest``, the partition's cost, spares counting the buckets for that.
+    """
     cuts = sorted({int(c) for c in cuts})
     if len(cuts) >= MAX_DIRECTORIES:
         raise ValueError(f"more than {MAX_DIRECTORIES} directories; cluster files by range instead")
     rows = assign(intervals, cuts)
-    rows.repartition("bucket").write.option("maxRecordsPerFile", rows_per_file).partitionBy("bucket").parquet(f"{path}/buckets")
+    parts = max(1, -(-(largest if largest is not None else partition_cost(intervals, cuts)) // rows_per_file))
+    rows.repartition("bucket", F.pmod(F.xxhash64("s", "e"), F.lit(parts))).write.option("maxRecordsPerFile", rows_per_file).partitionBy("bucket").parquet(f"{path}/buckets")
     spark = intervals.sparkSession
     spark.createDataFrame([(json.dumps(cuts),)], "cuts string").coalesce(1).write.json(f"{path}/cuts")
     return BucketStore(path, cuts, spark)

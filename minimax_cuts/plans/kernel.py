@@ -33,16 +33,38 @@ class Arrays:
         return len(self.v)
 
     @classmethod
-    def of(cls, index: DataFrame | Arrays, max_rows: int = 50_000_000) -> Arrays:
-        """Collects an index of at most ``max_rows`` start values, 32 bytes each; larger ones are walked block by block."""
+    def of(cls, index: DataFrame | Arrays, max_rows: int | None = None) -> Arrays:
+        """Collects an index of at most ``max_rows`` start values (by default, what the driver's memory allows)."""
         if isinstance(index, Arrays):
             return index
-        got = index.select("v", "started", "here", "finished").limit(max_rows + 1).toArrow()
-        if got.num_rows > max_rows:
-            raise MemoryError(f"more than {max_rows} start values; write the index to a block store and walk it")
-        columns = [c.to_numpy().astype(np.int64) for c in got.columns]
-        order = np.argsort(columns[0], kind="stable")
-        return cls(*(c[order] for c in columns))
+        most = max_rows if max_rows is not None else driver_rows(index.sparkSession)
+        if rows_of(index) > most:
+            raise MemoryError(f"more than {most} start values: search a BlockStore, as solve_leap, solve_lanes and QueryableCuts do by themselves")
+        return cls._collected(index)
+
+    @classmethod
+    def _collected(cls, index: DataFrame) -> Arrays:
+        got = index.select("v", "started", "here", "finished").toArrow()
+        v = got.column(0).to_numpy()
+        order = np.argsort(v, kind="stable")
+        return cls(*(c.to_numpy()[order].astype(np.int64, copy=False) for c in got.columns))
+
+
+ROW_BYTES = 32
+
+
+def driver_rows(spark) -> int:
+    """Start values whose arrays take a sixteenth of the driver's memory; collecting them takes up to four times that."""
+    memory = spark.conf.get("spark.driver.memory", "1g").strip().lower()
+    unit = {"k": 1 << 10, "m": 1 << 20, "g": 1 << 30, "t": 1 << 40}
+    size = float(memory.rstrip("b").rstrip("kmgt") or 1) * unit.get(memory.rstrip("b")[-1], 1 << 20)
+    return int(size / 16 / ROW_BYTES)
+
+
+def rows_of(index: DataFrame) -> int:
+    """The number of start values: a bound noted when the index was planned, else a count."""
+    known = getattr(index, "_values", None)
+    return known if known is not None else index.count()
 
 
 @dataclass

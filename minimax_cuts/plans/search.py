@@ -32,13 +32,29 @@ def range_bound(index: DataFrame | Arrays, k: int) -> tuple[int, int]:
     return min(n, max(even, floor)), min(n, even + sigma + here - 1)
 
 
-def probe(index: DataFrame | Arrays, k: int, t: int) -> bool:
-    return place(Arrays.of(index), k, t).feasible
+def _source(index, max_rows: int | None):
+    """Arrays or, where the driver cannot hold them, a block store."""
+    from .walk import source_of
 
+    return source_of(index, max_rows)
 
-def solve_leap(index: DataFrame | Arrays, k: int, lo: int | None = None, hi: int | None = None, bound: str = "tight", tester: Callable[[int], bool] | None = None) -> Answer:
-    """The optimum by bisection over targets.  ``bound='wide'`` starts from 1 .. n."""
-    index = Arrays.of(index)
+
+def probe(index, k: int, t: int, max_rows: int | None = None) -> bool:
+    """Whether there is a partition of that cost; no cuts are kept."""
+    return probe_lanes(index, k, [t], max_rows=max_rows) is not None
+
+
+def solve_leap(index, k: int, lo: int | None = None, hi: int | None = None, bound: str = "tight", tester: Callable[[int], bool] | None = None, max_rows: int | None = None) -> Answer:
+    """The optimum by bisection over targets.  ``bound='wide'`` starts from 1 .. n.
+
+    The index is a DataFrame, arrays or a block store; a DataFrame of more than
+    ``max_rows`` start values is searched block by block.
+    """
+    index = _source(index, max_rows)
+    if not isinstance(index, Arrays):
+        from .walk import solve_paged
+
+        return solve_paged(index, k, bound=bound)
     low, high = (1, max(1, index.n)) if bound == "wide" else range_bound(index, k)
     low, high = lo if lo is not None else low, hi if hi is not None else high
     probes = 0
@@ -71,10 +87,14 @@ def spread(low: int, high: int, h: int) -> np.ndarray:
     return np.unique(np.array([low + -(-j * (high - low) // (h + 1)) for j in range(1, h + 1)], np.int64))
 
 
-def probe_lanes(index: DataFrame | Arrays, k: int, ts: Sequence[int], early_stop: bool = True) -> int | None:
+def probe_lanes(index, k: int, ts: Sequence[int], early_stop: bool = True, max_rows: int | None = None) -> int | None:
     """The smallest feasible target, None if none is."""
-    ts = np.sort(np.asarray(ts, np.int64))
-    ok = lanes(Arrays.of(index), k, ts, early_stop)
+    ts, index = np.sort(np.asarray(ts, np.int64)), _source(index, max_rows)
+    if not isinstance(index, Arrays):
+        from .walk import smallest_feasible
+
+        return smallest_feasible(index, k, ts, early_stop)
+    ok = lanes(index, k, ts, early_stop)
     return int(ts[np.argmax(ok)]) if ok.any() else None
 
 
@@ -110,9 +130,13 @@ def shrink_range(tester: Callable[[np.ndarray], int | None], low: int, high: int
     return low, rounds
 
 
-def solve_lanes(index: DataFrame | Arrays, k: int, h: int = 5, bound: str = "tight", trace: list | None = None) -> Answer:
-    """The optimum by rounds of h concurrent lanes, then one placement."""
-    index = Arrays.of(index)
+def solve_lanes(index, k: int, h: int = 5, bound: str = "tight", trace: list | None = None, max_rows: int | None = None) -> Answer:
+    """The optimum by rounds of h concurrent lanes, then one placement; as ``solve_leap``, by blocks where the index is large."""
+    index = _source(index, max_rows)
+    if not isinstance(index, Arrays):
+        from .walk import solve_walk
+
+        return solve_walk(index, k, h, "wide" if bound == "wide" else "bracket", trace=trace)
     low, high = (1, max(1, index.n)) if bound == "wide" else range_bound(index, k)
     best, rounds = shrink_range(lambda ts: probe_lanes(index, k, ts), low, high, h, trace)
     answer = place(index, k, best)

@@ -33,6 +33,20 @@ def level_shifts(low: int, high: int, values: int) -> list[int]:
     return shifts
 
 
+#: Rows of updates held beside the loaded levels.
+OVERLAY_ROWS = 1 << 20
+
+
+def _merged(rows: list, more: list) -> list:
+    """Nodes in order with their counts summed; those of no counts are gone."""
+    node, at = np.unique(np.concatenate([rows[0], more[0]]), return_inverse=True)
+    sums = [np.zeros(len(node), np.int64) for _ in COUNTS]
+    for out, a, b in zip(sums, rows[1:], more[1:], strict=True):
+        np.add.at(out, at, np.concatenate([a, b]))
+    some = np.any([c != 0 for c in sums], axis=0) if len(node) else np.zeros(0, bool)
+    return [node[some], *(c[some] for c in sums)]
+
+
 class _Page:
     """Siblings in order, with running sums of their counts from 0."""
 
@@ -56,7 +70,8 @@ class CountTree:
         self.stored, self.shifts, self.deltas = nodes, list(shifts), list(deltas)
         self.max_rows, self.cached_pages = max_rows, cached_pages
         self.visits = self.reads = 0
-        self._levels: list | None = None
+        self._levels: list | None = None  # of the stored nodes, updates apart
+        self._overlay: list | None = [[np.zeros(0, np.int64)] * 4 for _ in self.shifts]  # the updates' nodes and counts by level
         self._pages: OrderedDict = OrderedDict()
 
     @classmethod
@@ -78,9 +93,32 @@ class CountTree:
         return rows.groupBy("level", "node").agg(*[F.sum(c).alias(c) for c in COUNTS]).where("n_start <> 0 or n_end <> 0 or n_point <> 0")
 
     def apply(self, ops: DataFrame) -> CountTree:
-        """The tree after inserts and deletes (``op, s, e``): a few signed rows for each, appended."""
+        """The tree after inserts and deletes (``op, s, e``): a few signed rows for each, appended.
+
+        What is loaded stays: the rows are laid over it, and only pages that hold
+        one of their nodes are made anew.  Updates of more than ``OVERLAY_ROWS``
+        rows since the last ``compact`` are compacted.
+        """
         delta = Scratch(ops.sparkSession, "delta").keep(_levels_of(signed_endpoints(ops), self.shifts))
-        return CountTree(self.stored, self.shifts, [*self.deltas, delta], self.max_rows, self.cached_pages)
+        return self.with_delta(delta)
+
+    def with_delta(self, delta: DataFrame) -> CountTree:
+        new = CountTree(self.stored, self.shifts, [*self.deltas, delta], self.max_rows, self.cached_pages)
+        got = delta.limit(OVERLAY_ROWS + 1).toArrow()
+        levels, rows = got.column("level").to_numpy(), np.stack([got.column(c).to_numpy() for c in ("node", *COUNTS)])
+        if got.num_rows + sum(len(o[0]) for o in self._overlay) > OVERLAY_ROWS:
+            return new.compact()
+        new._overlay, touched = [], set()
+        for level, old in enumerate(self._overlay):
+            mine = rows[:, levels == level]
+            new._overlay.append(_merged(old, list(mine)))
+            drop = self.shifts[level + 1] - self.shifts[level] if level + 1 < len(self.shifts) else None
+            touched |= {(level, int(p)) for p in np.unique(mine[0] >> drop)} if drop is not None else {(level, None)}
+        if self._levels is not None:
+            new._levels = self._levels
+            new._pages = OrderedDict((k, p) for k, p in self._pages.items() if k not in touched)
+            new._top = new._page(len(new.shifts) - 1, None)
+        return new
 
     def compact(self) -> CountTree:
         return CountTree(_stored(self.nodes), self.shifts, (), self.max_rows, self.cached_pages)
@@ -96,8 +134,8 @@ class CountTree:
     def _load(self) -> list:
         """Arrays of the levels in memory; None for values that are read by runs."""
         if self._levels is None:
-            whole = len(self.shifts) == 1 or self.nodes.limit(self.max_rows + 1).count() <= self.max_rows
-            self._levels = [self._arrays(self.nodes.where(F.col("level") == i)) if i or whole else None for i in range(len(self.shifts))]
+            whole = len(self.shifts) == 1 or self.stored.limit(self.max_rows + 1).count() <= self.max_rows
+            self._levels = [self._arrays(self.stored.where(F.col("level") == i)) if i or whole else None for i in range(len(self.shifts))]
             self._top = self._page(len(self.shifts) - 1, None)
         return self._levels
 
@@ -112,13 +150,15 @@ class CountTree:
             low, high = parent << drop, (parent + 1) << drop
         if arrays is None:
             self.reads += 1
-            rows = self._arrays(self.nodes.where((F.col("level") == level) & F.col("node").between(low, high - 1)))
+            rows = self._arrays(self.stored.where((F.col("level") == level) & F.col("node").between(low, high - 1)))
         elif parent is None:
             rows = arrays
         else:
             a, b = np.searchsorted(arrays[0], [low, high])
             rows = [c[a:b] for c in arrays]
-        page = _Page(*rows)
+        over = self._overlay[level]
+        a, b = (0, len(over[0])) if parent is None else np.searchsorted(over[0], [low, high])
+        page = _Page(*(_merged(rows, [c[a:b] for c in over]) if b > a else rows))
         self._pages[level, parent] = page
         while len(self._pages) > self.cached_pages:
             self._pages.popitem(last=False)

@@ -16,7 +16,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.measures import IoMeter
-from .kernel import Answer, Arrays, place
+from ..sources.tables import Scratch
+from .kernel import Answer, Arrays, driver_rows, place, rows_of
 from .search import shrink_range
 
 SUMMARY = "block_id int, first_v long, last_v long, first_started long, last_started long, first_finished long, last_finished long, rows long, n long, sigma long, here long, floor long"
@@ -59,6 +60,7 @@ class BlockStore:
             return self.held[at]
         self.loads += 1
         block = self.spark.read.parquet(f"{self.path}/blocks").where(F.col("block_id") == self.blocks[at]["block_id"])
+        block._values = self.blocks[at]["rows"]
         arrays = Arrays.of(block)
         self.held[at] = arrays
         most = self.cached if self.cached is not None else len(self.blocks)
@@ -90,12 +92,12 @@ class BlockStore:
         return max(low, best - grow), min(high, best)
 
 
-def walk_lanes(store: BlockStore, k: int, ts: Sequence[int], early_stop: bool = True, keep_cuts: bool = False, meter: IoMeter | None = None) -> tuple[np.ndarray, list[list[int]]]:
-    """Which targets are feasible; the cuts of each lane if asked for."""
+def walk_lanes(store: BlockStore, k: int, ts: Sequence[int], early_stop: bool = True, keep_cuts: bool = False, meter: IoMeter | None = None) -> tuple[np.ndarray, list[list[int]], list[list[int]]]:
+    """Which targets are feasible; the cuts of each lane and the sizes of the buckets that end there, if asked for."""
     ts = np.asarray(ts, np.int64)
     h = len(ts)
     finished, at, used = np.zeros(h, np.int64), np.zeros(h, np.int64), np.zeros(h, np.int64)
-    ok, alive, cuts = np.zeros(h, bool), np.ones(h, bool), [[] for _ in range(h)]
+    ok, alive, cuts, sizes = np.zeros(h, bool), np.ones(h, bool), [[] for _ in range(h)], [[] for _ in range(h)]
 
     def settle():
         nonlocal ok, alive
@@ -122,45 +124,49 @@ def walk_lanes(store: BlockStore, k: int, ts: Sequence[int], early_stop: bool =
             moved = base + to > at[live]
             alive[live[~moved]] = False
             live, to = live[moved], to[moved]
+            if keep_cuts:
+                for lane, row in zip(live, to, strict=True):
+                    cuts[lane].append(int(block.v[row]))
+                    sizes[lane].append(int(block.started[row]) - int(finished[lane]))
             at[live], finished[live] = base + to, block.finished[to]
             used[live] += 1
             if meter is not None:
                 for row in sorted(base + to):
                     meter.touch(int(row))
-            if keep_cuts:
-                for lane, row in zip(live, to, strict=True):
-                    cuts[lane].append(int(block.v[row]))
             settle()
-    return ok, cuts
+    if keep_cuts:
+        for lane in range(h):
+            sizes[lane].append(store.n - int(finished[lane]))
+    return ok, cuts, sizes
 
 
 def place_scan(store: BlockStore, k: int, t: int, out: str | None = None, meter: IoMeter | None = None) -> Answer:
     """One forward placement; cuts are written to ``out`` when they are found to do."""
-    ok, cuts = walk_lanes(store, k, [t], keep_cuts=True, meter=meter)
-    answer = Answer(k, bool(ok[0]), t, cuts[0])
+    ok, cuts, sizes = walk_lanes(store, k, [t], keep_cuts=True, meter=meter)
+    answer = Answer(k, bool(ok[0]), max(sizes[0]) if ok[0] else t, cuts[0], sizes[0])
     if answer.feasible and out is not None:
         rows = list(enumerate(cuts[0], 1))
         store.spark.createDataFrame(rows, "pos int, v long").coalesce(1).write.mode("overwrite").parquet(out)
     return answer
 
 
-def solve_walk(store: BlockStore, k: int, h: int = 5, bound: str = "bracket", meter: IoMeter | None = None) -> Answer:
-    """The optimum by rounds of lanes over blocks, then one placement."""
-    low, high = {"bracket": store.bracket, "tight": store.range_bound, "wide": lambda k: (1, max(1, store.n))}[bound](k)
+def smallest_feasible(store: BlockStore, k: int, ts: Sequence[int], early_stop: bool = True, meter: IoMeter | None = None) -> int | None:
+    ok = walk_lanes(store, k, ts, early_stop, meter=meter)[0]
+    return int(ts[int(np.argmax(ok))]) if ok.any() else None
 
-    def tester(ts):
-        ok, _ = walk_lanes(store, k, ts, meter=meter)
-        return int(ts[np.argmax(ok)]) if ok.any() else None
 
-    best, rounds = shrink_range(tester, low, high, h)
+def solve_walk(store: BlockStore, k: int, h: int = 5, bound: str = "bracket", meter: IoMeter | None = None, at_least: int = 0, trace: list | None = None) -> Answer:
+    """The optimum by rounds of lanes over blocks, then one placement; ``at_least`` is a cost known to be no more than it."""
+    low, high = {"bracket": store.bracket, "tight": store.range_bound, "wide": lambda k: (1, max(1, store.n))}[bound](k)
+    best, rounds = shrink_range(lambda ts: smallest_feasible(store, k, ts, meter=meter), min(high, max(low, at_least)), high, h, trace)
     answer = place_scan(store, k, best, meter=meter)
     answer.rounds = rounds
     return answer
 
 
-def solve_paged(store: BlockStore, k: int, meter: IoMeter | None = None) -> Answer:
+def solve_paged(store: BlockStore, k: int, meter: IoMeter | None = None, bound: str = "tight") -> Answer:
     """The optimum by bisection, one lane at a time over the blocks."""
-    low, high = store.range_bound(k)
+    low, high = (1, max(1, store.n)) if bound == "wide" else store.range_bound(k)
     probes = 0
     while low < high:
         middle = (low + high) // 2
@@ -174,3 +180,13 @@ def solve_paged(store: BlockStore, k: int, meter: IoMeter | None = None) -> Answ
     return answer
 
 
+
+
+def source_of(index: DataFrame | Arrays | BlockStore, max_rows: int | None = None) -> Arrays | BlockStore:
+    """Arrays of an index that the driver can hold, else a block store of it in the shared folder: the same answers from both."""
+    if isinstance(index, (Arrays, BlockStore)):
+        return index
+    most = max_rows if max_rows is not None else driver_rows(index.sparkSession)
+    if rows_of(index) <= most:
+        return Arrays.of(index, most)
+    return BlockStore.write(index, Scratch(index.sparkSession, "walk").path())

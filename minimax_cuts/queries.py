@@ -7,6 +7,8 @@ the range at once.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,12 +20,13 @@ from .operators import index as X
 from .operators import measures as M
 from .operators import store as S
 from .plans import search as P
-from .plans.kernel import Arrays, place
+from .plans.kernel import Arrays, lanes, place
 from .plans.queryable import QueryableCuts
 from .plans.tree import CountTree, solve_tree
 from .plans.walk import BlockStore, place_scan, solve_paged, solve_walk
 from .sources import intervals as I
-from .sources.tables import Scratch, load
+from . import streaming as T
+from .sources.tables import Scratch, load, subset
 
 # ---- interval sets
 
@@ -278,12 +281,6 @@ for _name, _k in (("ev", 8), ("ls", 40), ("oc", 8), ("vs", 8)):
 query("lanes_ev_k40_h5", _cuts_sql("ev", 40))(lambda spark, d: P.answer_rows(spark, P.solve_lanes(X.build_cover_index(ev(spark, d)), 40, 5)))
 
 
-def _sized(spark, rows, answer):
-    """Cuts with bucket sizes counted over the intervals: for methods that return cuts only."""
-    sizes = {r.bucket: r.n for r in A.bucket_sizes(rows, answer.cuts).collect()}
-    return spark.createDataFrame([(i + 1, v, sizes[i]) for i, v in enumerate([*answer.cuts, None])], "pos int, v long, size long")
-
-
 @query("tree_ev_k40", _cuts_sql("ev", 40))
 def tree_ev_k40(spark, d):
     return P.answer_rows(spark, solve_tree(CountTree.build(ev(spark, d)), 40))
@@ -291,16 +288,19 @@ def tree_ev_k40(spark, d):
 
 @query("walk_ev_k40_h5", _cuts_sql("ev", 40))
 def walk_ev_k40_h5(spark, d):
-    rows = ev(spark, d)
-    store = BlockStore.write(X.build_cover_index(rows), Scratch(spark, "store").path())
-    return _sized(spark, rows, solve_walk(store, 40, 5))
+    store = BlockStore.write(X.build_cover_index(ev(spark, d)), Scratch(spark, "store").path())
+    return P.answer_rows(spark, solve_walk(store, 40, 5))
+
+
+for _name, _solve in (("leap", P.solve_leap), ("lanes", P.solve_lanes)):
+    query(f"{_name}_beyond_memory_ls_k8", _cuts_sql("ls", 8))(lambda spark, d, solve=_solve: P.answer_rows(spark, solve(X.build_cover_index(ls(spark, d), blocks=4), 8, max_rows=100)))
+query("curve_beyond_memory_ls", _best("ls", [2, 8, 40]))(lambda spark, d: answers(spark, QueryableCuts(X.build_cover_index(ls(spark, d), blocks=4), max_rows=100).curve([2, 8, 40])))
 
 
 @query("paged_ls_k8", _cuts_sql("ls", 8))
 def paged_ls_k8(spark, d):
-    rows = ls(spark, d)
-    store = BlockStore.write(X.build_cover_index(rows, blocks=4), Scratch(spark, "store").path())
-    return _sized(spark, rows, solve_paged(store, 8))
+    store = BlockStore.write(X.build_cover_index(ls(spark, d), blocks=4), Scratch(spark, "store").path())
+    return P.answer_rows(spark, solve_paged(store, 8))
 
 
 @query("place_scan_oc", _cuts_sql("oc", 8).split("edge AS")[0].rstrip().rstrip(",") + " SELECT CAST(pos AS INTEGER) AS pos, v FROM cut")
@@ -324,13 +324,95 @@ query("lanes_all_h_ls", f"WITH b AS ({_best('ls', [40])}) SELECT CAST(h AS INTEG
 )
 
 
-@query("shrink_trace_ev")
+_ROUNDS = """
+    rounds(k, h, round, low, high, best, targets) AS (
+        SELECT k, h, 0, CAST(lo AS BIGINT), CAST(hi AS BIGINT), CAST(cost AS BIGINT), CAST([] AS BIGINT[]) FROM start
+        UNION ALL
+        SELECT k, h, round + 1, CASE WHEN len(list_filter(ts, lambda t: t < best)) > 0 THEN list_max(list_filter(ts, lambda t: t < best)) + 1 ELSE low END,
+               CASE WHEN len(list_filter(ts, lambda t: t >= best)) > 0 THEN list_min(list_filter(ts, lambda t: t >= best)) ELSE high END, best, ts
+        FROM (SELECT *, CASE WHEN high - low <= h THEN range(low, high) ELSE list_sort(list_distinct(list_transform(range(1, CAST(h + 1 AS BIGINT)), lambda j: low + (j * (high - low) + h) // (h + 1)))) END AS ts
+              FROM rounds WHERE low < high)
+    )"""
+
+
+@query("shrink_trace_ev", run_sql("ev", [40]) + f""", start AS (SELECT best.k, 5 AS h, 1 AS lo, n AS hi, cost FROM best, total), {_ROUNDS}
+    SELECT CAST(r.round + 1 AS INTEGER) AS round, r.low, r.high, x.targets, list_min(list_filter(x.targets, lambda t: t >= r.best)) AS found, x.low AS new_low, x.high AS new_high
+    FROM rounds r JOIN rounds x ON x.round = r.round + 1""")
 def shrink_trace_ev(spark, d):
     trace: list = []
     P.solve_lanes(X.build_cover_index(ev(spark, d)), 40, 5, bound="wide", trace=trace)
     return spark.createDataFrame([tuple(t.values()) for t in trace], "round int, low long, high long, targets array<long>, found long, new_low long, new_high long")
 
 
+@query("search_effort_ls", run_sql("ls", [8, 40]) + f""", start AS (SELECT best.k, unnest([1, 2, 5, 10]) AS h, lo, hi, cost FROM best JOIN bound USING (k)), {_ROUNDS},
+    halves(k, low, high, best, probes) AS (
+        SELECT k, CAST(lo AS BIGINT), CAST(hi AS BIGINT), CAST(cost AS BIGINT), 0 FROM best JOIN bound USING (k)
+        UNION ALL SELECT k, CASE WHEN best <= (low + high) // 2 THEN low ELSE (low + high) // 2 + 1 END, CASE WHEN best <= (low + high) // 2 THEN (low + high) // 2 ELSE high END, best, probes + 1 FROM halves WHERE low < high
+    ), steps AS (SELECT k, max(probes) AS probes FROM halves GROUP BY k)
+    SELECT CAST(r.k AS BIGINT) AS k, CAST(r.h AS INTEGER) AS h, CAST(any_value(probes) AS INTEGER) AS probes, CAST(max(round) AS INTEGER) AS rounds FROM rounds r JOIN steps USING (k) GROUP BY r.k, r.h""")
+def search_effort_ls(spark, d):
+    """Probes of the bisection, and rounds of h lanes."""
+    index = Arrays.of(X.build_cover_index(ls(spark, d)))
+    rows = [(k, h, P.solve_leap(index, k).probes, P.solve_lanes(index, k, h).rounds) for k in (8, 40) for h in (1, 2, 5, 10)]
+    return spark.createDataFrame(rows, "k long, h int, probes int, rounds int")
+
+
+@query("lanes_early_stop_ev", run_sql("ev", [40]) + """, asked_t AS (SELECT CAST(unnest(range(CAST(lo AS BIGINT), CAST(hi AS BIGINT) + 1, 8)) AS BIGINT) AS t FROM bound)
+    SELECT t, t >= cost AS stopped, t IN (SELECT t FROM done) AS whole FROM asked_t, best""")
+def lanes_early_stop_ev(spark, d):
+    """Lanes that stop above one found feasible, and lanes that all run on."""
+    index = Arrays.of(X.build_cover_index(ev(spark, d)))
+    low, high = P.range_bound(index, 40)
+    ts = np.arange(low, high + 1, 8)
+    rows = [(int(t), bool(a), bool(b)) for t, a, b in zip(ts, lanes(index, 40, ts), lanes(index, 40, ts, early_stop=False), strict=True)]
+    return spark.createDataFrame(rows, "t long, stopped boolean, whole boolean")
+
+
+@query("max_lanes", "SELECT CAST(m AS BIGINT) AS memory_words, CAST(b AS BIGINT) AS block_words, CAST(w AS BIGINT) AS lane_words, CAST(greatest(1, (m - 2 * b) // w) AS BIGINT) AS lanes FROM (SELECT unnest([1536, 65536, 1048576]) AS m), (SELECT unnest([128, 512]) AS b), (SELECT unnest([3, 8]) AS w)")
+def max_lanes(spark, d):
+    rows = [(m, b, w, P.max_lanes(m, b, w)) for m in (1536, 65536, 1048576) for b in (128, 512) for w in (3, 8)]
+    return spark.createDataFrame(rows, "memory_words long, block_words long, lane_words long, lanes long")
+
+
+for _name, _k in (("cv", 2), ("oc", 8)):
+    query(f"place_reasons_{_name}", run_sql(_name, [_k]).replace("targets AS (SELECT k, unnest(range(CAST(lo AS BIGINT), CAST(hi AS BIGINT) + 1)) AS t FROM bound)", f"targets AS (SELECT {_k} AS k, CAST(n * i // 24 AS BIGINT) AS t FROM total, range(0, 26) r(i))") + """
+        SELECT t, d.pos IS NOT NULL AS feasible, CASE WHEN d.pos IS NOT NULL THEN '' WHEN last = k THEN 'tail' WHEN last = 0 THEN 'group' ELSE 'stuck' END AS reason, CAST(coalesce(d.pos, last) AS BIGINT) AS n_cuts
+        FROM (SELECT k, t, max(pos) AS last FROM run GROUP BY k, t) LEFT JOIN done d USING (k, t)""")(
+        lambda spark, d, f=SETS[_name], k=_k: spark.createDataFrame(
+            [(t, a.feasible, a.reason, a.n_cuts) for index in [Arrays.of(X.build_cover_index(f(spark, d)))] for t in (index.n * i // 24 for i in range(26)) for a in [place(index, k, t)]], "t long, feasible boolean, reason string, n_cuts long"
+        )
+    )
+
+
+@query("presorted_index_ev", f"WITH {index_sql('ev')} SELECT v, started, here, finished FROM idx")
+def presorted_index_ev(spark, d):
+    """From rows in order of their starts, with the bounds of their parts given."""
+    rows = Scratch(spark, "sorted").keep(ev(spark, d).sort("s"))
+    a, b = rows.agg(F.min("s"), F.max("s")).first()
+    return X.build_cover_index(rows, presorted=True, bounds=[a + (b - a) * i // 8 for i in range(1, 8)]).drop("block_id")
+
+
+for _eighths in (1, 2, 4, 8):
+    query(f"scaling_ev_{_eighths}of8", _best("ev", [40], SET_SQL["ev"].replace("FROM events", f"FROM events WHERE event_id % 8 < {_eighths}")))(
+        lambda spark, d, n=_eighths: answers(spark, [P.solve_leap(X.build_cover_index(I.versions(subset(load(spark, d, "events"), "event_id", 8, n), ["user_id"], "ts", ["event_id"])), 40)])
+    )
+
+
+@query("pages_of_placement_ev", run_sql("ev", [10, 40, 160]) + """, numbered AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS i FROM idx),
+    cut AS (SELECT r.k, r.pos, i FROM run r JOIN best b ON r.k = b.k AND r.t = b.cost JOIN numbered USING (v) WHERE r.pos > 0 AND r.pos <= b.n_cuts),
+    leapt AS (SELECT k, i, i - lag(i) OVER (PARTITION BY k ORDER BY pos) AS leap FROM cut)
+    SELECT CAST(k AS BIGINT) AS k, count(DISTINCT i // 170) AS pages, count(*) AS touches, round(1 - count(DISTINCT i // 170) / count(*), 6) AS hit_rate, round(coalesce(avg(leap), 0), 4) AS mean_leap FROM leapt GROUP BY k""")
+def pages_of_placement_ev(spark, d):
+    """Index pages that the placement at the optimum touches, their hit rate and the rows between two touches."""
+    index = Arrays.of(X.build_cover_index(ev(spark, d)))
+    rows = []
+    for k in (10, 40, 160):
+        meter = M.IoMeter(cached_pages=1 << 30)
+        place(index, k, P.solve_leap(index, k).cost, meter.touch)
+        rows.append((k, meter.reads, meter.accesses, round(meter.hit_rate, 6), round(meter.mean_leap, 4)))
+    return spark.createDataFrame(rows, "k long, pages long, touches long, hit_rate double, mean_leap double")
+
+
 _KS = [1, 2, 4, 8, 16, 32, 64]
 query("curve_ev", _best("ev", _KS))(lambda spark, d: answers(spark, QueryableCuts(X.build_cover_index(ev(spark, d))).curve(_KS)))
 query("curve_vs", _best("vs", _KS))(lambda spark, d: answers(spark, QueryableCuts(X.build_cover_index(vs(spark, d))).curve(_KS)))
@@ -343,11 +425,14 @@ def _cost_only(sql):
 
 
 query("dp_cv_k3", _cost_only(_best("cv", [3])))(lambda spark, d: answers(spark, [B.quadratic_dp(X.build_cover_index(cv(spark, d)), 3)]).select("k", "cost"))
+query("dp_oc_k3", _cost_only(_best("oc", [3])))(lambda spark, d: answers(spark, [B.quadratic_dp(X.build_cover_index(oc(spark, d)), 3)]).select("k", "cost"))
+query("dp_ls_k2", _cost_only(_best("ls", [2])))(lambda spark, d: answers(spark, [B.quadratic_dp(X.build_cover_index(ls(spark, d)), 2)]).select("k", "cost"))
 query("dp_vs_k8", _cost_only(_best("vs", [8])))(lambda spark, d: answers(spark, [B.quadratic_dp(X.build_cover_index(vs(spark, d)), 8)]).select("k", "cost"))
 
 
 def _quantile_cuts(spark, d, name, k):
-    rows = SETS[name](spark, d)
+    """A set and its optimal cuts; the intervals are written once and read by the index and by what uses the cuts."""
+    rows = Scratch(spark, name).keep(SETS[name](spark, d))
     return rows, P.solve_leap(X.build_cover_index(rows), k).cuts
 
 
@@ -383,21 +468,32 @@ def sizes_any_cuts_oc(spark, d):
     return A.bucket_sizes(rows, _some_values(Arrays.of(X.build_cover_index(rows))))
 
 
-@query("balance_all_k40", " UNION ALL ".join(f"""SELECT * FROM ({run_sql(n, [40])}, {_CUTS}, sized AS (SELECT bucket, count(s) AS n FROM edge LEFT JOIN iv ON {_IN} GROUP BY bucket)
-    SELECT '{n}' AS name, max(n) AS largest, round(avg(n), 6) AS mean, count(*) AS buckets, round(sum(n) / (SELECT n FROM total), 6) AS replication FROM sized)""" for n in ("ev", "oc", "ls", "cv", "pt")))
-def balance_all_k40(spark, d):
+_BALANCED = ("ev", "et", "oc", "lp", "ls", "cv", "vs", "dr", "pt", "po", "pe", "pn")
+_BALANCE_SQL = """SELECT * FROM ({run}, {cuts}, sized AS (SELECT bucket, count(s) AS n FROM edge LEFT JOIN iv ON {inside} GROUP BY bucket)
+    SELECT '{name}' AS name, max(n) AS largest, round(avg(n), 6) AS mean, round(stddev_pop(n), 4) AS sd, count(*) AS buckets, round(sum(n) / (SELECT n FROM total), 6) AS replication FROM sized)"""
+
+
+def _balance(spark, d, k):
+    """Largest, mean and deviation of the buckets at the optimum, and rows stored for each interval."""
     out = []
-    for name in ("ev", "oc", "ls", "cv", "pt"):
+    for name in _BALANCED:
         index = Arrays.of(X.build_cover_index(SETS[name](spark, d)))
-        a = P.solve_leap(index, 40)
+        a = P.solve_leap(index, k)
         b = M.balance(a.sizes, index.n)
-        out.append((name, b["max"], round(b["mean"], 6), b["buckets"], round(M.replication(a.sizes, index.n), 6)))
-    return spark.createDataFrame(out, "name string, largest long, mean double, buckets long, replication double")
+        out.append((name, b["max"], round(b["mean"], 6), round(b["sd"], 4), b["buckets"], round(M.replication(a.sizes, index.n), 6)))
+    return spark.createDataFrame(out, "name string, largest long, mean double, sd double, buckets long, replication double")
+
+
+for _k in (8, 40, 200):
+    query(f"balance_all_k{_k}", " UNION ALL ".join(_BALANCE_SQL.format(run=run_sql(n, [_k]), cuts=_CUTS.replace("UNION ALL SELECT max(pos), max(v), NULL FROM cut", "UNION ALL SELECT coalesce(max(pos), 0), max(v), NULL FROM cut"), inside=_IN, name=n) for n in _BALANCED))(
+        lambda spark, d, k=_k: _balance(spark, d, k)
+    )
 
 
 def _ls_store(spark, d, k=8):
-    rows, cuts = _quantile_cuts(spark, d, "ls", k)
-    return rows, S.write_buckets(rows, cuts, Scratch(spark, "buckets").path())
+    rows = Scratch(spark, "ls").keep(ls(spark, d))
+    answer = P.solve_leap(X.build_cover_index(rows), k)
+    return rows, S.write_buckets(rows, answer.cuts, Scratch(spark, "buckets").path(), largest=answer.cost)
 
 
 _MIDDLE = "mid AS (SELECT (min(s) + max(s)) // 2 AS t, (max(s) - min(s)) // 20 AS w FROM iv)"
@@ -422,19 +518,9 @@ def overlap_ls(spark, d):
     return S.overlap(store, t - w, t + w).select("obj", "s", "e")
 
 
-@query("as_of_ev", f"WITH iv AS ({SET_SQL['ev']}), probes AS (SELECT user_id AS obj, epoch_us(ts) + 3600000000 AS t FROM events WHERE event_id % 10 = 3) SELECT p.obj, p.t, iv.s, iv.e FROM probes p LEFT JOIN iv ON p.obj = iv.obj AND iv.s <= p.t AND (iv.e IS NULL OR iv.e > p.t)")
+@query("as_of_ev", f"WITH iv AS ({SET_SQL['ev']}), probes AS (SELECT user_id AS obj, epoch_us(ts) + 3600000000 AS t FROM events) SELECT p.obj, p.t, iv.s, iv.e FROM probes p LEFT JOIN iv ON p.obj = iv.obj AND iv.s <= p.t AND (iv.e IS NULL OR iv.e > p.t)")
 def as_of_ev(spark, d):
-    rows, cuts = _quantile_cuts(spark, d, "ev", 8)
-    events = load(spark, d, "events")
-    from .functions.axis import to_axis
-
-    probes = events.where("event_id % 10 = 3").select(F.col("user_id").alias("obj"), (to_axis(events, "ts") + 3_600_000_000).alias("t"))
-    return S.as_of(rows, probes, cuts)
-
-
-@query("as_of_all_ev", f"WITH iv AS ({SET_SQL['ev']}), probes AS (SELECT user_id AS obj, epoch_us(ts) + 3600000000 AS t FROM events) SELECT p.obj, p.t, iv.s, iv.e FROM probes p LEFT JOIN iv ON p.obj = iv.obj AND iv.s <= p.t AND (iv.e IS NULL OR iv.e > p.t)")
-def as_of_all_ev(spark, d):
-    """The versions alive an hour after each event; ``as_of_ev`` asks for a tenth of them."""
+    """The versions alive an hour after each event."""
     from .functions.axis import to_axis
 
     rows, cuts = _quantile_cuts(spark, d, "ev", 8)
@@ -442,19 +528,9 @@ def as_of_all_ev(spark, d):
     return S.as_of(rows, events.select(F.col("user_id").alias("obj"), (to_axis(events, "ts") + 3_600_000_000).alias("t")), cuts)
 
 
-@query("overlap_join_cv_points", f"WITH a AS ({SET_SQL['cv']}), b AS (SELECT obj, s, e FROM ({SET_SQL['dr']}) WHERE s < 8) SELECT CAST(a.obj AS VARCHAR) AS a_obj, a.s AS a_s, b.obj AS b_obj, b.s AS b_s FROM a JOIN b ON (a.e IS NULL OR (a.e > a.s AND b.s < a.e)) AND b.e > b.s AND a.s < b.e")
-def overlap_join_cv_points(spark, d):
-    joined = S.overlap_join(cv(spark, d), dr(spark, d).where("s < 8"), [2, 3, 5])
-    return joined.select(F.col("a_obj").cast("string").alias("a_obj"), "a_s", "b_obj", "b_s")
-
-
 @query("overlap_join_dr", f"WITH iv AS (SELECT obj, s, e FROM ({SET_SQL['dr']}) WHERE e > s) SELECT a.obj AS a_obj, a.s AS a_s, b.obj AS b_obj, b.s AS b_s FROM iv a JOIN iv b ON a.s < b.e AND b.s < a.e")
 def overlap_join_dr(spark, d):
-    """All document ranges with all that lie at the same positions of any source: about twice the sources for each.
-
-    ``overlap_join_cv_points`` asks for the first ranges only; all open versions
-    with all ranges would be a product of the two sets.
-    """
+    """All document ranges with all that lie at the same positions of any source: about twice the sources for each."""
     rows = dr(spark, d)
     k = min(4096, max(8, rows.count() // 500))
     joined = S.overlap_join(rows, rows, P.solve_leap(X.build_cover_index(rows), k).cuts)
@@ -482,12 +558,15 @@ def _ops(spark, d):
 _CHANGED = f"""WITH old AS ({SET_SQL['ev']}), hit AS (SELECT o.* FROM old o JOIN events v ON epoch_us(v.ts) = o.s WHERE v.event_id % 1000 = 7 AND o.e IS NOT NULL)
     SELECT obj, s, e FROM old WHERE NOT EXISTS (SELECT 1 FROM hit WHERE hit.s = old.s AND hit.obj = old.obj) UNION ALL SELECT obj, s + 86400000000, e + 172800000000 FROM hit"""
 query("updates_tree_ev", _best("ev", [8, 40], _CHANGED))(lambda spark, d: answers(spark, [solve_tree(tree, k) for tree in [CountTree.build(ev(spark, d)).apply(_ops(spark, d))] for k in (8, 40)]))
-query("updates_patch_ev", _best("ev", [8, 40], _CHANGED))(lambda spark, d: answers(spark, [P.solve_leap(index, k) for index in [X.patch_index(X.endpoint_counts(ev(spark, d)), _ops(spark, d))[1]] for k in (8, 40)]))
+query("updates_patch_ev", _best("ev", [8, 40], _CHANGED))(lambda spark, d: answers(spark, [P.solve_leap(index, k) for index in [Arrays.of(X.patch_index(X.endpoint_counts(ev(spark, d)), _ops(spark, d))[1])] for k in (8, 40)]))
+
+
+_LEVELS = """step AS (SELECT length(bin((max(v) - min(v)) // count(*))) + 8 AS s, min(v) AS lo, max(v) AS hi FROM per_value),
+    lv AS (SELECT 0 AS level, 0 AS shift, lo, hi FROM step UNION ALL SELECT level + 1, CASE WHEN level = 0 THEN s ELSE shift + 8 END, l.lo, l.hi FROM lv l, step WHERE (l.hi >> l.shift) - (l.lo >> l.shift) >= 256)"""
 
 
 @query("tree_nodes_ls", f"""WITH RECURSIVE {index_sql('ls')},
-    step AS (SELECT length(bin((max(v) - min(v)) // count(*))) + 8 AS s, min(v) AS lo, max(v) AS hi FROM per_value),
-    lv AS (SELECT 0 AS level, 0 AS shift, lo, hi FROM step UNION ALL SELECT level + 1, CASE WHEN level = 0 THEN s ELSE shift + 8 END, l.lo, l.hi FROM lv l, step WHERE (l.hi >> l.shift) - (l.lo >> l.shift) >= 256)
+    {_LEVELS}
     SELECT CAST(level AS INTEGER) AS level, v >> shift AS node, CAST(sum(st) AS BIGINT) AS n_start, CAST(sum(en) AS BIGINT) AS n_end, CAST(sum(pt) AS BIGINT) AS n_point FROM per_value, lv GROUP BY ALL""")
 def tree_nodes_ls(spark, d):
     return CountTree.build(ls(spark, d)).nodes
@@ -500,6 +579,40 @@ def tree_count_at_ls(spark, d):
     return spark.createDataFrame([(v, *tree.count_at(v)) for v in _some_values(Arrays.of(X.build_cover_index(rows)))], "v long, started long, here long, finished long")
 
 
+@query("tree_select_ls", f"WITH iv AS ({SET_SQL['ls']}), total AS (SELECT count(*) AS n FROM iv), ranks AS (SELECT DISTINCT CAST(n * i // 20 AS BIGINT) AS r FROM total, range(0, 20) t(i)), starts AS (SELECT s AS v, CAST(coalesce(sum(count(*)) OVER (ORDER BY s ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS started FROM iv GROUP BY s) SELECT r, max(v) AS v FROM ranks JOIN starts ON started <= r GROUP BY r")
+def tree_select_ls(spark, d):
+    """The last start value before which at most so many intervals start."""
+    tree = CountTree.build(ls(spark, d))
+    return spark.createDataFrame([(r, tree.select(r)) for r in sorted({tree.n * i // 20 for i in range(20)})], "r long, v long")
+
+
+@query("payload_json_ev", run_sql("ev", [8]) + f", {_CUTS}, typed AS (SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) AS p, epoch_us(ts) AS s, e FROM events JOIN iv ON user_id = obj AND epoch_us(ts) = s) SELECT CAST(bucket AS INTEGER) AS bucket, count(p) AS n, CAST(sum(p) AS BIGINT) AS total, max(p) AS most FROM typed JOIN edge ON {_IN} GROUP BY bucket")
+def payload_json_ev(spark, d):
+    """Versions that carry a JSON payload: a field of it summed by bucket."""
+    rows = I.versions(load(spark, d, "events"), ["user_id"], "ts", ["event_id"], payload=I.json_field("props", "k", "long"))
+    cuts = P.solve_leap(X.build_cover_index(rows.drop("val")), 8).cuts
+    return A.assign(rows, cuts).groupBy("bucket").agg(F.count("val").alias("n"), F.sum("val").alias("total"), F.max("val").alias("most"))
+
+
+@query("stream_cells_ev", "SELECT epoch_us(time_bucket(INTERVAL 1 DAY, ts)) AS cell, count(*) AS n_start FROM events GROUP BY 1")
+def stream_cells_ev(spark, d):
+    """Starts per day of the update log read as a stream, all late rows within the watermark."""
+    log = spark.readStream.schema(load(spark, d, "events").schema).parquet(f"{d}/events*.parquet")
+    cells = T.endpoint_cells(log.withColumn("at", F.col("ts").cast("timestamp")), "at", "1 day", "40 days")
+    return T.run_to_end(cells, "complete").select(F.unix_micros("window.start").alias("cell"), "n_start")
+
+
+@query("stream_versions_ev", f"SELECT CAST(obj AS VARCHAR) AS obj, s, e FROM ({SET_SQL['ev']}) WHERE e IS NOT NULL")
+def stream_versions_ev(spark, d):
+    """The closed versions, from the update log as a stream with state per object."""
+    from .functions.axis import to_axis
+
+    table = load(spark, d, "events")
+    log = spark.readStream.schema(table.schema).parquet(f"{d}/events*.parquet")
+    ops = T.version_builder(log.select(F.col("user_id").alias("obj"), to_axis(table, "ts").alias("at")), kept=1 << 20)
+    return T.replayed(T.run_to_end(ops, "append")).select("obj", "s", "e")
+
+
 @query("bucket_cube_ev", run_sql("ev", [8]) + f", {_CUTS}, typed AS (SELECT event_type, epoch_us(ts) AS s, e FROM events JOIN iv ON user_id = obj AND epoch_us(ts) = s) SELECT CAST(bucket AS INTEGER) AS bucket, event_type, count(*) AS n FROM typed JOIN edge ON {_IN} GROUP BY CUBE (bucket, event_type)")
 def bucket_cube_ev(spark, d):
     rows = I.versions(load(spark, d, "events"), ["user_id"], "ts", ["event_id"], payload=F.col("event_type"))
@@ -523,22 +636,17 @@ def naive_width_ev(spark, d):
     return A.bucket_sizes(rows, B.naive_cuts(rows, 8, "width"))
 
 
-@query("naive_depth_ls")
+@query("naive_depth_ls", f"""
+    WITH iv AS ({SET_SQL['ls']}), ranked AS (SELECT s, row_number() OVER (ORDER BY s) AS r, count(*) OVER () AS n FROM iv),
+    cut AS (SELECT v, row_number() OVER (ORDER BY v) AS pos FROM (SELECT DISTINCT s AS v FROM ranked, range(1, 9) q(i) WHERE r = CAST(ceil(n * i / 9.0) AS BIGINT))),
+    edge AS (SELECT pos - 1 AS bucket, lag(v) OVER (ORDER BY pos) AS a, v AS b FROM cut UNION ALL SELECT max(pos), max(v), NULL FROM cut)
+    SELECT CAST(bucket AS INTEGER) AS bucket, count(s) AS n FROM edge LEFT JOIN iv ON {_IN} GROUP BY bucket
+""")
 def naive_depth_ls(spark, d):
     rows = ls(spark, d)
     return A.bucket_sizes(rows, B.naive_cuts(rows, 8, "depth"))
 
 
-@query("coarse_ev")
-def coarse_ev(spark, d):
-    index = Arrays.of(X.build_cover_index(ev(spark, d)))
-    rows = []
-    for width in (1, 4, 16, 64):
-        a, low, high = P.solve_coarse(index, 40, width)
-        rows.append((width, a.cost, low, high, P.solve_leap(index, 40).cost))
-    return spark.createDataFrame(rows, "width int, cost long, low long, high long, optimum long")
-
-
 _GROUPED = """
     WITH RECURSIVE iv AS (SELECT event_type AS g, epoch_us(ts) AS s, lead(epoch_us(ts)) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS e FROM events),
     ends AS (SELECT g, s AS v, 1 AS st, 0 AS en, 0 AS pt FROM iv WHERE e IS NULL OR e > s UNION ALL SELECT g, e, 0, 1, 0 FROM iv WHERE e > s UNION ALL SELECT g, s, 0, 0, 1 FROM iv WHERE e = s),
@@ -591,24 +699,55 @@ def bucket_of_pe(spark, d):
 
 @query("io_model_ev")
 def io_model_ev(spark, d):
-    """Pages touched by the leap on an index in pages, with hit rate and mean leap."""
-    index = Arrays.of(X.build_cover_index(ev(spark, d)))
-    rows = []
+    """Page reads of a whole search from the full range: bisection and lanes over an index in pages, and the tree's nodes."""
+    rows, stored = [], Scratch(spark, "ev").keep(ev(spark, d))
+    index, tree = Arrays.of(X.build_cover_index(stored)), CountTree.build(stored)
     for k in (10, 40, 160):
-        meter = M.IoMeter()
-        P.solve_leap(index, k, tester=lambda t, k=k, meter=meter: (meter.restart(), place(index, k, t, meter.touch))[1].feasible)
-        rows.append(("leap", k, meter.reads, meter.accesses, meter.hit_rate, meter.mean_leap))
+        for name in ("leap", "lanes"):
+            meter = M.IoMeter()
+            M.search_pages(index, k, 5 if name == "lanes" else 1, meter)
+            rows.append((name, k, meter.reads, meter.accesses, meter.hit_rate, meter.mean_leap))
+        tree.visits = 0
+        solve_tree(tree, k, lo=1)
+        rows.append(("tree", k, tree.visits, tree.visits, 0.0, 0.0))
     return spark.createDataFrame(rows, "method string, k int, reads long, accesses long, hit_rate double, mean_leap double")
 
 
-@query("cost_model")
+_PAGES, _MEMORY, _LOG = "(n / 256.0)", "4096.0", "log2(n)"
+_SORT, _LOG_PAGE, _LOG_MEMORY = f"({_PAGES} * greatest(1, ln({_PAGES}) / ln({_MEMORY})))", "greatest(1, ln(n) / ln(256))", "greatest(1, ln(n) / ln(1048576))"
+
+
+@query("cost_model", f"""
+    WITH sizes AS (SELECT CAST(unnest([1000000, 1000000000, 5000000000000]) AS DOUBLE) AS n), cuts AS (SELECT CAST(unnest([40, 5000]) AS DOUBLE) AS k), terms AS (
+        SELECT n, k, 'dp' AS method, n * {_LOG} AS build, k * n * n AS answer, n * k AS space, NULL AS update_cost FROM sizes, cuts
+        UNION ALL SELECT n, k, 'leap', n * {_LOG}, k * {_LOG}, n, n FROM sizes, cuts
+        UNION ALL SELECT n, k, 'leap_disk', {_SORT}, least(k, {_PAGES}) * {_LOG}, {_PAGES}, {_PAGES} FROM sizes, cuts
+        UNION ALL SELECT n, k, 'lanes_disk', {_SORT}, {_PAGES} * {_LOG_MEMORY}, {_PAGES}, {_PAGES} FROM sizes, cuts
+        UNION ALL SELECT n, k, 'tree', n * {_LOG}, k * {_LOG} * {_LOG}, n, {_LOG} FROM sizes, cuts
+        UNION ALL SELECT n, k, 'tree_disk', {_SORT}, k * {_LOG_PAGE} * {_LOG}, {_PAGES}, {_LOG_PAGE} FROM sizes, cuts
+        UNION ALL SELECT n, k, 'points_bisect', 0, k * {_LOG} * {_LOG}, n, NULL FROM sizes, cuts
+        UNION ALL SELECT n, k, 'points_leap', 0, k * {_LOG}, n, NULL FROM sizes, cuts)
+    SELECT method, CAST(n AS BIGINT) AS n, CAST(k AS BIGINT) AS k, {', '.join(f"CAST(round({c}, 3) AS DOUBLE) AS {c}" for c in ('build', 'answer', 'space', 'update_cost'))} FROM terms
+""")
 def cost_model(spark, d):
-    rows = [(m, n, k, *map(float, M.cost_model(m, n, k).values())) for m in M.COST_METHODS for n in (10**6, 10**9, 5 * 10**12) for k in (40, 5000)]
+    """Leading terms of each method's costs; an update cost of null is not given."""
+    figures = lambda m, n, k: [None if math.isnan(v) else round(float(v), 3) for v in M.cost_model(m, n, k).values()]
+    rows = [(m, n, k, *figures(m, n, k)) for m in M.COST_METHODS for n in (10**6, 10**9, 5 * 10**12) for k in (40, 5000)]
     return spark.createDataFrame(rows, "method string, n long, k long, build double, answer double, space double, update_cost double")
 
 
-query("index_size", " UNION ALL ".join(f"SELECT * FROM (WITH {index_sql(n)} SELECT '{n}' AS name, count(*) * 24 AS cover_bytes FROM idx)" for n in ("ev", "ls")))(
-    lambda spark, d: spark.createDataFrame([(n, M.index_bytes(X.build_cover_index(SETS[n](spark, d)).count(), "cover")) for n in ("ev", "ls")], "name string, cover_bytes long")
+query("index_size", " UNION ALL ".join(f"""SELECT * FROM (WITH RECURSIVE {index_sql(n)}, {_LEVELS}, nodes AS (SELECT count(DISTINCT (level, v >> shift)) AS m FROM per_value, lv), covered AS (SELECT count(*) AS c FROM idx)
+    SELECT '{n}' AS name, (SELECT count(*) FROM iv) * 16 AS interval_bytes, c * 24 AS cover_bytes, CAST(floor(m * 40 / 0.7) AS BIGINT) AS tree_bytes, round(CAST(floor(m * 40 / 0.7) AS BIGINT) / (c * 24), 4) AS ratio FROM nodes, covered)""" for n in ("ev", "ls", "oc")))(
+    lambda spark, d: spark.createDataFrame(
+        [
+            (n, 16 * rows.count(), cover, tree, round(tree / cover, 4))
+            for n in ("ev", "ls", "oc")
+            for rows in [SETS[n](spark, d)]
+            for counts in [X.endpoint_counts(rows)]
+            for cover, tree in [(M.index_bytes(X.curves(counts).count(), "cover"), M.index_bytes(CountTree.build(counts=counts).rows(), "tree"))]
+        ],
+        "name string, interval_bytes long, cover_bytes long, tree_bytes long, ratio double",
+    )
 )
 
 
@@ -645,6 +784,25 @@ def coarse_cost_ev(spark, d):
     return spark.createDataFrame([(w, P.solve_coarse(index, 40, w)[0].cost) for w in (4, 16, 64)], "width int, cost long")
 
 
+_COARSE = SQL["coarse_cost_ev"].replace("[4, 16, 64]", "[1, 4, 16, 64]").rsplit("SELECT CAST(width", 1)[0]
+
+
+@query("coarse_ev", _COARSE + """, cost AS (SELECT width, min(t) AS cost FROM run WHERE (SELECT n FROM total) - finished <= t GROUP BY width),
+    steps AS (SELECT width, lead(started, 1, (SELECT n FROM total)) OVER w - started AS c, lead(finished, 1, (SELECT n FROM total)) OVER w - finished AS e FROM kept WINDOW w AS (PARTITION BY width ORDER BY v)),
+    grown AS (SELECT width, max(c) AS c, max(e) AS e FROM steps GROUP BY width),
+    lows AS (SELECT greatest((n + 40) // 41, (SELECT max(started - finished + here) FROM idx)) AS lo, least(n, (n + 40) // 41 + (SELECT max(started - finished) + max(here) FROM idx) - 1) AS hi FROM total)
+    SELECT CAST(width AS INTEGER) AS width, CAST(cost AS BIGINT) AS cost, CAST(greatest(lo, cost - least(c, e)) AS BIGINT) AS low, CAST(least(hi, cost) AS BIGINT) AS high,
+           CAST((SELECT cost FROM cost WHERE width = 1) AS BIGINT) AS optimum FROM cost JOIN grown USING (width), lows""")
+def coarse_ev(spark, d):
+    """Costs with cuts at some start values only, the range each leaves for the optimum, and the optimum."""
+    index = Arrays.of(X.build_cover_index(ev(spark, d)))
+    rows = []
+    for width in (1, 4, 16, 64):
+        a, low, high = P.solve_coarse(index, 40, width)
+        rows.append((width, a.cost, low, high, P.solve_leap(index, 40).cost))
+    return spark.createDataFrame(rows, "width int, cost long, low long, high long, optimum long")
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The optimum for eight cuts of the events' versions."""
     return answers(spark, [P.solve_leap(X.build_cover_index(ev(spark, sf_dir)), 8)])

@@ -51,6 +51,16 @@ def versions(log: DataFrame, objects: list[str], at: str, tie: list[str] = (), o
     return rows.select("obj", "s", "e", *(["val"] if payload is not None else []))
 
 
+def json_field(column: str, field: str, kind: str) -> Column:
+    """A field of a JSON payload, of the given type; null where the text is no JSON or has no such field."""
+    return F.get_json_object(F.col(column), f"$.{field}").cast(kind)
+
+
+def json_payload(column: str, schema: str) -> Column:
+    """A JSON payload as a struct; null where the text is no JSON."""
+    return F.from_json(F.col(column), schema)
+
+
 def segments(series: DataFrame, obj: str, values: str, method: str = "all", step: int = 4, eps: float = 0.1) -> DataFrame:
     """Piecewise linear pieces of array series; ``val`` has the slope and intercept on the index axis.
 
@@ -97,11 +107,24 @@ def spans(df: DataFrame, obj: list[str], a: str, b: str) -> DataFrame:
     return df.select(_object(obj).alias("obj"), F.least(x, y).alias("s"), F.greatest(x, y).alias("e"))
 
 
-def ranges(df: DataFrame, owner: str, order: str, length: str) -> DataFrame:
-    """Consecutive ranges of each owner's pieces, laid end to end in order."""
-    w = Window.partitionBy(owner).orderBy(order)
-    stop = F.sum(F.col(length).cast("long")).over(w.rowsBetween(Window.unboundedPreceding, 0))
-    return df.select(F.col(owner).alias("obj"), (stop - F.col(length)).alias("s"), stop.alias("e"))
+def ranges(df: DataFrame, owner: str, order: str, length: str, blocks: int = 64) -> DataFrame:
+    """Consecutive ranges of each owner's pieces, laid end to end in order.
+
+    Lengths are summed within blocks of neighbouring orders, and the blocks' totals
+    over the blocks: a row per owner and block.  An owner of any share of the rows
+    is summed by as many tasks as there are blocks.
+    """
+    rows = df.select(F.col(owner).alias("obj"), to_axis(df, order).alias("__order"), F.coalesce(F.col(length).cast("long"), F.lit(0)).alias("__length"))
+    wanted = [i / blocks for i in range(1, blocks)]
+    bounds = sorted(set(rows.agg(F.percentile_approx("__order", wanted, 100 * blocks)).first()[0] or []))
+    rows = rows.withColumn("__block", F.coalesce(place_in(F.col("__order"), bounds), F.lit(-1)))
+    totals = rows.groupBy(F.col("obj").alias("__obj"), F.col("__block").alias("__b")).agg(F.sum("__length").alias("__total"))
+    before = Window.partitionBy("__obj").orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
+    totals = totals.withColumn("__before", F.coalesce(F.sum("__total").over(before), F.lit(0))).drop("__total")
+    joined = rows.join(totals, F.col("obj").eqNullSafe(F.col("__obj")) & (F.col("__block") == F.col("__b")))
+    upto = Window.partitionBy("obj", "__block").orderBy("__order").rowsBetween(Window.unboundedPreceding, 0)
+    stop = F.col("__before") + F.sum("__length").over(upto)
+    return joined.select("obj", (stop - F.col("__length")).alias("s"), stop.alias("e"))
 
 
 def points(df: DataFrame, obj: list[str], at: str) -> DataFrame:

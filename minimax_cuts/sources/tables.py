@@ -28,13 +28,20 @@ def subset(df: DataFrame, key: str, parts: int, keep: int) -> DataFrame:
 
 
 class Scratch:
-    """Intermediate tables in the folder of ``spark.checkpoint.dir``: rereads instead of recomputing, whatever executor is lost."""
+    """Intermediate tables in the folder of ``spark.checkpoint.dir``: rereads instead of recomputing, whatever executor is lost.
+
+    Only a local master may do without that setting.  ``sweep`` deletes what the
+    session has written, when no result is read any more.
+    """
 
     def __init__(self, spark: SparkSession, name: str):
         folder = spark.conf.get("spark.checkpoint.dir", None)
         if not folder:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
             folder = spark._own_folder = getattr(spark, "_own_folder", None) or tempfile.mkdtemp(prefix="cuts-")
         self.spark, self.root, self.count = spark, f"{folder.rstrip('/')}/{name}-{uuid.uuid4().hex}", 0
+        spark._scratch_roots = [*getattr(spark, "_scratch_roots", []), self.root]
 
     def path(self) -> str:
         self.count += 1
@@ -44,3 +51,12 @@ class Scratch:
         path = self.path()
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
+
+
+def sweep(spark: SparkSession) -> int:
+    """Deletes the session's scratch tables; how many there were."""
+    roots, spark._scratch_roots = getattr(spark, "_scratch_roots", []), []
+    for root in roots:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(root)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    return len(roots)

@@ -1,3 +1,4 @@
+import os
 import random
 
 import duckdb
@@ -10,13 +11,15 @@ from minimax_cuts.functions import axis, udfs
 from minimax_cuts.operators import assign as A
 from minimax_cuts.operators import baselines as B
 from minimax_cuts.operators import index as X
+from minimax_cuts.operators import measures as M
 from minimax_cuts.operators import store as S
-from minimax_cuts.plans.kernel import Arrays
-from minimax_cuts.plans.search import probe_lanes_spread, range_bound, solve_leap
+from minimax_cuts.plans.kernel import Arrays, place
+from minimax_cuts.plans.queryable import QueryableCuts
+from minimax_cuts.plans.search import probe, probe_lanes, probe_lanes_spread, range_bound, solve_lanes, solve_leap
 from minimax_cuts.plans.tree import CountTree, solve_tree
 from minimax_cuts.plans.walk import BlockStore, place_scan, solve_paged, solve_walk, walk_lanes
 from minimax_cuts.sources import intervals as I
-from minimax_cuts.sources.tables import Scratch, load, read_any, subset
+from minimax_cuts.sources.tables import Scratch, load, read_any, subset, sweep
 
 SF = "/root/testdata/sf0.001"
 #: Optimum and cuts for k = 8, 40, 200 of the sets at the smallest scale.
@@ -276,7 +279,7 @@ def same_as_sql(spark, name):
 
 
 def test_as_of_all_events(spark):
-    rows = same_as_sql(spark, "as_of_all_ev")
+    rows = same_as_sql(spark, "as_of_ev")
     log = load(spark, SF, "events")
     asked = log.select("user_id", (axis.to_axis(log, "ts") + 3_600_000_000).alias("t")).collect()
     assert {r[:2] for r in rows} == {(r.user_id, r.t) for r in asked} and len(rows) >= len(asked)
@@ -287,3 +290,89 @@ def test_overlap_join_of_all_ranges(spark):
     solid = {(r.obj, r.s) for r in C.dr(spark, SF).where("e > s").collect()}
     assert {r[:2] for r in rows} == {r[2:] for r in rows} == solid and any(r[1] >= 8 for r in rows)
     assert any(r[0] != r[2] for r in rows) and len(rows) == len(set(rows))
+
+
+@pytest.mark.parametrize("k", [0, 1, 3, 8, 60])
+def test_large_indexes_are_walked_with_the_same_answers(spark, k):
+    """Beyond the driver's rows an index becomes a block store; nobody has to choose."""
+    rows = some(21, 400)
+    local, index = arrays(rows), X.build_cover_index(frame(spark, rows), blocks=5)
+    want = solve_leap(local, k)
+    for got in (solve_leap(index, k, max_rows=20), solve_lanes(index, k, 3, max_rows=20)):
+        assert (got.cost, got.cuts, got.sizes) == (want.cost, want.cuts, want.sizes)
+    for t in (want.cost - 1, want.cost):
+        assert probe(index, k, t, max_rows=20) == place(local, k, t).feasible
+    assert probe_lanes(index, k, range(max(1, want.cost - 3), want.cost + 3), max_rows=20) == want.cost
+
+
+def test_curve_beyond_memory(spark):
+    rows = some(22, 300)
+    index, ks = X.build_cover_index(frame(spark, rows), blocks=5), [1, 9, 3]
+    curve = QueryableCuts(index, max_rows=20).curve(ks)
+    assert [a.cost for a in curve] == [solve_leap(arrays(rows), k).cost for k in ks]
+    with pytest.raises(MemoryError):
+        Arrays.of(index, max_rows=20)
+
+
+def test_updates_one_after_the_other(spark):
+    """A loaded tree keeps its pages under updates; blocked counts rewrite only the blocks they touch."""
+    r, rows = random.Random(3), some(23, 300)
+    tree = CountTree.build(frame(spark, rows))
+    solve_tree(tree, 4)
+    stored = X.BlockedCounts.write(X.endpoint_counts(frame(spark, rows)), blocks=8)
+    kept = tree
+    for step in range(4):
+        gone = [rows.pop(r.randrange(len(rows))) for _ in range(3)]
+        new = some(30 + step, 3)
+        rows += new
+        ops = spark.createDataFrame([(-1, *x) for x in gone] + [(1, *x) for x in new], "op int, s long, e long")
+        loaded = tree._levels
+        tree, stored = tree.apply(ops), stored.patch(ops)
+        assert tree._levels is loaded is not None
+        want = solve_leap(arrays(rows), 4)
+        got = solve_tree(tree, 4)
+        assert (got.cost, got.cuts, got.sizes) == (want.cost, want.cuts, want.sizes)
+        assert solve_leap(stored.index(), 4).cuts == want.cuts
+    assert solve_tree(kept, 4).cost == solve_leap(arrays(some(23, 300)), 4).cost, "the tree before the updates is still there"
+    assert solve_tree(tree.compact(), 4).cuts == want.cuts
+    one = X.BlockedCounts.write(X.endpoint_counts(frame(spark, [(i, i + 1) for i in range(800)])), blocks=8)
+    assert one.patch(spark.createDataFrame([(1, 5, 6)], "op int, s long, e long")).rows_written < 250
+
+
+def test_ranges_of_a_hot_owner(spark):
+    pieces = [("hot", i, i % 7) for i in range(3000)] + [(None, i, 2) for i in range(10)] + [("b", 5, None)]
+    out = I.ranges(spark.createDataFrame(pieces, "owner string, at long, n long").repartition(5), "owner", "at", "n", blocks=9)
+    want, at = [], {}
+    for owner, _, n in pieces:
+        begin = at.get(owner, 0)
+        at[owner] = begin + (n or 0)
+        want.append((owner, begin, at[owner]))
+    assert sorted(map(tuple, out.collect()), key=str) == sorted(want, key=str)
+
+
+def test_large_buckets_are_written_by_several_tasks(spark):
+    rows, scratch = [(i, i + 1) for i in range(500)], Scratch(spark, "parts")
+    store = S.write_buckets(frame(spark, rows), [250], scratch.path(), rows_per_file=50)
+    assert store.rows().count() == 500 and store.rows().select(F.input_file_name()).distinct().count() >= 6
+    assert sorted(r.s for r in S.overlap(store, 100, 400).collect()) == list(range(100, 400))
+
+
+def test_pages_of_searches(spark):
+    index = arrays(some(24, 300))
+    for h in (1, 5):
+        meter = M.IoMeter(page_bytes=240)
+        assert M.search_pages(index, 6, h, meter) == solve_leap(index, 6).cost and 0 < meter.reads <= meter.accesses
+
+
+def test_payloads(spark):
+    rows = spark.createDataFrame([("{\"k\": 3}",), ("no json",), (None,), ("{}",)], "props string")
+    assert [r[0] for r in rows.select(I.json_field("props", "k", "long")).collect()] == [3, None, None, None]
+    assert [r[0] and r[0].k for r in rows.select(I.json_payload("props", "k long")).collect()][0] == 3
+
+
+def test_sweep(spark):
+    table = Scratch(spark, "gone").keep(spark.range(3))
+    path = table.inputFiles()[0]
+    keep, spark._scratch_roots = spark._scratch_roots[:-1], spark._scratch_roots[-1:]
+    assert sweep(spark) == 1 and not os.path.exists(path.removeprefix("file://"))
+    spark._scratch_roots = keep

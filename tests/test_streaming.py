@@ -80,3 +80,17 @@ def test_running_counts(spark, feed, tmp_path):
     stream = feed([[(1, 0, 5)], [(2, 0, None), (3, 5, 5)]], "obj long, s long, e long")
     counts = run(T.counts_of_stream(stream), tmp_path, "counts", "complete")
     assert sorted(counts) == [(0, 2, 0, 0), (5, 0, 1, 1)]
+
+
+def test_restart_takes_up_the_journal(spark, tmp_path):
+    """A batch that was written before a restart is applied once, whoever sends it again."""
+    tree = CountTree.build(spark.createDataFrame([(i, i, i + 3) for i in range(60)], "obj long, s long, e long"))
+    batches = [spark.createDataFrame([(1, "n", 5 + b, 9 + b)], T.OPS) for b in range(3)]
+    first = T.TreeKeeper(tree, 4, journal=str(tmp_path / "journal"))
+    first.batch(batches[0], 0)
+    first.batch(batches[1], 1)
+    second = T.TreeKeeper(tree, 4, journal=str(tmp_path / "journal"))
+    assert second.last == 1 and second.tree.n == first.tree.n == 62
+    second.batch(batches[1], 1)
+    second.batch(batches[2], 2)
+    assert second.tree.n == 63
