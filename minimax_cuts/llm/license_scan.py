@@ -1,19 +1,27 @@
 """License scan: a trained paragraph classifier with an unknown class, confirmed against templates.
 
 Features are the distinct word unigrams and bigrams of a paragraph.  A sparse
-multinomial logistic regression over the license families and ``none`` is fitted
-on the driver from the templates below, shortened and mixed variants of them, and
-a bounded sample of the corpus's own paragraphs (``max_negatives``) as ``none``.
-Its probabilities are calibrated on held-out variants by a temperature; families
-left out of the fit in turn show what an unknown licence looks like, which sets
-the probability below which a licence paragraph is ``unknown``.  A prediction is
-``confirmed`` if the paragraph shares enough n-grams with a template of the family.
-
-Scanning uses DataFrame functions only.  A paragraph is a line of the text, and
-each is judged by the model.  A bound from above on what its n-grams can add for
-any family, taken in the row, spares the paragraphs that are ``none`` in any case
-the full scores.  The weights are broadcast; their number is bounded by the
-templates, whatever the corpus holds.  ``CUES`` choose the negatives only.
+multinomial logistic regression over the license families, ``unknown`` and
+``none`` is fitted on the driver: families on the templates below and on their
+names in the usual forms of notices, alone and among other sentences; ``unknown``
+on the same forms with made-up names; ``none`` on prose that uses the same words
+and grants nothing (``prose``) and on a bounded sample of the corpus's own
+paragraphs (``max_negatives``).
+
+Calibration uses what the fit has not seen: some forms of notices and a tenth of
+the prose are held out, and the temperature makes the model as sure of these, on
+average, as it is right.  Families left out altogether, in three more fits, show
+what an unseen licence looks like, which sets the probability below which a
+licence paragraph is ``unknown``.  A prediction is ``confirmed`` if the paragraph
+holds most of a template of the family.
+
+Scanning uses DataFrame functions only.  A paragraph is a line with the lines that
+go on with its sentence: a line break after a letter or a comma is a wrap, with
+the comment marks that may follow it.  Each paragraph is judged by the model.  A
+bound from above on what its n-grams can add for any family, taken in the row,
+spares the paragraphs that are ``none`` in any case the full scores.  The weights
+are broadcast; their number is bounded by the templates, whatever the corpus
+holds.  ``CUES`` choose the sampled negatives only.
 
 Defined cases: null and empty texts have no paragraphs and are ``none``; rows that
 repeat an id are documents of their own; null ids are kept; an empty table gives
@@ -22,7 +30,6 @@ an empty result; other columns are not read.
 
 from __future__ import annotations
 
-import math
 import random
 import re
 from dataclasses import dataclass
@@ -34,7 +41,10 @@ from pyspark.sql import functions as F
 from .common import Scratch, smallest_hashes, text_of
 
 CUES = r"(?i)licen[cs]|copyright|\(c\)|©|public domain|warrant|redistribut|creative commons|cc[ -]by|cc0|all rights reserved|permission is hereby|spdx|proprietary"
-WORDS = r"[a-z0-9]+(?:[.-][a-z0-9]+)*"
+WORDS = r"[a-z]+|[0-9]+"
+
+#: A line break inside a sentence, with the comment mark of the next line.
+WRAP = r"(?<![.!?:;\s])[ \t\r]*\n[ \t]*(?:(?://+|#+|\*+|--+)[ \t]*)?(?=\S)"
 
 # fixed values: short public notices of licence families
 TEMPLATES = {
@@ -42,73 +52,108 @@ TEMPLATES = {
         "Licensed under the Apache License, Version 2.0.",
         "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License.",
         "Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND.",
-        "SPDX-License-Identifier: Apache-2.0",
+        "SPDX-License-Identifier: Apache-2.0", "Available under the Apache 2.0 licence.", "Available under Apache-2.0",
     ),
     "mit": (
-        "Released under the MIT License.",
-        "This project is licensed under the MIT License, see the LICENSE file for details.",
+        "Released under the MIT License.", "This project is licensed under the MIT License, see the LICENSE file for details.",
         "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files, to deal in the Software without restriction.",
-        "SPDX-License-Identifier: MIT",
+        "SPDX-License-Identifier: MIT", "Released under the terms of the MIT licence.", "MIT licensed.", "Released under the MIT.",
     ),
     "gpl": (
         "This work is licensed under the GNU General Public License, version 3.",
         "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 2 of the License, or any later version.",
-        "SPDX-License-Identifier: GPL-3.0-or-later",
-        "Licensed under the GPL version 2.",
+        "SPDX-License-Identifier: GPL-3.0-or-later", "Licensed under the GPL version 2.", "Released under GPLv2+", "Distributed under the GNU GPL, version 3 or later.", "Licensed under GPLv3.", "under the terms of the GNU General Public License",
     ),
     "lgpl": (
         "This library is licensed under the GNU Lesser General Public License, version 2.1.",
         "This library is free software; you can redistribute it under the terms of the GNU Lesser General Public License.",
-        "SPDX-License-Identifier: LGPL-2.1-only",
+        "SPDX-License-Identifier: LGPL-2.1-only", "Licensed under the LGPL version 3.", "Released under LGPLv3+",
     ),
-    "agpl": ("Licensed under the GNU Affero General Public License, version 3.", "SPDX-License-Identifier: AGPL-3.0-only"),
+    "agpl": ("Licensed under the GNU Affero General Public License, version 3.", "SPDX-License-Identifier: AGPL-3.0-only", "Licensed under the AGPL version 3.", "Released under AGPLv3."),
     "bsd": (
         "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file.",
         "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met.",
-        "Released under the 3-Clause BSD License.",
-        "SPDX-License-Identifier: BSD-3-Clause",
-    ),
-    "mpl": ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.", "SPDX-License-Identifier: MPL-2.0", "Licensed under the Mozilla Public License, version 2.0."),
-    "cc-by-nc": (
-        "Licensed under CC BY-NC 4.0.",
-        "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.",
-        "This work is licensed under CC BY-NC-SA 4.0.",
+        "Released under the 3-Clause BSD License.", "SPDX-License-Identifier: BSD-3-Clause", "SPDX-License-Identifier: BSD-2-Clause", "Licensed under the BSD license.",
+        "Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
     ),
-    "cc-by-sa": ("Licensed under CC BY-SA 4.0.", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.", "Text is available under the Creative Commons Attribution-ShareAlike License."),
-    "cc-by": ("Licensed under CC BY 4.0.", "This work is licensed under a Creative Commons Attribution 4.0 International License."),
+    "mpl": ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.", "SPDX-License-Identifier: MPL-2.0", "Licensed under the Mozilla Public License, version 2.0.", "Licensed under MPL 2.0."),
+    "epl": ("This program is made available under the terms of the Eclipse Public License 2.0.", "SPDX-License-Identifier: EPL-2.0", "Licensed under the Eclipse Public License, version 1.0.", "Licensed under EPL 2.0."),
+    "isc": ("Licensed under the ISC License.", "SPDX-License-Identifier: ISC", "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted."),
+    "zlib": ("Licensed under the zlib License.", "SPDX-License-Identifier: Zlib", "This software is provided as-is, without any express or implied warranty; in no event will the authors be held liable for any damages arising from its use."),
+    "boost": ("Distributed under the Boost Software License, Version 1.0.", "SPDX-License-Identifier: BSL-1.0", "Licensed under the Boost Software License."),
+    "gfdl": ("Permission is granted to copy, distribute and/or modify this document under the terms of the GNU Free Documentation License, Version 1.3.", "SPDX-License-Identifier: GFDL-1.3-or-later", "Licensed under the GNU Free Documentation License."),
+    "ofl": ("This Font Software is licensed under the SIL Open Font License, Version 1.1.", "SPDX-License-Identifier: OFL-1.1", "Licensed under the Open Font License."),
+    "cc-by-nc": ("Licensed under CC BY-NC 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.", "This work is licensed under CC BY-NC-SA 4.0.", "SPDX-License-Identifier: CC-BY-NC-4.0"),
+    "cc-by-nd": ("Licensed under CC BY-ND 4.0.", "This work is licensed under a Creative Commons Attribution-NoDerivatives 4.0 International License.", "SPDX-License-Identifier: CC-BY-ND-4.0"),
+    "cc-by-sa": ("Licensed under CC BY-SA 4.0.", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.", "Text is available under the Creative Commons Attribution-ShareAlike License.", "SPDX-License-Identifier: CC-BY-SA-4.0"),
+    "cc-by": ("Licensed under CC BY 4.0.", "This work is licensed under a Creative Commons Attribution 4.0 International License.", "SPDX-License-Identifier: CC-BY-4.0"),
     "public-domain": (
-        "This work is dedicated to the public domain under CC0 1.0 Universal.",
-        "This is free and unencumbered software released into the public domain.",
-        "SPDX-License-Identifier: CC0-1.0",
+        "This work is dedicated to the public domain under CC0 1.0 Universal.", "This is free and unencumbered software released into the public domain.",
+        "SPDX-License-Identifier: CC0-1.0", "The author has placed this work in the public domain.", "To the extent possible under law, the author has waived all copyright and related rights to this work.",
+    ),
+    "proprietary": (
+        "Copyright (c) 2020 Example Corp. All rights reserved.", "All rights reserved. No part of this publication may be reproduced without prior written permission of the publisher.",
+        "This software is proprietary and confidential; unauthorized copying is strictly prohibited.", "All rights reserved.", "Copyright 2019 by the authors, all rights reserved.",
     ),
-    "proprietary": ("Copyright (c) 2020 Example Corp. All rights reserved.", "All rights reserved. No part of this publication may be reproduced without prior written permission of the publisher.", "This software is proprietary and confidential; unauthorized copying is strictly prohibited."),
 }
 NONE, UNKNOWN = "none", "unknown"
-#: Prose that has cue words and grants nothing.
+# fixed values: how the families are called in running text
+NAMES = {
+    "apache": ("Apache License 2.0", "Apache License, Version 2.0", "Apache 2.0 licence", "Apache-2.0", "Apache License"), "mit": ("MIT License", "MIT licence", "MIT", "MIT/X11 license"),
+    "gpl": ("GNU General Public License", "GNU General Public License, version 2", "GNU GPL v3", "GPLv2", "GPL-3.0-only", "GPL", "GPL version 3 or later"), "lgpl": ("GNU Lesser General Public License", "GNU LGPL", "LGPLv3", "LGPL-2.1", "Lesser GPL"),
+    "agpl": ("GNU Affero General Public License", "GNU AGPL", "AGPLv3", "AGPL-3.0"), "bsd": ("BSD License", "BSD licence", "3-Clause BSD License", "2-clause BSD license", "BSD-3-Clause", "New BSD License"),
+    "mpl": ("Mozilla Public License", "Mozilla Public License 2.0", "MPL 2.0", "MPL-1.1"), "epl": ("Eclipse Public License", "Eclipse Public License 2.0", "EPL 1.0", "EPL-2.0"), "isc": ("ISC License", "ISC licence", "ISC"),
+    "zlib": ("zlib License", "zlib/libpng license", "Zlib"), "boost": ("Boost Software License", "Boost Software License 1.0", "BSL-1.0", "Boost License"), "gfdl": ("GNU Free Documentation License", "GFDL", "GFDL-1.3", "Free Documentation License"),
+    "ofl": ("SIL Open Font License", "Open Font License", "OFL-1.1"), "cc-by-nc": ("CC BY-NC 4.0", "CC BY-NC-SA 3.0", "Creative Commons Attribution-NonCommercial License", "CC-BY-NC-4.0", "CC BY-NC-ND"),
+    "cc-by-nd": ("CC BY-ND 4.0", "Creative Commons Attribution-NoDerivatives License", "CC-BY-ND-3.0"), "cc-by-sa": ("CC BY-SA 4.0", "CC BY-SA 3.0", "Creative Commons Attribution-ShareAlike License", "CC-BY-SA"),
+    "cc-by": ("CC BY 4.0", "CC BY 3.0", "CC BY", "Creative Commons Attribution License", "Creative Commons Attribution 4.0 International License", "CC-BY-4.0"),
+    "public-domain": ("CC0 1.0 Universal", "CC0", "CC0-1.0", "Unlicense", "public domain dedication"),
+}
+#: How notices name a licence; the last ones are held out of the fit.
+FORMS = (
+    "Licensed under the {}.", "Released under the {}.", "Distributed under the terms of the {}.", "This work is licensed under {}.", "SPDX-License-Identifier: {}", "You may use this software under the {}.", "The code is under the {}.",
+    "Available under {}.", "made available under the terms of the {}", "{} applies to all files.", "See the {} for details.", "Permission is granted to copy it under the {}, see the file.", "This library is free software under the {}.", "published under the {} unless noted",
+    "This project uses the {}.", "Subject to the {}.", "you may obtain a copy of the {} at the address below", "Covered by the {}.", "It may be shared under {}.", "under the terms of the {} as published by", "The server is governed by the {}.",
+)
+HELD_FORMS = 4
+MADE_UP = ("{} License", "{} Public License", "{} Public License, version {}", "{} Community License {}", "{} Shared Source License, revision {}", "{} Open Licence {}.0", "{}-{}.0", "{} Software License, v. {}", "{} General License", "{} licence")
+# fixed values: parts of sentences that use the words of notices and grant nothing
+SUBJECTS = ("The museum", "Her brother", "A small company", "The committee", "The university", "Every author", "The new minister", "Nobody here", "The old software", "This library", "The program", "A judge", "The publisher", "Our team")
+DEEDS = ("lost its licence after", "renewed the license for", "asked for permission to show", "wrote a book about the history of copyright and", "granted the money for", "distributed food without warning during", "offers a warranty for", "redistributed the land after", "holds the rights to", "is free to use", "reserved a table for", "published the source of", "discussed the terms of", "pays a licence fee for", "modified the conditions of", "will be held liable for", "made available a copy of")
+THINGS = ("the fight.", "the paintings.", "the engine, in three years.", "the public school.", "poor families in the county.", "fishing in the lake.", "the work of a photographer.", "the election, said the mayor.", "the software industry.", "this file and that file.", "the beach in the public domain.", "the second version of the song.", "a general meeting, without limitation.", "the common good.", "the source of the river.")
 PROSE = (
-    "She got her driving licence in the spring and a fishing license in the summer.", "The licensing board met on Monday to hear the complaint.",
-    "A warranty covers the engine for three years.", "He wrote a book about the history of copyright in Europe.",
-    "The museum asked for permission to show the paintings.", "Poetic license lets the author change the order of events.",
-    "The committee wants to redistribute the money to the poor.", "The beach is in the public domain, said the mayor.",
-    "Her license to practise medicine was renewed last year.", "The warrant was signed by a judge in the county.",
-    "Copyright law is taught in the second year.", "The pub lost its licence after the fight.",
+    "She got her driving licence in the spring and a fishing license in the summer.", "The licensing board met on Monday to hear the complaint.", "A warranty covers the engine for three years.", "He wrote a book about the history of copyright in Europe.",
+    "Poetic license lets the author change the order of events.", "Her license to practise medicine was renewed last year.", "The warrant was signed by a judge in the county.", "Copyright law is taught in the second year.", "He lost his driving licence last year.",
+    "Version 2 of the report is free of errors and is available in the library.", "See the file for details of the terms and conditions of sale.",
 )
 
 
+def prose(n: int, rng: random.Random) -> list[str]:
+    """``PROSE`` and sentences put together from the parts."""
+    return [*PROSE, *(f"{rng.choice(SUBJECTS)} {rng.choice(DEEDS)} {rng.choice(THINGS)}" for _ in range(n))]
+
+
+def strange_names(n: int, rng: random.Random) -> list[str]:
+    """Names of licences that do not exist."""
+    name = lambda: " ".join("".join(rng.choice("bcdfgklmnprstvz") + rng.choice("aeiou") for _ in range(rng.randint(2, 4))).title() for _ in range(rng.randint(1, 2)))
+    return [MADE_UP[i % len(MADE_UP)].format(name(), rng.randint(1, 9)) for i in range(n)]
+
+
 def ngrams(text: str) -> list[str]:
     words = re.findall(WORDS, text.lower())
     return sorted(set(words) | {f"{a} {b}" for a, b in zip(words, words[1:], strict=False)})
 
 
-def _variants(text: str, rng: random.Random, n: int = 8) -> list[str]:
-    """The text and shortened, prefixed or joined forms of it."""
+def _variants(text: str, rng: random.Random, around: list[str], n: int = 6) -> list[str]:
+    """The text, and shortened forms of it that stand among other sentences."""
     words, out = text.split(), [text]
     for _ in range(n):
         drop = max(1, len(words) // 6)
         at = rng.randrange(max(1, len(words) - drop + 1))
-        kept = words[:at] + words[at + drop :] if len(words) > 5 and rng.random() < 0.6 else list(words)
-        extra = ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randint(2, 9))) for _ in range(rng.randint(0, 6))]
-        out.append(" ".join(extra + kept if rng.random() < 0.5 else kept + extra))
+        kept = words[:at] + words[at + drop :] if len(words) > 8 and rng.random() < 0.5 else list(words)
+        more = [rng.choice(around) for _ in range(rng.choice((0, 0, 1, 1, 2, 8)))]
+        before = rng.randint(0, len(more))
+        out.append(" ".join([*more[:before], *kept, *more[before:]]))
     return out
 
 
@@ -117,22 +162,24 @@ def _softmax(z: np.ndarray) -> np.ndarray:
     return z / z.sum(axis=1, keepdims=True)
 
 
-def _fit(rows: list[tuple[list[str], int]], vocabulary: dict[str, int], classes: int, rounds: int = 300, ridge: float = 1e-3) -> np.ndarray:
-    """Weights (features + bias, classes) by gradient descent with momentum."""
-    x = np.zeros((len(rows), len(vocabulary) + 1))
-    y = np.zeros((len(rows), classes))
+def _fit(rows: list[tuple[list[str], int]], vocabulary: dict[str, int], classes: int, rounds: int = 150, ridge: float = 2e-5, step: float = 0.05) -> np.ndarray:
+    """Weights (features + bias, classes) by gradient descent with a step for each weight (running first and second moments)."""
+    x = np.zeros((len(rows), len(vocabulary) + 1), np.float32)
+    y = np.zeros((len(rows), classes), np.float32)
     for i, (grams, label) in enumerate(rows):
         x[i, [vocabulary[g] for g in grams if g in vocabulary]] = 1.0
         x[i, -1] = 1.0
         y[i, label] = 1.0
-    share = y.sum(axis=0)
-    weight = (y @ (1.0 / np.maximum(share, 1)))[:, None]
+    share = np.sqrt(np.maximum(y.sum(axis=0), 1))
+    weight = (y @ (1.0 / share))[:, None]
     weight /= weight.sum()
-    w, v = np.zeros((x.shape[1], classes)), np.zeros((x.shape[1], classes))
-    for _ in range(rounds):
-        v = 0.9 * v - 2.0 * (x.T @ (weight * (_softmax(x @ w) - y)) + ridge * w / len(rows))
-        w += v
-    return w
+    w = np.zeros((x.shape[1], classes), np.float32)
+    first, second = np.zeros_like(w), np.zeros_like(w)
+    for i in range(1, rounds + 1):
+        slope = x.T @ (weight * (_softmax(x @ w) - y)) + ridge * w
+        first, second = 0.9 * first + 0.1 * slope, 0.999 * second + 0.001 * slope**2
+        w -= step * (first / (1 - 0.9**i)) / (np.sqrt(second / (1 - 0.999**i)) + 1e-6)
+    return w.astype(np.float64)
 
 
 @dataclass
@@ -150,44 +197,65 @@ class Model:
             if g in self.weights:
                 z = z + self.weights[g]
         p = _softmax(z[None, :] / self.temperature)[0]
-        if p[-1] >= 0.5:
-            return NONE, float(p[-1])
         best = int(p[:-1].argmax())
+        if p[-1] >= p[best]:
+            return NONE, float(p[-1])
         return (self.families[best] if p[best] >= self.least else UNKNOWN), float(p[best])
 
 
+def paragraphs_of(text: str) -> list[str]:
+    """The lines of a text, wrapped ones joined."""
+    return re.sub(WRAP, " ", text).split("\n")
+
+
+def likeness(grams: set[str], template: set[str]) -> float:
+    """How much of a template a paragraph holds."""
+    return len(grams & template) / max(1, len(template))
+
+
 def train(negatives: list[str] = (), seed: int = 7) -> Model:
-    """Fits and calibrates on the templates, ``PROSE`` and the negatives given."""
-    rng, families = random.Random(seed), list(TEMPLATES)
-    rows, held = [], []
-    for label, family in enumerate(families):
-        for text in TEMPLATES[family]:
-            forms = [(ngrams(v), label) for v in _variants(text, rng)]
-            rows, held = rows + forms[:6], held + forms[6:]
-    none = len(families)
-    rows += [(ngrams(t), none) for t in (*PROSE, *negatives)]
-    keep = sorted({g for family in TEMPLATES.values() for text in family for g in ngrams(text)} | {g for t in PROSE for g in ngrams(t)})
-    vocabulary = {g: i for i, g in enumerate(keep)}
-    w = _fit(rows, vocabulary, none + 1)
+    """Fits and calibrates on the templates, made-up notices, ``prose`` and the negatives given."""
+    rng = random.Random(seed)
+    families = [*TEMPLATES, UNKNOWN]
+    unknown, none = len(TEMPLATES), len(families)
+    plain = [*prose(250, rng), *negatives]
+    texts: list[tuple[str, int, bool]] = []  # text, class, held out of the fit
+    for label, family in enumerate(TEMPLATES):
+        texts += [(v, label, False) for t in TEMPLATES[family] for v in _variants(t, rng, plain, 5)]
+        for i, form in enumerate(FORMS):
+            held = i >= len(FORMS) - HELD_FORMS
+            texts += [(v, label, held) for name in NAMES.get(family, ()) for v in _variants(form.format(name), rng, plain, 0 if held or i % 3 else 1)]
+    for i, name in enumerate(strange_names(260, rng)):
+        form = i % len(FORMS)
+        texts += [(v, unknown, form >= len(FORMS) - HELD_FORMS) for v in _variants(FORMS[form].format(name), rng, plain, 1)]
+    quiet = [*plain, *(" ".join(rng.choice(plain) for _ in range(rng.randint(2, 12))) for _ in range(200)), *[""] * 40]
+    texts += [(t, none, i % 10 == 9) for i, t in enumerate(quiet)]
+    rows = [(ngrams(t), y, held) for t, y, held in texts]
+    known = {g for t, y, _ in texts if y < unknown for g in ngrams(t)} & ({g for f in TEMPLATES.values() for t in f for g in ngrams(t)} | {g for form in FORMS for f in NAMES.values() for n in f for g in ngrams(form.format(n))})
+    vocabulary = {g: i for i, g in enumerate(sorted(known | {g for t in prose(250, random.Random(seed)) for g in ngrams(t)}))}
+    w = _fit([(g, y) for g, y, held in rows if not held], vocabulary, none + 1)
 
     def scores(grams, w):
         return w[[vocabulary[g] for g in grams if g in vocabulary]].sum(axis=0) + w[-1]
 
-    z = np.array([scores(g, w) for g, _ in held])
-    labels = np.array([y for _, y in held])
-    losses = {t: -np.log(_softmax(z / t)[np.arange(len(z)), labels] + 1e-12).mean() for t in (0.5, 0.7, 1.0, 1.4, 2.0, 2.8, 4.0)}
-    temperature = min(losses, key=losses.get)
-    known = np.sort(_softmax(z / temperature)[:, :-1].max(axis=1))
+    z = np.array([scores(g, w) for g, _, held in rows if held])
+    labels = np.array([y for _, y, held in rows if held])
+    # whole families left out, in three turns: they show what an unseen licence looks like
     strange = []
-    for left_out in range(0, none, 3):
-        part = _fit([(g, y) for g, y in rows if y != left_out], vocabulary, none + 1, rounds=120)
-        outside = np.array([scores(g, part) for g, y in held if y == left_out])
-        strange += list(_softmax(outside / temperature)[:, :-1].max(axis=1))
-    strange = np.array(strange)
+    for turn in range(3):
+        gone = set(range(turn, unknown, 3))
+        part = _fit([(g, y) for g, y, held in rows if y not in gone and not held], vocabulary, none + 1, rounds=60)
+        strange += [scores(g, part) for g, y, _ in rows if y in gone]
+    # calibrated: as sure, on average, as it is right
+    share_right = (z.argmax(axis=1) == labels).mean()
+    temperature = min((0.4, 0.5, 0.6, 0.7, 0.85, 1.0, 1.2, 1.4, 1.7, 2.0, 2.8, 4.0), key=lambda t: abs(_softmax(z / t).max(axis=1).mean() - share_right))
+    right = _softmax(z / temperature)
+    right = np.where(right.argmax(axis=1) == labels, right.max(axis=1), 1.0)  # what is wrong anyway sets no level
+    away = _softmax(np.array(strange) / temperature)
+    away = np.where(away.argmax(axis=1) < unknown, away[:, :unknown].max(axis=1), 0.0)
     levels = np.arange(0.3, 0.9, 0.02)
     # keep nearly all of the known, then as few of the strange as can be
-    gain = [(known >= t).mean() * 3 + (strange < t).mean() for t in levels]
-    least = float(levels[int(np.argmax(gain))])
+    least = float(levels[int(np.argmax([(right >= t).mean() * 3 + (away < t).mean() for t in levels]))])
     return Model(families, {g: [float(v) for v in w[i]] for g, i in vocabulary.items()}, [float(v) for v in w[-1]], float(temperature), least)
 
 
@@ -205,11 +273,10 @@ def paragraph_grams(paragraph: Column) -> Column:
 def may_be_licence(paragraph: Column, model: Model, tiers: int = 6) -> Column:
     """False only where the model says ``none``: no family can reach it with the n-grams there are.
 
-    ``none`` has under a half only if some family comes within T ln(families) of
-    it, so what the n-grams add at most, by the largest gain of their tier, must
-    make up for the bias.
+    What the n-grams add at most for any family against ``none``, by the largest
+    gain of their tier, must make up for the bias.
     """
-    need = -model.temperature * math.log(len(model.families)) - (max(model.bias[:-1]) - model.bias[-1]) - 1e-6
+    need = model.bias[-1] - max(model.bias[:-1]) - 1e-6
     if need <= 0:
         return F.lit(True)
     gains = sorted(((max(w[:-1]) - w[-1], g) for g, w in model.weights.items() if max(w[:-1]) > w[-1]), reverse=True)
@@ -221,34 +288,36 @@ def may_be_licence(paragraph: Column, model: Model, tiers: int = 6) -> Column:
     return F.exists(F.array(hits), lambda h: (F.size(h) > 0) & (most(h) >= need))
 
 
+LONGEST_NEGATIVE = 1000
+
+
 def sample_negatives(docs: DataFrame, id_col: str, text_col: str, max_negatives: int) -> list[str]:
-    """First lines without a cue word, of the documents of the smallest id hashes."""
+    """First lines of 20 to ``LONGEST_NEGATIVE`` characters without a cue word, of the documents of the smallest id hashes."""
     line = F.substring_index(text_of(text_col), "\n", 1)
-    rows = docs.select(F.col(id_col).alias("id"), line.alias("line")).where(~F.col("line").rlike(CUES) & (F.length("line") > 20))
-    return [r.line[:400] for r in smallest_hashes(rows, "id", max_negatives, docs.count()).collect()]
+    rows = docs.select(F.col(id_col).alias("id"), line.alias("line")).where(~F.col("line").rlike(CUES) & F.length("line").between(20, LONGEST_NEGATIVE))
+    return [r.line for r in smallest_hashes(rows, "id", max_negatives, docs.count()).collect()]
 
 
-def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", least_shared: float = 0.5) -> tuple[DataFrame, DataFrame]:
+def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", least_shared: float = 0.6) -> tuple[DataFrame, DataFrame]:
     """Paragraphs ``row, id, place, paragraph, family, probability, shared, confirmed``, and documents ``row, id, n_cued``.
 
     Paragraphs that cannot be a licence's are left out; ``n_cued`` counts the others.
     """
     spark = docs.sparkSession
-    lines = F.filter(F.split(text_of(text_col), "\n"), lambda p: may_be_licence(p, model))
+    lines = F.filter(F.split(F.regexp_replace(text_of(text_col), WRAP, " "), "\n"), lambda p: may_be_licence(p, model))
     base = docs.select(F.col(id_col).alias("id"), lines.alias("lines")).withColumn("row", F.monotonically_increasing_id())
     base = Scratch(spark, "licenses").keep(base)
     paragraphs = base.select("row", "id", F.posexplode("lines").alias("place", "paragraph"))
     grams = paragraphs.select("row", "place", F.explode_outer(paragraph_grams(F.col("paragraph"))).alias("gram"))
     classes = [*model.families, NONE]
-    templates = {f: [set(ngrams(t)) for t in TEMPLATES[f]] for f in model.families}
-    flat = [(f, j, grams) for f in model.families for j, grams in enumerate(templates[f])]
+    flat = [(f, j, set(ngrams(t))) for f in model.families for j, t in enumerate(TEMPLATES.get(f, ()))]
     rows = [(g, w, [i for i, (_, _, s) in enumerate(flat) if g in s]) for g, w in model.weights.items()]
     # as many rows as the templates have n-grams
     table = F.broadcast(spark.createDataFrame(rows, "gram string, w array<double>, within array<int>"))
     hits = grams.join(table, "gram", "left")
     sums = [F.sum(F.col("w")[i]).alias(f"z{i}") for i in range(len(classes))]
     shared = [F.sum(F.array_contains("within", i).cast("int")).alias(f"s{i}") for i in range(len(flat))]
-    scored = hits.groupBy("row", "place").agg(F.count("gram").alias("n"), *sums, *shared)
+    scored = hits.groupBy("row", "place").agg(*sums, *shared)
     z = F.array(*[(F.coalesce(F.round(f"z{i}", 9), F.lit(0.0)) + model.bias[i]) / model.temperature for i in range(len(classes))])
     scored = scored.withColumn("z", z).withColumn("top", F.array_max("z"))
     scored = scored.withColumn("e", F.transform("z", lambda v: F.exp(v - F.col("top")))).withColumn("all", F.aggregate("e", F.lit(0.0), lambda s, v: s + v))
@@ -258,9 +327,9 @@ def scan(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     likely = F.array_max(ranked) / F.col("all")
     scored = scored.withColumn("best", best)
     names = F.array(*map(F.lit, model.families))
-    family = F.when(none >= 0.5, NONE).when(likely >= model.least, F.element_at(names, F.col("best"))).otherwise(UNKNOWN)
-    probability = F.when(none >= 0.5, none).otherwise(likely)
-    likeness = F.array(*[F.coalesce(F.col(f"s{i}"), F.lit(0)) / (F.col("n") + len(s) - F.coalesce(F.col(f"s{i}"), F.lit(0))) for i, (_, _, s) in enumerate(flat)])
+    family = F.when(none >= likely, NONE).when(likely >= model.least, F.element_at(names, F.col("best"))).otherwise(UNKNOWN)
+    probability = F.when(none >= likely, none).otherwise(likely)
+    likeness = F.array(*[F.coalesce(F.col(f"s{i}"), F.lit(0)) / max(1, len(s)) for i, (_, _, s) in enumerate(flat)])
     owner = F.array(*[F.lit(model.families.index(f) + 1) for f, _, _ in flat])
     mine = F.array_max(F.zip_with(likeness, owner, lambda v, o: F.when(o == F.col("best"), v).otherwise(0.0)))
     scored = scored.select("row", "place", family.alias("family"), probability.alias("probability"), mine.alias("shared"))

@@ -1,6 +1,6 @@
 import pyarrow.parquet as pq
 
-from minimax_cuts.llm.license_scan import TEMPLATES, license_report, ngrams, sample_negatives, scan, train
+from minimax_cuts.llm.license_scan import TEMPLATES, license_report, likeness, ngrams, paragraphs_of, sample_negatives, scan, train
 from minimax_cuts.llm.queries import op2_license_scan
 
 SF = "/root/testdata/sf0.001"
@@ -10,12 +10,12 @@ def brute(rows, model):
     out = []
     for doc, text in rows:
         found = []
-        for line in (text or "").split("\n"):
+        for line in paragraphs_of(text or ""):
             family, p = model.classify(line)
             if family != "none":
                 grams = set(ngrams(line))
-                shared = max((len(grams & s) / len(grams | s) for s in map(set, map(ngrams, TEMPLATES.get(family, ())))), default=0)
-                found.append((family, p, shared >= 0.5))
+                shared = max((likeness(grams, s) for s in map(set, map(ngrams, TEMPLATES.get(family, ())))), default=0)
+                found.append((family, p, shared >= 0.6))
         out.append((doc, ",".join(sorted({f for f, _, _ in found})) or "none", len(found), sum(c for _, _, c in found), round(max((p for _, p, _ in found), default=0.0), 6)))
     return sorted(out, key=str)
 
@@ -54,3 +54,34 @@ def test_notices_without_a_cue_word(spark):
     out = sorted(map(tuple, license_report(spark.createDataFrame(rows, "doc_id long, text string"), model).collect()), key=str)
     assert out == brute(rows, model)
     assert all(r[1] != "none" for r in out[:3]) and out[4][1] == "none"
+
+
+#: Notices and sentences that are in no part of the training.
+HELD_OUT = {
+    "apache": ["This file is made available under the Apache License 2.0; see NOTICE.", "you may obtain a copy of the Apache License at the address below"],
+    "mit": ["The code in this repository is under the MIT license.", "Released under the terms of the MIT."],
+    "gpl": ["under the terms of the GNU General Public License as published by", "The kernel is distributed under the GNU General Public License version 2 only.", "GPL-3.0 applies to all files here."],
+    "lgpl": ["You may link this library under the GNU Lesser General Public License."], "agpl": ["The server is covered by the GNU Affero General Public License."],
+    "bsd": ["Licensed under the two clause BSD licence."], "mpl": ["Covered by the Mozilla Public License 1.1."], "epl": ["Licensed under the Eclipse Public License 2.0"],
+    "cc-by-sa": ["Photos are published under CC BY-SA 3.0."], "cc-by-nc": ["You may share it under CC BY-NC 3.0."], "cc-by": ["Figures are licensed under CC BY 4.0 unless noted."],
+    "public-domain": ["I hereby release this work into the public domain."], "proprietary": ["Copyright 2015 Foo Ltd, all rights reserved."],
+    "unknown": ["Licensed under the Wobble Public License, version 4.", "Released under the Kumquat Community License 2.", "SPDX-License-Identifier: Foobar-1.0", "Use of this tool is governed by the Gizmo license."],
+    "none": ["The driver had no licence and no insurance.", "Copyright disputes kept the lawyers busy.", "The source of the river is open to the public.", "A general without an army has no command.", "The company was free to distribute the profits.", "Mozilla held a meeting in Berlin.", "The committee published version 3 of the report.", "He has a permission to work at the institute."],
+}
+
+
+def test_held_out_notices():
+    model = train()
+    cases = [(want, text, model.classify(text)[0]) for want, texts in HELD_OUT.items() for text in texts]
+    wrong = [c for c in cases if c[0] != c[2]]
+    assert len(wrong) <= 0.1 * len(cases), wrong
+    assert not [c for c in wrong if c[0] == "none" and c[2] not in ("unknown", "none")], wrong
+
+
+def test_wrapped_and_embedded_notices(spark):
+    model = train()
+    wrapped = "# This program is free software: you can redistribute it and/or modify\n# it under the terms of the GNU General Public License as published by\n# the Free Software Foundation, either version 2 of the License, or\n# any later version.\n\nThe end."
+    embedded = "The first chapter.\n" + "A sentence about the weather in the valley and the people of the town. " * 30 + "Licensed under the Apache License, Version 2.0. " + "The story goes on and on. " * 30 + "\nThe last one."
+    rows = [(1, wrapped), (2, embedded), (3, wrapped.replace("# ", "// ")), (4, "no\nsentence\nends\n" * 2000)]
+    out = {r.doc_id: r for r in license_report(spark.createDataFrame(rows, "doc_id long, text string"), model).collect()}
+    assert [out[i].families for i in (1, 2, 3, 4)] == ["gpl", "apache", "gpl", "none"] and all(out[i].n_confirmed == 1 for i in (1, 2, 3))
