@@ -58,11 +58,16 @@ def block_bounds(counts: DataFrame, blocks: int) -> list[int]:
 def curves(counts: DataFrame, blocks: int | None = None, bounds: Sequence[int] | None = None) -> DataFrame:
     """``v, started, here, finished, block_id`` of every value that starts an interval, from endpoint counts per value.
 
-    Without a number of blocks they hold about ``BLOCK_VALUES`` values each.
+    Without a number of blocks they hold about ``BLOCK_VALUES`` values each; counts
+    of no more than that are one block, which takes no job to plan.
     """
     values = None
     if bounds is None:
         values = counts.count()
+        if blocks is None and values <= BLOCK_VALUES:
+            out = _summed(counts.withColumn("block_id", F.lit(0)), {})
+            out._values, out._counts = values, counts
+            return out
         bounds = block_bounds(counts, blocks or max(LEAST_BLOCKS, values // BLOCK_VALUES))
     dealt = counts.withColumn("block_id", place_in(F.col("v"), bounds).cast("int"))
     totals = dealt.groupBy("block_id").agg(*[F.sum(c).alias(c) for c in COUNTS]).collect()  # a row per block
@@ -78,10 +83,14 @@ def _summed(dealt: DataFrame, totals: dict[int, tuple[int, int, int]]) -> DataFr
         offsets.append((block, begun, over))
         begun += starts + points
         over += ends + points
-    offset = F.broadcast(spark.createDataFrame(offsets, "block_id int, __begun long, __over long"))
+    if offsets:
+        # a row per block
+        dealt = dealt.join(F.broadcast(spark.createDataFrame(offsets, "block_id int, __begun long, __over long")), "block_id")
+    else:
+        dealt = dealt.withColumns({"__begun": F.lit(0).cast("long"), "__over": F.lit(0).cast("long")})
     upto = Window.partitionBy("block_id").orderBy("v").rowsBetween(Window.unboundedPreceding, 0)
     here = F.col("n_start") + F.col("n_point")
-    rows = dealt.join(offset, "block_id").select(
+    rows = dealt.select(
         "v", (F.col("__begun") + F.sum(here).over(upto) - here).alias("started"), here.alias("here"),
         (F.col("__over") + F.sum(F.col("n_end") + F.col("n_point")).over(upto) - F.col("n_point")).alias("finished"), "block_id",
     )
@@ -118,13 +127,26 @@ def cover_rows(intervals: DataFrame, index: DataFrame) -> DataFrame:
 
 
 def counts_at(intervals: DataFrame, values: Sequence[int]) -> DataFrame:
-    """``v, n_before, n_at, n_after, n_cover`` of each value by one scan: starts before, at and after it, and strong covers."""
+    """``v, n_before, n_at, n_after, n_cover`` of each value by one scan: starts before, at and after it, and strong covers.
+
+    An interval adds to the places of its endpoints among the values; what a value
+    sees are running sums over these places, a row each.
+    """
     values = sorted({int(v) for v in values})
-    s, e = F.col("s"), F.col("e")
-    tests = {"n_before": lambda v: s < v, "n_at": lambda v: s == v, "n_after": lambda v: s > v, "n_cover": lambda v: (s < v) & (e.isNull() | (e > v))}
-    wide = intervals.agg(*[F.count_if(test(F.lit(v))).alias(f"{name}_{i}") for i, v in enumerate(values) for name, test in tests.items()])
-    rows = F.array(*[F.struct(F.lit(v).cast("long").alias("v"), *[F.col(f"{name}_{i}").alias(name) for name in tests]) for i, v in enumerate(values)])
-    return wide.select(F.inline(rows))
+    s, e, spark = F.col("s"), F.col("e"), intervals.sparkSession
+    one, none = F.lit(1).cast("long"), F.lit(0).cast("long")
+    upto, under = place_in(s, values).cast("long"), place_in(s, values, strict=True).cast("long")
+    over = F.when(s == e, upto).otherwise(place_in(e, values, strict=True).cast("long"))
+    row = lambda i, *c: F.struct(i.alias("i"), *[x.alias(n) for n, x in zip(("before", "reached", "over", "at"), c, strict=True)])
+    steps = [row(upto, one, none, none, none), row(under, none, one, none, none), row(F.coalesce(over, F.lit(len(values)).cast("long")), none, none, one, none), row(under, none, none, none, F.when(upto > under, 1).otherwise(0).cast("long"))]
+    sums = intervals.select(F.inline(F.array(*steps))).groupBy("i").agg(*[F.sum(c).alias(c) for c in ("before", "reached", "over", "at")])
+    # from here on, a row per value
+    places = spark.createDataFrame([(i, v) for i, v in enumerate([*values, None])], "i long, v long")
+    rows = places.join(sums, "i", "left").select("i", "v", *[F.coalesce(c, none).alias(c) for c in ("before", "reached", "over", "at")])
+    w, all_ = Window.orderBy("i").rowsBetween(Window.unboundedPreceding, 0), Window.orderBy("i").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    n_before = F.sum("before").over(w)
+    out = rows.select("v", n_before.alias("n_before"), F.col("at").alias("n_at"), (F.sum("before").over(all_) - F.sum("reached").over(w)).alias("n_after"), (n_before - F.sum("over").over(w)).alias("n_cover"))
+    return out.where("v is not null")
 
 
 class BlockedCounts:

@@ -42,8 +42,23 @@ class Arrays:
             raise MemoryError(f"more than {most} start values: search a BlockStore, as solve_leap, solve_lanes and QueryableCuts do by themselves")
         return cls._collected(index)
 
+    @classmethod
+    def from_counts(cls, counts: DataFrame) -> Arrays:
+        """Summed on the driver from endpoint counts per value."""
+        got = counts.select("v", "n_start", "n_end", "n_point").toArrow()
+        v = got.column(0).to_numpy()
+        order = np.argsort(v, kind="stable")
+        starts, ends, points = (c.to_numpy()[order] for c in got.columns[1:])
+        here = starts + points
+        begun, over = np.cumsum(here) - here, np.cumsum(ends + points) - points
+        some = here > 0
+        return cls(v[order][some], begun[some], here[some], over[some])
+
     @classmethod
     def _collected(cls, index: DataFrame) -> Arrays:
+        counts = getattr(index, "_counts", None)  # noted where a small index was planned
+        if counts is not None:
+            return cls.from_counts(counts)
         got = index.select("v", "started", "here", "finished").toArrow()
         v = got.column(0).to_numpy()
         order = np.argsort(v, kind="stable")

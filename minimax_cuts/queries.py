@@ -288,7 +288,7 @@ def tree_ev_k40(spark, d):
 
 @query("walk_ev_k40_h5", _cuts_sql("ev", 40))
 def walk_ev_k40_h5(spark, d):
-    store = BlockStore.write(X.build_cover_index(ev(spark, d)), Scratch(spark, "store").path())
+    store = BlockStore.write(X.build_cover_index(ev(spark, d), blocks=8), Scratch(spark, "store").path())
     return P.answer_rows(spark, solve_walk(store, 40, 5))
 
 

@@ -91,11 +91,15 @@ class Workloads:
 
     def w2_time_by_size(self):
         """The same, n varied, k = 40; the program on at most 2,500 start values."""
-        for eighths in EIGHTHS:
-            index = self.arrays("ls", eighths)
-            leap, a = seconds(lambda: solve_leap(index, 40))
-            dp, cost = seconds(lambda: B.dp_arrays(index, 40), 1)
-            yield {"set": f"ls {eighths}/8", "n": index.n, "starts": len(index), "leap_s": leap, "dp_s": dp, "ratio": dp / leap, "same_cost": cost == a.cost}
+        for name in ("ls", "ev"):
+            for eighths in EIGHTHS:
+                index = self.arrays(name, eighths)
+                leap, a = seconds(lambda: solve_leap(index, 40))
+                row = {"set": f"{name} {eighths}/8", "n": index.n, "starts": len(index), "leap_s": leap, "cost": a.cost}
+                if len(index) <= 2500:
+                    dp, cost = seconds(lambda: B.dp_arrays(index, 40), 1)
+                    row |= {"dp_s": dp, "ratio": dp / leap, "same_cost": cost == a.cost}
+                yield row
 
     def w3_series(self):
         for name in SERIES:
@@ -188,12 +192,15 @@ class Workloads:
                 yield {"set": f"{name} {eighths}/8", "n": index.n, "intervals_bytes": 16 * index.n, "cover_bytes": cover, "tree_bytes": nodes, "ratio": nodes / cover}
 
     def w8_preprocessing(self):
-        for eighths in EIGHTHS:
-            rows = Scratch(self.spark, "w8").keep(self.part("ls", eighths))
-            n = rows.count()
-            cover, _ = seconds(lambda: X.build_cover_index(rows).write.format("noop").mode("overwrite").save(), 2)
-            tree, _ = seconds(lambda: CountTree.build(rows), 2)
-            yield {"set": f"ls {eighths}/8", "n": n, "cover_s": cover, "tree_s": tree, "sort_pages": M.sort_io(n, 1 << 24)}
+        """Seconds from stored intervals to a written index, and to a written tree."""
+        for name in ("ls", "ev"):
+            for eighths in EIGHTHS:
+                scratch = Scratch(self.spark, "w8")
+                rows = scratch.keep(self.part(name, eighths))
+                n = rows.count()
+                cover, _ = seconds(lambda: scratch.keep(X.build_cover_index(rows)), 2)
+                tree, _ = seconds(lambda: CountTree.build(rows), 2)
+                yield {"set": f"{name} {eighths}/8", "n": n, "starts": len(self.arrays(name, eighths)), "cover_s": cover, "tree_s": tree, "sort_pages": M.sort_io(n, 1 << 24)}
 
     def w9_query_by_cuts(self):
         """Index given, the narrow range of targets, k varied."""
@@ -205,24 +212,33 @@ class Workloads:
             yield {"k": k, "leap_s": leap, "lanes_s": lane, "tree_s": tree, "leap_pages": leap_io, "lanes_pages": lane_io, "tree_by_lanes": tree / lane}
 
     def w10_query_by_size(self):
-        for eighths in EIGHTHS:
-            index = self.arrays("ls", eighths)
-            leap, leap_io, _ = self._leap_io(index, 40, "tight")
-            lane, lane_io, _ = self._lane_io(index, 40, 5, "tight")
-            tree, _ = seconds(lambda e=eighths: solve_tree(self.tree("ls", e), 40), 1)
-            yield {"set": f"ls {eighths}/8", "n": index.n, "leap_s": leap, "lanes_s": lane, "tree_s": tree, "leap_pages": leap_io, "lanes_pages": lane_io}
+        """Index given, the narrow range of targets, n varied; on ls only the counts grow, on ev the index does."""
+        for name, k in (("ls", 40), ("ev", 1000)):
+            for eighths in EIGHTHS:
+                index = self.arrays(name, eighths)
+                leap, leap_io, _ = self._leap_io(index, k, "tight")
+                lane, lane_io, _ = self._lane_io(index, k, 5, "tight")
+                tree, _ = seconds(lambda n=name, e=eighths, k=k: solve_tree(self.tree(n, e), k), 1)
+                yield {"set": f"{name} {eighths}/8", "n": index.n, "starts": len(index), "k": k, "leap_s": leap, "lanes_s": lane, "tree_s": tree, "leap_pages": leap_io, "lanes_pages": lane_io}
 
     def w11_updates(self):
-        """Ten deletes and ten inserts: tree, patched index, index built again."""
-        rows = Scratch(self.spark, "w11").keep(C.ev(self.spark, self.d))
-        ops = Scratch(self.spark, "w11").keep(C._ops(self.spark, self.d))
+        """Ten deletes and ten inserts until the optimum for k = 40 can be asked again: a loaded tree, blocked counts, an index built again."""
+        scratch = Scratch(self.spark, "w11")
+        rows = scratch.keep(C.ev(self.spark, self.d))
+        ops = C._ops(self.spark, self.d)
+        ops = scratch.keep(ops.where("op = -1").orderBy("s").limit(10).unionByName(ops.where("op = 1").orderBy("s").limit(10)))
         counts, tree = X.endpoint_counts(rows), CountTree.build(rows)
+        stored = X.BlockedCounts.write(counts)
+        tree._load()
         took = {
-            "tree_s": seconds(lambda: tree.apply(ops), 2)[0],
-            "patch_s": seconds(lambda: X.patch_index(counts, ops)[1].write.format("noop").mode("overwrite").save(), 2)[0],
-            "rebuild_s": seconds(lambda: X.build_cover_index(rows).write.format("noop").mode("overwrite").save(), 2)[0],
+            "tree_s": seconds(lambda: tree.apply(ops).n, 3)[0],
+            "patch_s": seconds(lambda: stored.patch(ops), 3)[0],
+            "patch_and_collect_s": seconds(lambda: Arrays.of(stored.patch(ops).index()), 3)[0],
+            "rebuild_s": seconds(lambda: Arrays.of(X.curves(X.compress(counts.unionByName(X.signed_endpoints(ops))))), 3)[0],
         }
-        yield {"ops": ops.count(), **took, "tree_rows_written": tree.apply(ops).deltas[0].count(), "index_rows_rewritten": counts.count()}
+        changed = tree.apply(ops)
+        same = solve_tree(changed, 40).cuts == solve_leap(stored.patch(ops).index(), 40).cuts
+        yield {"ops": ops.count(), **took, "tree_rows_written": changed.deltas[0].count(), "patch_rows_written": stored.patch(ops).rows_written, "index_rows": counts.count(), "same": same}
 
     def w12_points(self):
         """Sorted points given: leap on the counts against bisection of the points."""
