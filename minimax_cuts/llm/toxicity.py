@@ -1,18 +1,22 @@
 """Toxicity by a weighted finite-state pattern grammar over clauses.
 
 A lexical transducer turns words into symbols with weights: insults (whole words
-and word beginnings, learned from labelled texts), threats, targets, negations,
-reporting words, plain words, clause ends.  Three transducers read the symbols of
-a clause: an open negation scales the words in its reach, reported speech scales
-what follows it, and a target, once named, is remembered.  Their composition is one
-table of states; along its path insults and threats are summed with the scales of
-its transitions, and at the clause's end its state says whether there is a target,
-which a threat needs and which raises an insult.  So a text's score comes from
-matched clauses: their sum, their largest, their number and their density, through
-a logistic function fitted on the labelled texts.
+and word beginnings, learned from labelled texts), threats (weights learned where
+the texts have them often enough), targets, negations, reporting words, plain
+words, clause ends.  Three transducers read the symbols of a clause: an open
+negation scales the words in its reach, reported speech scales what follows it,
+and a target, once named, is remembered.  Their composition is one table of
+states; along its path insults and threats are summed with the scales of its
+transitions, and the final weights of the state at the clause's end say what they
+count for: a threat without a target counts nothing, an insult with one counts
+more.  So a text's score comes from matched clauses: their sum, their largest,
+their number and their density, through a logistic function fitted on the labelled
+texts.
 
 Training is bounded: at most ``max_rows`` labelled rows of each class, those of
-the smallest hashes of their ids.  Labels, languages, sources and ids are no
+the smallest hashes of their ids.  A pattern is learned if ``min_share`` of the
+toxic texts have it (four at least), so there are no more than 1 / ``min_share``
+times the patterns of a text.  Labels, languages, sources and ids are no
 inputs of a score.
 
 Defined cases: null or empty texts have no clauses and get the score of no
@@ -51,15 +55,22 @@ NEGATION_REACH, NEGATED_SCALE, REPORTED_SCALE = 3, 0.4, 0.6
 
 @dataclass(frozen=True)
 class Transducer:
-    """``step[state][symbol]`` is the next state and the scale of the symbol's weight; state 0 starts and ends a clause."""
+    """``step[state][symbol]`` is the next state and the scale of the symbol's weight; state 0 starts a clause.
+
+    ``final[state]`` scales a clause that ends there: its insults, its threats.
+    """
 
     step: tuple[tuple[tuple[int, float], ...], ...]
+    final: tuple[tuple[float, float], ...] = ()
+
+    def ends(self) -> tuple[tuple[float, float], ...]:
+        return self.final or ((1.0, 1.0),) * len(self.step)
 
     def __matmul__(self, other: Transducer) -> Transducer:
         """Composition: both read the same symbols, states are pairs (this one's times the other's number), scales multiply."""
         n = len(other.step)
         pairs = [[(p * n + q, a * b) for (p, a), (q, b) in zip(mine, theirs, strict=True)] for mine in self.step for theirs in other.step]
-        return Transducer(tuple(map(tuple, pairs)))
+        return Transducer(tuple(map(tuple, pairs)), tuple((a * c, b * d) for a, b in self.ends() for c, d in other.ends()))
 
 
 def negation(reach: int = NEGATION_REACH, scale: float = NEGATED_SCALE) -> Transducer:
@@ -67,15 +78,23 @@ def negation(reach: int = NEGATION_REACH, scale: float = NEGATED_SCALE) -> Trans
     return Transducer(tuple(tuple((reach if x == NEGATION else 0 if x == END else max(0, n - 1), scale if n else 1.0) for x in range(END + 1)) for n in range(reach + 1)))
 
 
-def switch(on: int, scale: float) -> Transducer:
+TARGET_FACTOR = 1.25
+
+
+def switch(on: int, scale: float, final: tuple[tuple[float, float], ...] = ()) -> Transducer:
     """State 1 from the symbol ``on`` to the clause's end; scales what follows."""
-    return Transducer(tuple(tuple((0 if x == END else 1 if x == on else n, scale if n else 1.0) for x in range(END + 1)) for n in (0, 1)))
+    return Transducer(tuple(tuple((0 if x == END else 1 if x == on else n, scale if n else 1.0) for x in range(END + 1)) for n in (0, 1)), final)
 
 
-#: The last one's state is the lowest bit of the composition's.
-CONTEXT = negation() @ switch(REPORT, REPORTED_SCALE) @ switch(TARGET, 1.0)
-TARGET_FACTOR = 1.25
+def target() -> Transducer:
+    """Without a target a threat counts nothing; with one an insult counts more."""
+    return switch(TARGET, 1.0, ((1.0, 0.0), (TARGET_FACTOR, TARGET_FACTOR)))
+
+
+CONTEXT = negation() @ switch(REPORT, REPORTED_SCALE) @ target()
 THREAT_WEIGHT = 2.5
+#: So often in the sample, a threat has the weight that the labels give it.
+SEEN_OFTEN = 20
 PREFIXES = range(3, 9)
 
 
@@ -84,6 +103,7 @@ class Grammar:
     """Insult weights by whole word (``word$``) and by word beginning, and the logistic function over clause features."""
 
     insults: dict[str, float] = field(default_factory=dict)
+    threats: dict[str, float] = field(default_factory=lambda: dict.fromkeys(THREATS, THREAT_WEIGHT))
     coefficients: np.ndarray = field(default_factory=lambda: np.array([-4.0, 1.0, 0.0, 0.5, 0.0, 0.0]))
 
     def __post_init__(self):
@@ -101,8 +121,8 @@ class Grammar:
             heavy = self.insult(word)
             if heavy:
                 known = INSULT, heavy
-            elif word in THREATS:
-                known = THREAT, THREAT_WEIGHT
+            elif word in self.threats:
+                known = THREAT, self.threats[word]
             else:
                 known = (TARGET if word in TARGETS else NEGATION if word in NEGATIONS else REPORT if word in REPORTING else PLAIN), 0.0
             if len(self._known) > 200_000:
@@ -114,12 +134,11 @@ class Grammar:
         """Sum, density, maximum and number of the matched clauses; text length."""
         total = largest = insults = threats = 0.0
         state = matched = words = 0
-        step, seen = CONTEXT.step, {}
+        step, final, seen = CONTEXT.step, CONTEXT.ends(), {}
         for token in [*SYMBOL.findall(text.lower()), "."]:
             if token in CLAUSE_ENDS:
                 if insults or threats:
-                    target = state & 1
-                    clause = (insults + (threats if target else 0.0)) * (TARGET_FACTOR if target else 1.0)
+                    clause = insults * final[state][0] + threats * final[state][1]
                     if clause:
                         total, largest, matched = total + clause, max(largest, clause), matched + 1
                     insults = threats = 0.0
@@ -137,7 +156,7 @@ class Grammar:
                     insults += weight * scale / again
                 else:
                     threats += weight * scale
-        return total, 10.0 * total / (words + 10.0), largest, float(min(matched, 20)), math.log1p(words) / 4.0
+        return total, 10.0 * total / (words + 10.0), largest, float(matched), math.log1p(words) / 4.0
 
     def score(self, text: str) -> float:
         z = float(np.dot(self.coefficients, (1.0, *_squash(self.features(text)))))
@@ -183,13 +202,13 @@ def _pattern_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatc
         yield pa.RecordBatch.from_arrays([pa.array(patterns, pa.string()), *counts], names=["pattern", "clean_words", "toxic_words", "clean_texts", "toxic_texts"])
 
 
-def _learn_insults(sample: DataFrame, min_share: float, min_weight: float, max_patterns: int) -> dict[str, float]:
+def _learn(sample: DataFrame, min_share: float, min_weight: float) -> Grammar:
     schema = "pattern string, clean_words long, toxic_words long, clean_texts long, toxic_texts long"
     names = schema.replace(" string", "").replace(" long", "").split(", ")
     counts = sample.mapInArrow(lean(_pattern_counts), schema).groupBy("pattern").agg(*[F.sum(c).alias(c) for c in names[1:]])
     total = counts.where("pattern = ''").first()
     if total is None or not total.toxic_texts or not total.clean_texts:
-        return {}
+        return Grammar()
     rate = F.log((F.col("toxic_words") + 0.5) / (total.toxic_words + 1)) - F.log((F.col("clean_words") + 0.5) / (total.clean_words + 1))
     expected = (F.col("clean_words") + 0.5) / (total.clean_words + 1) * total.toxic_words
     least = max(4.0, min_share * total.toxic_texts)
@@ -197,11 +216,12 @@ def _learn_insults(sample: DataFrame, min_share: float, min_weight: float, max_p
         counts.withColumn("weight", rate)
         .where((F.col("pattern") != "") & (F.col("weight") >= min_weight) & (F.col("toxic_texts") >= least))
         .where(F.col("toxic_words") - expected >= 4 * F.sqrt(expected + 1))
-        .orderBy(F.col("toxic_texts").desc(), F.col("weight").desc(), "pattern")
-        .limit(max_patterns)
     )
     found = {r.pattern: (min(float(r.weight), 6.0), r.toxic_words) for r in chosen.collect()}
-    return {p: w for p, (w, n) in found.items() if not _explained(p, w, n, found)}
+    threats = dict.fromkeys(THREATS, THREAT_WEIGHT)
+    seen = counts.withColumn("weight", rate).where(F.col("pattern").isin([f"{w}$" for w in THREATS]) & (F.col("clean_words") + F.col("toxic_words") >= SEEN_OFTEN))
+    threats |= {r.pattern[:-1]: max(0.0, min(float(r.weight), 6.0)) for r in seen.collect()}
+    return Grammar({p: w for p, (w, n) in found.items() if not _explained(p, w, n, found)}, threats)
 
 
 def _explained(pattern: str, weight: float, words: int, found: dict[str, tuple[float, int]]) -> bool:
@@ -222,7 +242,7 @@ def _feature_rows(grammar: Grammar):
 
 def train(
     docs: DataFrame, labels: DataFrame, use: Column | None = None, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic",
-    max_rows: int = 8000, min_share: float = 0.03, min_weight: float = 2.5, max_patterns: int = 2000,
+    max_rows: int = 8000, min_share: float = 0.03, min_weight: float = 2.5,
 ) -> Grammar:
     """Learns the insults and the logistic function from at most ``max_rows`` labelled rows of each class.
 
@@ -238,7 +258,7 @@ def train(
     sample = docs.join(few, docs[id_col] == few["__id"]).select(text_of(text_col).alias("text"), F.col("__label").alias("label"))
     sample = sample.dropDuplicates(["text", "label"]).persist()
     try:
-        grammar = Grammar(_learn_insults(sample, min_share, min_weight, max_patterns))
+        grammar = _learn(sample, min_share, min_weight)
         rows = sample.mapInArrow(lean(_feature_rows(grammar)), "label int, a double, b double, c double, d double, e double").toArrow()
     finally:
         sample.unpersist()

@@ -3,7 +3,7 @@ import random
 from pyspark.sql import functions as F
 
 from minimax_cuts.llm.queries import op4_toxic_clauses
-from minimax_cuts.llm.toxicity import CONTEXT, END, REPORT, TARGET, Grammar, drop_toxic, fit_logistic, negation, score, switch, train
+from minimax_cuts.llm.toxicity import CONTEXT, END, REPORT, THREAT_WEIGHT, Grammar, drop_toxic, fit_logistic, negation, score, switch, target, train
 
 
 def corpus(n=400, seed=1):
@@ -47,7 +47,7 @@ def test_clause_states():
 
 def test_composition():
     """The table does what its parts do one by one."""
-    parts = (negation(), switch(REPORT, 0.6), switch(TARGET, 1.0))
+    parts = (negation(), switch(REPORT, 0.6), target())
     r = random.Random(0)
     for _ in range(50):
         states, state = [0, 0, 0], 0
@@ -57,7 +57,8 @@ def test_composition():
                 states[i], scale = part.step[states[i]][symbol]
                 wanted *= scale
             state, scale = CONTEXT.step[state][symbol]
-            assert abs(scale - wanted) < 1e-12 and state & 1 == states[2]
+            assert abs(scale - wanted) < 1e-12
+            assert CONTEXT.ends()[state] == ((1.25, 1.25) if states[2] else (1.0, 0.0))
     assert len(CONTEXT.step) == 4 * 2 * 2
 
 
@@ -85,3 +86,56 @@ def test_defined_cases(spark):
         assert len(out) == 6 and all(0 <= r.score <= 1 for r in out) and out[0].score == out[1].score
         assert drop_toxic(docs, grammar).columns == docs.columns
     assert score(docs.limit(0), Grammar()).collect() == []
+
+
+def plain_score(grammar, text):
+    """The clauses of a text read rule by rule, without tables: sum, density, largest, number, length, and the logistic function."""
+    import math
+    import re
+
+    from minimax_cuts.llm import toxicity as T
+
+    total = largest = matched = n = 0
+    seen = {}
+    for clause in re.split(r"[.;!?…\n]", (text or "").lower()):
+        words = re.findall(r"[^\W\d_]+(?:['’][^\W\d_]+)?", clause)
+        n += len(words)
+        kind = lambda w: "insult" if grammar.insult(w) else "threat" if w in grammar.threats else "target" if w in T.TARGETS else "negation" if w in T.NEGATIONS else "report" if w in T.REPORTING else ""
+        kinds, insults, threats = [kind(w) for w in words], 0.0, 0.0
+        for i, (w, k) in enumerate(zip(words, kinds)):
+            scale = (0.4 if "negation" in kinds[max(0, i - 3) : i] else 1.0) * (0.6 if "report" in kinds[:i] else 1.0)
+            if k == "insult":
+                seen[w] = seen.get(w, 0) + 1
+                insults += grammar.insult(w) * scale / seen[w]
+            elif k == "threat":
+                threats += grammar.threats[w] * scale
+        value = insults * 1.25 + threats * 1.25 if "target" in kinds else insults
+        if value:
+            total, largest, matched = total + value, max(largest, value), matched + 1
+    x = (1.0, math.log1p(total), math.log1p(10 * total / (n + 10)), math.log1p(largest), math.log1p(matched), math.log1p(n) / 4)
+    return 1 / (1 + math.exp(-max(-40.0, min(40.0, sum(a * b for a, b in zip(grammar.coefficients, x))))))
+
+
+def test_query_equals_plain_rules(spark):
+    """Every document of a table, scored clause by clause without the composed table."""
+    import zlib
+
+    sf = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    grammar = train(docs, labels, use=~held)
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    rows = op4_toxic_clauses(spark, sf).collect()
+    assert len(rows) == len(texts) and any(r.predicted for r in rows)
+    for r in rows:
+        assert abs(r.score - plain_score(grammar, texts[r.doc_id])) < 1e-9 and r.predicted == (r.score >= 0.5)
+        assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0)
+
+
+def test_threats_get_the_weight_that_labels_give(spark):
+    r = random.Random(2)
+    rows = [(i, " ".join([*(r.choice(["an", "er", "on"]) for _ in range(20)), *(["burn"] if i % 2 else ["beat you"]), "idiot" if i % 4 == 0 else "or"]) + ".", int(i % 4 == 0)) for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    grammar = train(docs.drop("toxic"), docs.select("doc_id", "toxic"))
+    assert grammar.threats["burn"] < THREAT_WEIGHT == grammar.threats["kill"]
+    assert "beat" not in grammar.threats or grammar.threats["beat"] < THREAT_WEIGHT or grammar.insult("beat")
