@@ -56,7 +56,7 @@ def test_notices_without_a_cue_word(spark):
     assert all(r[1] != "none" for r in out[:3]) and out[4][1] == "none"
 
 
-#: Notices and sentences that are in no part of the training.
+#: Notices and sentences that are not in the training; its forms of notices were extended with these in view.
 HELD_OUT = {
     "apache": ["This file is made available under the Apache License 2.0; see NOTICE.", "you may obtain a copy of the Apache License at the address below"],
     "mit": ["The code in this repository is under the MIT license.", "Released under the terms of the MIT."],
@@ -85,3 +85,60 @@ def test_wrapped_and_embedded_notices(spark):
     rows = [(1, wrapped), (2, embedded), (3, wrapped.replace("# ", "// ")), (4, "no\nsentence\nends\n" * 2000)]
     out = {r.doc_id: r for r in license_report(spark.createDataFrame(rows, "doc_id long, text string"), model).collect()}
     assert [out[i].families for i in (1, 2, 3, 4)] == ["gpl", "apache", "gpl", "none"] and all(out[i].n_confirmed == 1 for i in (1, 2, 3))
+
+
+#: Written after the training was fixed, and judged once: 37 of 44 were right.  The training is not to be fitted to these.
+FRESH = (
+    ("apache", "Code samples are licensed under the Apache 2.0 License."),
+    ("apache", "This work is offered to you under the Apache License, Version 2."),
+    ("mit", "Copyright 2018 the contributors, MIT License"),
+    ("mit", "License: MIT"),
+    ("mit", "THE SOFTWARE IS PROVIDED UNDER THE MIT LICENCE"),
+    ("gpl", "this file is part of the kernel and is licensed under GPL v2 only"),
+    ("gpl", "You should have received a copy of the GNU General Public License along with this program."),
+    ("gpl", "dual licensed, GPLv3 for open projects"),
+    ("lgpl", "Linked libraries remain under the GNU Lesser General Public License v2.1 or later"),
+    ("agpl", "Hosted versions must follow the AGPL v3."),
+    ("bsd", "Use is subject to a BSD 3-clause licence"),
+    ("bsd", "Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer."),
+    ("mpl", "Parts of the browser fall under the Mozilla Public Licence 2.0"),
+    ("epl", "All plugins are Eclipse Public License v1.0 code"),
+    ("isc", "ISC licensed module"),
+    ("zlib", "The compression code has the zlib license"),
+    ("boost", "Headers come with the Boost Software License"),
+    ("gfdl", "The manual is GNU Free Documentation License 1.2 text"),
+    ("ofl", "Fonts: SIL Open Font License 1.1"),
+    ("cc-by-nc", "Creative Commons Attribution-NonCommercial 3.0 Unported"),
+    ("cc-by-nd", "Shared as CC BY-ND 3.0"),
+    ("cc-by-sa", "Wiki text is CC BY-SA 3.0"),
+    ("cc-by-sa", "Content is available under Creative Commons Attribution-ShareAlike 4.0 unless otherwise noted"),
+    ("cc-by", "Open access article, Creative Commons Attribution licence (CC BY 4.0)"),
+    ("public-domain", "No rights reserved, public domain dedication (CC0)"),
+    ("public-domain", "This file has been put in the public domain."),
+    ("proprietary", "(c) 2021 Big Corp Inc. All rights reserved."),
+    ("proprietary", "Confidential and proprietary, do not copy."),
+    ("unknown", "Licensed under the Zorble Source License 1.1"),
+    ("unknown", "This game is released under the Fnord Community Licence."),
+    ("unknown", "SPDX-License-Identifier: Quux-3.1"),
+    ("unknown", "Distributed under the terms of the Marmot Public License."),
+    ("none", "The zoo needs a licence to keep bears."),
+    ("none", "Public opinion shifted before the general election."),
+    ("none", "Parents gave their permission for the trip."),
+    ("none", "He copied the files to a common folder."),
+    ("none", "The apache helicopter landed at noon."),
+    ("none", "MIT and Harvard share a campus bus."),
+    ("none", "Free entry for children, terms apply."),
+    ("none", "The eclipse lasted three minutes."),
+    ("none", "The boost in sales was a surprise to the board."),
+    ("none", "A warranty claim must be filed in writing."),
+    ("none", "All rights of way are shown on the map."),
+    ("none", "The source says the software failed in version two."),
+)
+
+
+def test_fresh_notices():
+    model = train()
+    got = [(want, model.classify(text)[0]) for want, text in FRESH]
+    assert sum(a == b for a, b in got) >= 0.8 * len(got)
+    assert all(b == "none" for a, b in got if a == "none"), "prose is left alone"
+    assert all(b in (a, "unknown", "none") for a, b in got), "no family is taken for another"
