@@ -27,9 +27,11 @@ def text_of(column: str = "text"):
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a temporary one of our own only where that is unset."""
+    """The folder of ``spark.checkpoint.dir``; a temporary one of our own only where that is unset and the master local."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         folder = getattr(spark, "_own_scratch", None) or tempfile.mkdtemp(prefix="scratch-")
         spark._own_scratch = folder
     return folder.rstrip("/")
@@ -78,6 +80,8 @@ class Scratch:
         self.spark = spark
         self.root = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
         self.count = 0
+        # what a session's sweep deletes
+        spark._scratch_roots = [*getattr(spark, "_scratch_roots", []), self.root]
 
     def keep(self, df: DataFrame) -> DataFrame:
         path = f"{self.root}/{self.count}"
