@@ -219,35 +219,66 @@ def _reseeded(hashes: np.ndarray, seed: int) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _word_set_prints(seeds: int):
+def _parities(shingles: np.ndarray) -> bytes:
+    """For each of 1,024 cells, whether an odd number of the shingles falls into it."""
+    cells = np.bincount((shingles >> np.uint64(54)).astype(np.int64), minlength=1024)
+    return np.packbits((cells & 1).astype(np.uint8)).tobytes()
+
+
+def _sketches(seeds: int, words: int):
+    """Fingerprints of the set of words, and size and parities of the set of shingles."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = []
+            rows, sizes, odd = [], [], []
             for text in batch.column(1):
-                words = np.unique(shingle_hashes(text.as_py(), 1))
-                rows.append([majority(_reseeded(words, i)) for i in range(seeds)])
+                single = np.unique(shingle_hashes(text.as_py(), 1))
+                rows.append([majority(_reseeded(single, i)) for i in range(seeds)])
+                own = np.unique(shingle_hashes(text.as_py(), words))
+                sizes.append(len(own))
+                odd.append(_parities(own))
             prints = np.array(rows, np.uint64).reshape(-1, seeds).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.ascontiguousarray(prints[:, i])) for i in range(seeds))], names=["id", *(f"fp{i}" for i in range(seeds))])
+            columns = [pa.array(np.ascontiguousarray(prints[:, i])) for i in range(seeds)] + [pa.array(sizes, pa.int64()), pa.array(odd, pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", *(f"fp{i}" for i in range(seeds)), "n", "odd"])
 
     return run
 
 
-def _parities(shingles: np.ndarray) -> bytes:
-    """For each of 2,048 cells, whether an odd number of the shingles falls into it."""
-    cells = np.bincount((shingles >> np.uint64(53)).astype(np.int64), minlength=2048)
-    return np.packbits((cells & 1).astype(np.uint8)).tobytes()
-
-
 def _shingle_sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [np.unique(shingle_hashes(t.as_py(), words)) for t in batch.column(1)]
-            columns = [pa.array([len(x) for x in sets], pa.int64()), pa.array([_parities(x) for x in sets], pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", "n", "odd", "shingles"])
+            sets = [np.unique(shingle_hashes(t.as_py(), words)).tobytes() for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], names=["id", "shingles"])
 
     return run
 
 
+def _shared_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows sorted by key and id, once each: those whose key has another id.  Holds one row between batches."""
+    held: np.ndarray | None = None  # last row seen
+    shared = False  # whether it is out already, or has to go out with its key's next row
+
+    def out(rows: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(rows[:, i])) for i in range(3)], names=["key", "id", "n"])
+
+    for batch in batches:
+        rows = np.stack([c.to_numpy() for c in batch.columns], axis=1)
+        if held is not None:
+            rows = np.concatenate([held[None, :], rows])
+        if not len(rows):
+            continue
+        fresh = np.ones(len(rows), bool)
+        fresh[1:] = np.any(rows[1:, :2] != rows[:-1, :2], axis=1)
+        rows = rows[fresh]
+        same = rows[1:, 0] == rows[:-1, 0]
+        chosen = np.concatenate([same, [False]]) | np.concatenate([[False], same])
+        last_shared = bool(chosen[-1]) or (len(rows) == 1 and shared)
+        if shared:
+            chosen[0] = False  # it went out with the batch before
+        yield out(rows[chosen])
+        held, shared = rows[-1], last_shared
+
+
 def _prefixes(words: int, similarity: float, frequent: np.ndarray, counts: np.ndarray):
     """``key, id, n``: the first shingles of each set, rare ones first, and the set's size; an empty set has key 0."""
 
@@ -325,18 +356,19 @@ def _similar(similarity: float):
 
 def similar_classes(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8,
-    radius: int = 4, seeds: int = 2, block: int = 2048,
+    radius: int = 4, seeds: int = 2, block: int = 2048, max_broadcast: int = 500_000,
 ) -> DataFrame:
     """``id, class_id`` of the documents that are similar to another one: the smallest id of the class.
 
     Complete: no pair of the similarity is missed, whatever ``radius`` and ``seeds``.
     Rows with null ids are in no class; rows that repeat an id are one document of
-    several texts.  Texts without words are similar to one another.
+    several texts.  Texts without words are similar to one another.  The ids of at
+    most ``max_broadcast`` pairs are broadcast to pick texts; more are joined.
     """
     scratch = Scratch(docs.sparkSession, "similar")
     texts = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
     names = [f"fp{i}" for i in range(seeds)]
-    prints = scratch.keep(texts.mapInArrow(lean(_word_set_prints(seeds)), ", ".join(["id long", *(f"{n} long" for n in names)])))
+    prints = scratch.keep(texts.mapInArrow(lean(_sketches(seeds, words)), ", ".join(["id long", *(f"{n} long" for n in names), "n long", "odd binary"])))
     candidates = None
     for name in names:
         least = scratch.keep(prints.groupBy(F.col(name).alias("fp")).agg(F.min("id").alias("least")))
@@ -347,18 +379,21 @@ def similar_classes(
         found = linked.unionByName(same)
         candidates = found if candidates is None else candidates.unionByName(found)
     candidates = scratch.keep(candidates.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
-    posted = scratch.keep(texts.mapInArrow(lean(_prefixes(words, similarity, *_frequent(texts, words))), "key long, id long, n long"))
-    buckets = posted.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).where("lo < hi").select("key")
-    live = scratch.keep(posted.join(buckets, "key").distinct())
-    scratch.drop(posted)
-    members = candidates.select(F.col("u").alias("id")).unionByName(candidates.select(F.col("v").alias("id"))).unionByName(live.select("id")).distinct()
-    sets = scratch.keep(texts.join(members, "id", "left_semi").mapInArrow(lean(_shingle_sets(words)), "id long, n long, odd binary, shingles binary"))
-    of = lambda name, **columns: sets.select(F.col("id").alias(name), *(F.col(c).alias(k) for k, c in columns.items()))
+    posted = texts.mapInArrow(lean(_prefixes(words, similarity, *_frequent(texts, words))), "key long, id long, n long")
+    # one shuffle; what passes is what several documents post
+    live = scratch.keep(posted.repartition("key").sortWithinPartitions("key", "id").mapInArrow(lean(_shared_keys), "key long, id long, n long"))
+    scratch.release()
+    sketch = lambda name, n, odd: prints.select(F.col("id").alias(name), F.col("n").alias(n), F.col("odd").alias(odd))
 
     def verified(pairs: DataFrame) -> DataFrame:
-        near = pairs.join(of("u", nx="n", ox="odd"), "u").join(of("v", ny="n", oy="odd"), "v").select("u", "v", "nx", "ox", "ny", "oy")
+        near = pairs.join(sketch("u", "nx", "ox"), "u").join(sketch("v", "ny", "oy"), "v").select("u", "v", "nx", "ox", "ny", "oy")
         near = scratch.keep(near.mapInArrow(lean(_not_far(similarity)), "u long, v long").distinct())
-        full = near.join(of("u", x="shingles"), "u").join(of("v", y="shingles"), "v")
+        # only the texts that are left to compare are read again
+        ids = near.select(F.col("u").alias("id")).unionByName(near.select(F.col("v").alias("id"))).distinct()
+        ids = F.broadcast(ids) if near.count() <= max_broadcast else ids
+        sets = scratch.keep(texts.join(ids, "id", "left_semi").mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
+        scratch.release()
+        full = near.join(sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("shingles").alias("y")), "v")
         return full.select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long")
 
     first = scratch.keep(verified(candidates.groupBy("u").agg(F.min("v").alias("v"))))
@@ -374,6 +409,7 @@ def similar_classes(
         rooted = live.join(stars, live["id"] == stars["node"], "left").select("key", "id", "n", F.coalesce("root", "id").alias("root"))
         mixed = rooted.groupBy("key").agg(F.min("id").alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("m")).where("lo < hi")
         live = scratch.keep(rooted.join(mixed.select("key", "hub", "m"), "key"))
+        scratch.release()
         rows, most = live.agg(F.count(F.lit(1)), F.sum(F.col("m") - 1)).first()
         if not rows:
             break

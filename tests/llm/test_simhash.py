@@ -1,9 +1,11 @@
 import random
+from collections import Counter
 
+import pyarrow as pa
 import pyarrow.parquet as pq
 
 from minimax_cuts.llm.queries import op6_simhash
-from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, drop_near_duplicates, drop_similar, fingerprint, links_within, near_duplicates, similar_classes
+from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, drop_near_duplicates, drop_similar, fingerprint, links_within, _shared_keys, near_duplicates, similar_classes
 
 SF = "/root/testdata/sf0.001"
 
@@ -181,3 +183,19 @@ def test_rows_that_share_an_id_are_told_apart(spark):
     assert sorted(left.select("fp0").toPandas()["fp0"]) == [0, 2, 4, 5]
     bits = sorted(drop_near_duplicates(docs).select("fp0").toPandas()["fp0"])
     assert {0, 2, 4, 5} >= set(bits) - {1} and 0 in bits
+
+
+def test_shared_keys_over_batch_borders():
+    """Rows sorted by key and id, cut anywhere: what several ids have goes out once."""
+    for seed in range(200):
+        r = random.Random(seed)
+        rows = sorted((r.randrange(12), r.randrange(6), 7) for _ in range(r.randrange(60)))
+        batches, at = [], 0
+        while at < len(rows):
+            n = r.randrange(1, 6)
+            part = rows[at : at + n]
+            batches.append(pa.RecordBatch.from_arrays([pa.array([x[i] for x in part], pa.int64()) for i in range(3)], names=["key", "id", "n"]))
+            at += n
+        got = [tuple(x.values()) for b in _shared_keys(iter(batches)) for x in b.to_pylist()]
+        of_key = Counter(k for k, _, _ in set(rows))
+        assert sorted(got) == sorted(x for x in set(rows) if of_key[x[0]] > 1)
