@@ -270,22 +270,28 @@ def paragraph_grams(paragraph: Column) -> Column:
     return F.element_at(F.transform(F.array(words), grams), 1)
 
 
-def may_be_licence(paragraph: Column, model: Model, tiers: int = 6) -> Column:
+def may_be_licence(paragraph: Column, model: Model, tiers: int = 24) -> Column:
     """False only where the model says ``none``: no family can reach it with the n-grams there are.
 
-    What the n-grams add at most for any family against ``none``, by the largest
-    gain of their tier, must make up for the bias.
+    What the n-grams add at most for any family against ``none``, or take away at
+    least, by the largest gain of their tier, must make up for the bias.
     """
     need = model.bias[-1] - max(model.bias[:-1]) - 1e-6
     if need <= 0:
         return F.lit(True)
-    gains = sorted(((max(w[:-1]) - w[-1], g) for g, w in model.weights.items() if max(w[:-1]) > w[-1]), reverse=True)
+    gains = sorted(((max(w[:-1]) - w[-1], g) for g, w in model.weights.items()), reverse=True)
     size = max(1, -(-len(gains) // tiers))
     parts = [gains[i : i + size] for i in range(0, len(gains), size)]
-    texts = lambda part: F.array(*[F.lit(g) for _, g in part]).cast("array<string>")
-    hits = F.array_intersect(paragraph_grams(paragraph), texts(gains))
-    most = lambda h: sum((F.size(F.array_intersect(h, texts(part))) * F.lit(float(part[0][0])) for part in parts), F.lit(0.0))
-    return F.exists(F.array(hits), lambda h: (F.size(h) > 0) & (most(h) >= need))
+    # sets that are built once, not for every paragraph
+    among = lambda g, part: g.isin([name for _, name in part])
+
+    def gain(g: Column) -> Column:
+        out = F.lit(0.0)
+        for part in reversed(parts):
+            out = F.when(among(g, part), float(part[0][0])).otherwise(out)
+        return out
+
+    return F.aggregate(paragraph_grams(paragraph), F.lit(0.0), lambda s, g: s + gain(g)) >= need
 
 
 LONGEST_NEGATIVE = 1000
