@@ -28,7 +28,8 @@ compared.  The order puts what is frequent in a sample of the documents last,
 which keeps buckets small; it changes the work, not the result.  Buckets first
 compare all with one member, while that finds links; the rest are compared in
 pairs.  A bitmap of parities bounds the difference of two sets from below and
-spares most of those the comparison of the sets themselves.
+spares most of those the comparison of the sets themselves: a narrow one first,
+then, for long texts, one of more cells than the set has shingles.
 
 Defined cases: a null or empty text has fingerprint zero, which links like any
 other; null ids lose against any other id in a component; repeated rows agree;
@@ -163,18 +164,43 @@ def links_within(distinct: DataFrame, radius: int = 3, block: int = 2048) -> Dat
     return dealt.repartition("t", "key", "pair").sortWithinPartitions("t", "key", "pair", "fp").mapInArrow(lean(_bucket_links(radius)), "a long, b long")
 
 
-def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60) -> DataFrame:
+#: Links that ``similar_classes`` joins on the driver, 16 bytes each; a round of stars over as few is a dozen stages.
+FEW_LINKS = 100_000
+
+
+def _rooted(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Every node of the links and the smallest node it reaches."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y, root = at[: len(a)], at[len(a) :], np.arange(len(nodes))
+    while True:
+        least = np.minimum(root[x], root[y])
+        new = root.copy()
+        for side in (x, y):
+            np.minimum.at(new, root[side], least)  # the root learns of it, and all that hang on it
+            np.minimum.at(new, side, least)
+        new = new[new]
+        if np.array_equal(new, root):
+            return nodes, nodes[root]
+        root = new
+
+
+def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60, few: int = 0) -> DataFrame:
     """``node, root`` for every node with a link, root being the smallest node it reaches.
 
     Large-star hangs a node's larger neighbours on its smallest one, small-star
     its smaller ones; the links are a set of stars, each round's own input, when
     neither changes anything.  A node of any degree is combined on the map side
-    and joined by the adaptive join.
+    and joined by the adaptive join.  At most ``few`` links are joined on the driver.
     """
     state = lambda df: tuple(df.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     pairs = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     edges = scratch.keep(pairs)
     before = state(edges)
+    if before[0] <= few:
+        got = edges.toArrow()
+        scratch.drop(edges)
+        node, root = _rooted(*(got.column(c).to_numpy() for c in ("u", "v")))
+        return scratch.keep(links.sparkSession.createDataFrame(pa.table({"node": pa.array(node, pa.int64()), "root": pa.array(root, pa.int64())}), "node long, root long"))
     for _ in range(max_rounds):
         if before[0] == 0:
             break
@@ -219,27 +245,44 @@ def _reseeded(hashes: np.ndarray, seed: int) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _parities(shingles: np.ndarray) -> bytes:
-    """For each of 1,024 cells, whether an odd number of the shingles falls into it."""
-    cells = np.bincount((shingles >> np.uint64(54)).astype(np.int64), minlength=1024)
+#: Bits of a shingle that choose its cell of the narrow bitmap, and at most of the wide one.
+NARROW, WIDEST = 10, 15
+
+
+def _parities(shingles: np.ndarray, bits: int = NARROW) -> bytes:
+    """For each cell, whether an odd number of the shingles falls into it."""
+    cells = np.bincount((shingles >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
     return np.packbits((cells & 1).astype(np.uint8)).tobytes()
 
 
+def _wide_parities(shingles: np.ndarray) -> bytes:
+    """The same of at least two cells a shingle; nothing where the narrow bitmap has as many."""
+    bits = min(WIDEST, len(shingles).bit_length() + 1)
+    return _parities(shingles, bits) if bits > NARROW else b""
+
+
+def _folded(cells: bytes, size: int) -> np.ndarray:
+    """A bitmap of fewer cells, each the parity of neighbouring ones."""
+    bits = np.unpackbits(np.frombuffer(cells, np.uint8))
+    return np.packbits(bits.reshape(8 * size, -1).sum(axis=1) & 1)
+
+
 def _sketches(seeds: int, words: int):
-    """Fingerprints of the set of words, and size and parities of the set of shingles."""
+    """Fingerprints of the set of words, and size, parities and wide parities of the set of shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows, sizes, odd = [], [], []
+            rows, sizes, odd, wide = [], [], [], []
             for text in batch.column(1):
                 single = np.unique(shingle_hashes(text.as_py(), 1))
                 rows.append([majority(_reseeded(single, i)) for i in range(seeds)])
                 own = np.unique(shingle_hashes(text.as_py(), words))
                 sizes.append(len(own))
                 odd.append(_parities(own))
+                wide.append(_wide_parities(own))
             prints = np.array(rows, np.uint64).reshape(-1, seeds).view(np.int64)
-            columns = [pa.array(np.ascontiguousarray(prints[:, i])) for i in range(seeds)] + [pa.array(sizes, pa.int64()), pa.array(odd, pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", *(f"fp{i}" for i in range(seeds)), "n", "odd"])
+            columns = [pa.array(np.ascontiguousarray(prints[:, i])) for i in range(seeds)] + [pa.array(sizes, pa.int64()), pa.array(odd, pa.binary()), pa.array(wide, pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["id", *(f"fp{i}" for i in range(seeds)), "n", "odd", "wide"])
 
     return run
 
@@ -336,6 +379,22 @@ def _not_far(similarity: float):
     return run
 
 
+def _nearer(similarity: float):
+    """Of pairs that are not far, those whose wide parities allow the similarity too; a pair without them stays."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            stay = []
+            for n, x, m, y in zip(*(batch.column(i).to_pylist() for i in (2, 3, 4, 5)), strict=True):
+                size = min(len(x), len(y))
+                apart = int(np.bitwise_count(_folded(x, size) ^ _folded(y, size)).sum()) if size else 0
+                stay.append(apart <= (n + m) * (1 - similarity) / (1 + similarity) + 1e-6)
+            kept = batch.filter(pa.array(stay, pa.bool_()))
+            yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["u", "v"])
+
+    return run
+
+
 def _similar(similarity: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -368,10 +427,11 @@ def similar_classes(
     scratch = Scratch(docs.sparkSession, "similar")
     texts = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
     names = [f"fp{i}" for i in range(seeds)]
-    prints = scratch.keep(texts.mapInArrow(lean(_sketches(seeds, words)), ", ".join(["id long", *(f"{n} long" for n in names), "n long", "odd binary"])))
-    candidates = None
+    prints = scratch.keep(texts.mapInArrow(lean(_sketches(seeds, words)), ", ".join(["id long", *(f"{n} long" for n in names), "n long", "odd binary", "wide binary"])))
+    candidates, leasts = None, []
     for name in names:
         least = scratch.keep(prints.groupBy(F.col(name).alias("fp")).agg(F.min("id").alias("least")))
+        leasts.append(least)
         links = links_within(least.select("fp"), radius, block)
         one, other = least.select(F.col("fp").alias("a"), F.col("least").alias("u")), least.select(F.col("fp").alias("b"), F.col("least").alias("v"))
         linked = links.join(one, "a").join(other, "b").select("u", "v")
@@ -379,36 +439,51 @@ def similar_classes(
         found = linked.unionByName(same)
         candidates = found if candidates is None else candidates.unionByName(found)
     candidates = scratch.keep(candidates.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
+    for least in leasts:
+        scratch.drop(least)
     posted = texts.mapInArrow(lean(_prefixes(words, similarity, *_frequent(texts, words))), "key long, id long, n long")
     # one shuffle; what passes is what several documents post
     live = scratch.keep(posted.repartition("key").sortWithinPartitions("key", "id").mapInArrow(lean(_shared_keys), "key long, id long, n long"))
     scratch.release()
     sketch = lambda name, n, odd: prints.select(F.col("id").alias(name), F.col("n").alias(n), F.col("odd").alias(odd))
 
+    def only(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+        ids = pairs.select(F.col("u").alias("id")).unionByName(pairs.select(F.col("v").alias("id"))).distinct()
+        return rows.join(F.broadcast(ids) if pairs.count() <= max_broadcast else ids, "id", "left_semi")
+
     def verified(pairs: DataFrame) -> DataFrame:
+        """The pairs of the similarity; what was written to find them is deleted."""
         near = pairs.join(sketch("u", "nx", "ox"), "u").join(sketch("v", "ny", "oy"), "v").select("u", "v", "nx", "ox", "ny", "oy")
         near = scratch.keep(near.mapInArrow(lean(_not_far(similarity)), "u long, v long").distinct())
+        wide = only(prints.select("id", "n", "wide"), near)
+        wide = near.join(wide.toDF("u", "nx", "wx"), "u").join(wide.toDF("v", "ny", "wy"), "v").select("u", "v", "nx", "wx", "ny", "wy")
+        nearer = scratch.keep(wide.mapInArrow(lean(_nearer(similarity)), "u long, v long"))
+        scratch.drop(near)
         # only the texts that are left to compare are read again
-        ids = near.select(F.col("u").alias("id")).unionByName(near.select(F.col("v").alias("id"))).distinct()
-        ids = F.broadcast(ids) if near.count() <= max_broadcast else ids
-        sets = scratch.keep(texts.join(ids, "id", "left_semi").mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
+        sets = scratch.keep(only(texts, nearer).mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
         scratch.release()
-        full = near.join(sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("shingles").alias("y")), "v")
-        return full.select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long")
-
-    first = scratch.keep(verified(candidates.groupBy("u").agg(F.min("v").alias("v"))))
-    stars = components(first, scratch)
+        full = nearer.join(sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("shingles").alias("y")), "v")
+        out = scratch.keep(full.select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long"))
+        for done in (nearer, sets):
+            scratch.drop(done)
+        return out
+
+    first = verified(candidates.groupBy("u").agg(F.min("v").alias("v")))
+    stars = components(first, scratch, few=FEW_LINKS)
     of_u, of_v = stars.select(F.col("node").alias("u"), F.col("root").alias("ru")), stars.select(F.col("node").alias("v"), F.col("root").alias("rv"))
     open_ = candidates.join(of_u, "u", "left").join(of_v, "v", "left").where(F.coalesce("ru", "u") != F.coalesce("rv", "v")).select("u", "v")
-    links = scratch.keep(first.unionByName(verified(open_)))
-    stars = components(links, scratch)
+    links = first.unionByName(verified(open_))
+    scratch.drop(candidates)
+    stars = components(links, scratch, few=FEW_LINKS)
 
     # what a bucket still has to compare: members of different classes
-    hubs = True
+    hubs, posts = True, live
     while True:
         rooted = live.join(stars, live["id"] == stars["node"], "left").select("key", "id", "n", F.coalesce("root", "id").alias("root"))
         mixed = rooted.groupBy("key").agg(F.min("id").alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("m")).where("lo < hi")
-        live = scratch.keep(rooted.join(mixed.select("key", "hub", "m"), "key"))
+        before, live = posts, scratch.keep(rooted.join(mixed.select("key", "hub", "m"), "key"))
+        posts = live
+        scratch.drop(before)
         scratch.release()
         rows, most = live.agg(F.count(F.lit(1)), F.sum(F.col("m") - 1)).first()
         if not rows:
@@ -418,10 +493,10 @@ def similar_classes(
         hubs = hubs and most > 8 * rows
         met = x.join(y.where("v = of") if hubs else y, "key").where("u > v and ru <> rv")
         met = met.where(F.least("nu", "nv") >= F.greatest("nu", "nv") * similarity - 1e-6).select("u", "v").distinct()
-        more = scratch.keep(verified(met))
+        more = verified(met)
         found = more.count()
         links = links.unionByName(more)
-        stars = components(links, scratch) if found else stars
+        stars = components(links, scratch, few=FEW_LINKS) if found else stars
         if not hubs:
             break
         live, hubs = live.where("id <> hub").select("key", "id", "n"), found > 0

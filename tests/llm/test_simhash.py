@@ -1,11 +1,12 @@
 import random
 from collections import Counter
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 
 from minimax_cuts.llm.queries import op6_simhash
-from minimax_cuts.llm.simhash import BITS, Scratch, components, covering_masks, drop_near_duplicates, drop_similar, fingerprint, links_within, _shared_keys, near_duplicates, similar_classes
+from minimax_cuts.llm.simhash import BITS, Scratch, _folded, _parities, _shared_keys, _wide_parities, components, covering_masks, drop_near_duplicates, drop_similar, fingerprint, links_within, near_duplicates, similar_classes
 
 SF = "/root/testdata/sf0.001"
 
@@ -199,3 +200,41 @@ def test_shared_keys_over_batch_borders():
         got = [tuple(x.values()) for b in _shared_keys(iter(batches)) for x in b.to_pylist()]
         of_key = Counter(k for k, _, _ in set(rows))
         assert sorted(got) == sorted(x for x in set(rows) if of_key[x[0]] > 1)
+
+
+def test_few_links_are_joined_on_the_driver_alike(spark):
+    r = random.Random(41)
+    pairs = [(r.randrange(300), r.randrange(300)) for _ in range(180)] + [(i, i + 1) for i in range(1000, 1200)]
+    links = spark.createDataFrame(pairs, "a long, b long")
+    whole, few = ({(x.node, x.root) for x in components(links, Scratch(spark, "t"), few=n).collect()} for n in (0, 1000))
+    assert few == whole and (1200, 1000) in few
+
+
+def test_wide_parities_bound_the_difference():
+    rng = np.random.default_rng(5)
+    for n in (3, 511, 512, 700, 1030, 3000, 40_000):
+        own = np.unique(rng.integers(0, 1 << 63, n, dtype=np.int64).astype(np.uint64) * np.uint64(2))
+        other = np.concatenate([own[: len(own) * 9 // 10], rng.integers(0, 1 << 63, n // 8, dtype=np.int64).astype(np.uint64)])
+        x, y = _wide_parities(own), _wide_parities(np.unique(other))
+        assert bool(x) == (n > 511)
+        size = min(len(x), len(y))
+        if size:
+            assert _folded(x, 128).tobytes() == _parities(own)
+            assert int(np.bitwise_count(_folded(x, size) ^ _folded(y, size)).sum()) <= len(np.setxor1d(own, other))
+
+
+def test_long_texts_that_share_a_half_are_told_apart_without_their_sets(spark, monkeypatch):
+    """The sets of such pairs were written and shuffled, and stayed in the shared folder to the end."""
+    r = random.Random(42)
+    word = lambda: str(r.randrange(10**9))
+    half = [word() for _ in range(2000)]
+    rows = [(i, " ".join([*half, *(word() for _ in range(1500))])) for i in range(6)]
+    rows += [(6, rows[0][1] + " " + word())]
+    kept = []
+    keep, drop = Scratch.keep, Scratch.drop
+    monkeypatch.setattr(Scratch, "keep", lambda self, df: kept.append(keep(self, df)) or kept[-1])
+    sets = []
+    monkeypatch.setattr(Scratch, "drop", lambda self, df: (sets.append(df.count()) if "shingles" in df.columns else None, drop(self, df)))
+    got = {x.id: x.class_id for x in similar_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {0: 0, 6: 0}
+    assert len(sets) == sum("shingles" in t.columns for t in kept) and max(sets) == 2
