@@ -25,11 +25,14 @@ In any one order of all shingles, the first one that two sets of similarity t
 share is among the first n - ceil(t n) + 1 of either.  Documents are bucketed by
 those; each pair of a bucket is then in one class, too different in size, or
 compared.  The order puts what is frequent in a sample of the documents last,
-which keeps buckets small; it changes the work, not the result.  Buckets first
-compare all with one member, while that finds links; the rest are compared in
-pairs.  A bitmap of parities bounds the difference of two sets from below and
-spares most of those the comparison of the sets themselves: a narrow one first,
-then, for long texts, one of more cells than the set has shingles.
+which keeps buckets small; it changes the work, not the result.  A bitmap of
+parities bounds the difference of two sets from below.  It goes into the buckets
+with the document, so those are walked by a task each (large ones in pairs of
+blocks) and no pair becomes a row before its sizes and bitmaps allow the
+similarity.  A document hands on the nearest such member of another class, one
+row whatever the size of its bucket, while that finds links; what is open then is
+handed on in pairs.  For long texts a bitmap of more cells than the set has
+shingles spares most pairs the comparison of the sets themselves.
 
 Defined cases: a null or empty text has fingerprint zero, which links like any
 other; null ids lose against any other id in a component; repeated rows agree;
@@ -46,7 +49,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, lean, text_of, with_row_keys
+from .common import Scratch, has_repeats, lean, text_of, with_row_keys
 
 BITS = 64
 
@@ -379,6 +382,66 @@ def _not_far(similarity: float):
     return run
 
 
+def _met(similarity: float, every: bool):
+    """Of rows sorted by bucket, the pairs of different roots whose sizes and parities allow the similarity.
+
+    With ``every`` these as ``u, v``; else each row that is in one, with the member
+    ``v`` nearest to it and whether the bucket has pairs that are left out by that.
+    Holds one bucket and a batch; rows of one ``side`` meet elsewhere.
+    """
+
+    def walk(rows: pa.Table) -> Iterator[pa.RecordBatch]:
+        if not rows.num_rows:
+            return
+        key, part, side, ids, root, n = (rows.column(i).to_numpy() for i in range(6))
+        odd = np.frombuffer(b"".join(rows.column(6).to_pylist()), np.uint64).reshape(len(key), -1)
+        bounds = np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]) | (part[1:] != part[:-1])) + 1, [len(key)]])
+        left = np.repeat(bounds[1:], np.diff(bounds)) - np.arange(len(key))
+        mate, gap, passed = np.full(len(key), -1), np.full(len(key), np.inf), np.zeros(len(key), np.int64)
+        x = np.arange(len(key))
+        for ahead in range(1, int(left.max())):  # all rows meet the one so far ahead of them at once
+            x = x[left[x] > ahead]
+            a, b = x, x + ahead
+            meet = (root[a] != root[b]) & ((side[a] < 0) | (side[a] != side[b])) & (np.minimum(n[a], n[b]) >= np.maximum(n[a], n[b]) * similarity - 1e-6)
+            a, b = a[meet], b[meet]
+            apart, both = np.bitwise_count(odd[a] ^ odd[b]).sum(axis=1), n[a] + n[b]
+            near = apart <= both * (1 - similarity) / (1 + similarity) + 1e-6
+            a, b = a[near], b[near]
+            if every:
+                if len(a):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.maximum(ids[a], ids[b])), pa.array(np.minimum(ids[a], ids[b]))], names=["u", "v"])
+                continue
+            share = apart[near] / np.maximum(both[near], 1)
+            for one, other in ((a, b), (b, a)):
+                passed[one] += 1
+                closer = share < gap[one]
+                gap[one[closer]], mate[one[closer]] = share[closer], other[closer]
+        if every:
+            return
+        open_ = np.repeat(np.maximum.reduceat(passed, bounds[:-1]) > 1, np.diff(bounds))
+        out = np.flatnonzero(passed)
+        took = rows.take(pa.array(out)).drop_columns(["root"])
+        took = took.append_column("v", pa.array(ids[mate[out]])).append_column("open", pa.array(open_[out]))
+        yield from took.combine_chunks().to_batches()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None  # rows of the last bucket seen, which the next batch may go on with
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            rows = pa.Table.from_batches([batch])
+            rows = rows if held is None else pa.concat_tables([held, rows])
+            key, part = rows.column(0).to_numpy(), rows.column(1).to_numpy()
+            other = np.flatnonzero((key != key[-1]) | (part != part[-1]))
+            last = int(other[-1]) + 1 if len(other) else 0
+            yield from walk(rows.slice(0, last))
+            held = rows.slice(last)
+        if held is not None:
+            yield from walk(held)
+
+    return run
+
+
 def _nearer(similarity: float):
     """Of pairs that are not far, those whose wide parities allow the similarity too; a pair without them stays."""
 
@@ -451,10 +514,13 @@ def similar_classes(
         ids = pairs.select(F.col("u").alias("id")).unionByName(pairs.select(F.col("v").alias("id"))).distinct()
         return rows.join(F.broadcast(ids) if pairs.count() <= max_broadcast else ids, "id", "left_semi")
 
-    def verified(pairs: DataFrame) -> DataFrame:
-        """The pairs of the similarity; what was written to find them is deleted."""
-        near = pairs.join(sketch("u", "nx", "ox"), "u").join(sketch("v", "ny", "oy"), "v").select("u", "v", "nx", "ox", "ny", "oy")
-        near = scratch.keep(near.mapInArrow(lean(_not_far(similarity)), "u long, v long").distinct())
+    def verified(pairs: DataFrame, narrow: bool = True) -> DataFrame:
+        """The pairs of the similarity; what was written to find them is deleted.  ``narrow``: by the narrow parities first."""
+        near = pairs
+        if narrow:
+            near = pairs.join(sketch("u", "nx", "ox"), "u").join(sketch("v", "ny", "oy"), "v").select("u", "v", "nx", "ox", "ny", "oy")
+            near = near.mapInArrow(lean(_not_far(similarity)), "u long, v long")
+        near = scratch.keep(near.distinct())
         wide = only(prints.select("id", "n", "wide"), near)
         wide = near.join(wide.toDF("u", "nx", "wx"), "u").join(wide.toDF("v", "ny", "wy"), "v").select("u", "v", "nx", "wx", "ny", "wy")
         nearer = scratch.keep(wide.mapInArrow(lean(_nearer(similarity)), "u long, v long"))
@@ -476,30 +542,41 @@ def similar_classes(
     scratch.drop(candidates)
     stars = components(links, scratch, few=FEW_LINKS)
 
+    def with_root(rows: DataFrame) -> DataFrame:
+        return rows.join(stars, rows["id"] == stars["node"], "left").withColumn("root", F.coalesce("root", "id")).drop("node")
+
     # what a bucket still has to compare: members of different classes
-    hubs, posts = True, live
+    rooted = with_root(live)
+    mixed = rooted.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("n").alias("small"), F.max("n").alias("large"), F.count(F.lit(1)).alias("m")).where("lo < hi")
+    if not has_repeats(prints, "id"):  # else n is of one of an id's texts
+        mixed = mixed.where((F.col("m") > 2) | (F.col("small") >= F.col("large") * similarity - 1e-6))
+    blocks = F.ceil(F.col("m") / block).cast("long")
+    own = F.pmod(F.xxhash64("id"), blocks)
+    parts = F.transform(
+        F.sequence(F.lit(0).cast("long"), blocks - 1),
+        lambda other: F.struct((F.least(own, other) * blocks + F.greatest(own, other)).alias("part"), F.when(own == other, F.lit(-1).cast("long")).otherwise(own).alias("side")),
+    )
+    rows = rooted.join(mixed.select("key", "m"), "key").select("key", "id", "root", F.inline(parts)).join(prints.select("id", "n", "odd"), "id")
+    met = lambda rows, every, schema: rows.select("key", "part", "side", "id", "root", "n", "odd").repartition("key", "part").sortWithinPartitions("key", "part").mapInArrow(lean(_met(similarity, every)), schema)
+    before = live
     while True:
-        rooted = live.join(stars, live["id"] == stars["node"], "left").select("key", "id", "n", F.coalesce("root", "id").alias("root"))
-        mixed = rooted.groupBy("key").agg(F.min("id").alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi"), F.count(F.lit(1)).alias("m")).where("lo < hi")
-        before, live = posts, scratch.keep(rooted.join(mixed.select("key", "hub", "m"), "key"))
-        posts = live
+        nearest = scratch.keep(met(rows, False, "key long, part long, side long, id long, n long, odd binary, v long, open boolean"))
         scratch.drop(before)
         scratch.release()
-        rows, most = live.agg(F.count(F.lit(1)), F.sum(F.col("m") - 1)).first()
-        if not rows:
-            break
-        x = live.select("key", F.col("id").alias("u"), F.col("n").alias("nu"), F.col("root").alias("ru"), "hub")
-        y = live.select("key", F.col("id").alias("v"), F.col("n").alias("nv"), F.col("root").alias("rv"), F.col("hub").alias("of"))
-        hubs = hubs and most > 8 * rows
-        met = x.join(y.where("v = of") if hubs else y, "key").where("u > v and ru <> rv")
-        met = met.where(F.least("nu", "nv") >= F.greatest("nu", "nv") * similarity - 1e-6).select("u", "v").distinct()
-        more = verified(met)
+        more = verified(nearest.select(F.greatest("id", "v").alias("u"), F.least("id", "v").alias("v")), narrow=False)
         found = more.count()
-        links = links.unionByName(more)
-        stars = components(links, scratch, few=FEW_LINKS) if found else stars
-        if not hubs:
+        if found:
+            links = links.unionByName(more)
+            stars = components(links, scratch, few=FEW_LINKS)
+        before = nearest
+        if not nearest.where("open").limit(1).count():
+            break
+        rows = with_root(nearest.where("open").drop("v", "open"))
+        if not found:
+            links = links.unionByName(verified(met(rows, True, "u long, v long"), narrow=False))
+            stars = components(links, scratch, few=FEW_LINKS)
             break
-        live, hubs = live.where("id <> hub").select("key", "id", "n"), found > 0
+    scratch.drop(before)
     return stars.select(F.col("node").alias("id"), F.col("root").alias("class_id"))
 
 

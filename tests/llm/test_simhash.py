@@ -5,6 +5,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 
+from minimax_cuts.llm import simhash
 from minimax_cuts.llm.queries import op6_simhash
 from minimax_cuts.llm.simhash import BITS, Scratch, _folded, _parities, _shared_keys, _wide_parities, components, covering_masks, drop_near_duplicates, drop_similar, fingerprint, links_within, near_duplicates, similar_classes
 
@@ -238,3 +239,64 @@ def test_long_texts_that_share_a_half_are_told_apart_without_their_sets(spark, m
     got = {x.id: x.class_id for x in similar_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {0: 0, 6: 0}
     assert len(sets) == sum("shingles" in t.columns for t in kept) and max(sets) == 2
+
+
+def test_group_of_near_copies_is_not_paired(spark, monkeypatch, tmp_path):
+    """Every two members of a group met in a join, with the square of its size; buckets of several blocks lose no link."""
+    r = random.Random(43)
+    base = [f"w{r.randrange(10**6)}" for _ in range(150)]
+    texts = [[w for i, w in enumerate(base) if i not in gone] for gone in (set(r.sample(range(150), 4)) for _ in range(400))]
+    rows = [(i, " ".join(t)) for i, t in enumerate(texts)]
+    want, links = similar_by_pairs(rows)
+    assert 50 < len(links) < 800 and len(set(want.values())) > 1
+    roots = {}
+    for i, c in want.items():
+        roots[c] = min(roots.get(c, i), i)
+    not_far, kept, keep = simhash._not_far, [], Scratch.keep
+
+    def counted(similarity):
+        run = not_far(similarity)
+
+        def count(batches):
+            for batch in batches:
+                with open(tmp_path / "joined", "a") as log:
+                    log.write(f"{batch.num_rows}\n")
+                yield from run([batch])
+
+        return count
+
+    monkeypatch.setattr(simhash, "_not_far", counted)
+    monkeypatch.setattr(Scratch, "keep", lambda self, df: kept.append((df.columns, (out := keep(self, df)).count())) or out)
+    for block in (2048, 64):
+        kept.clear()
+        got = {x.id: x.class_id for x in similar_classes(spark.createDataFrame(rows, "doc_id long, text string"), block=block).collect()}
+        assert {i: got.get(i, i) for i in want} == {i: roots[c] for i, c in want.items()}
+        candidates, *pairs = [n for columns, n in kept if columns == ["u", "v"]]
+        assert max(pairs) < max(candidates, 10 * len(rows))
+    # the candidates of fingerprints, a forest of each of their buckets, are all that bitmaps are joined to
+    assert sum(map(int, (tmp_path / "joined").read_text().split())) <= 2 * (candidates + len(rows)) < len(rows) ** 2 / 4
+
+
+def test_met_equals_all_pairs():
+    """Rows sorted by bucket, cut anywhere: the nearest of each and all pairs are those of brute force."""
+    for seed in range(60):
+        rng = np.random.default_rng(seed)
+        n = int(rng.integers(0, 60))
+        key, part = np.sort(rng.integers(0, 5, n)), np.zeros(n, np.int64)
+        side, root, size = np.where(key == 1, rng.integers(0, 2, n), -1), rng.integers(0, 6, n), rng.integers(90, 140, n)
+        odd = [np.packbits(rng.random(1024) < 0.012).tobytes() for _ in range(n)]
+        table = pa.table({"key": key, "part": part, "side": side, "id": np.arange(n), "root": root, "n": size, "odd": pa.array(odd, pa.binary())})
+        want = {}
+        for i in range(n):
+            for j in range(i):
+                gap = (int.from_bytes(odd[i]) ^ int.from_bytes(odd[j])).bit_count()
+                if key[i] == key[j] and root[i] != root[j] and (side[i] < 0 or side[i] != side[j]) and min(size[i], size[j]) >= 0.8 * max(size[i], size[j]) and 9 * gap <= size[i] + size[j]:
+                    want[i, j] = gap / (size[i] + size[j])
+        batches = table.to_batches(max_chunksize=int(rng.integers(1, 9)))
+        assert sorted((u, v) for b in simhash._met(0.8, True)(iter(batches)) for u, v in zip(*b.to_pydict().values(), strict=True)) == sorted(want)
+        got = [x for b in simhash._met(0.8, False)(iter(batches)) for x in b.to_pylist()]
+        of = {i: [want[p] for p in want if i in p] for i in range(n)}
+        assert sorted(x["id"] for x in got) == [i for i in range(n) if of[i]]
+        for x in got:
+            assert want[max(x["id"], x["v"]), min(x["id"], x["v"])] == min(of[x["id"]])
+            assert x["open"] == any(len(of[i]) > 1 for i in range(n) if key[i] == x["key"])
