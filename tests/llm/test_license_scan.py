@@ -142,3 +142,15 @@ def test_fresh_notices():
     assert sum(a == b for a, b in got) >= 0.8 * len(got)
     assert all(b == "none" for a, b in got if a == "none"), "prose is left alone"
     assert all(b in (a, "unknown", "none") for a, b in got), "no family is taken for another"
+
+
+def test_gate_spares_what_no_single_family_can_reach(spark):
+    """The bound over all families together let a quarter of the paragraphs of the table through."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    model = train(sample_negatives(docs, "doc_id", "text", 300))
+    paragraphs = [p for r in docs.select("text").collect() for p in paragraphs_of(r.text or "")]
+    notices = [text for _, text in FRESH]
+    through = scan(spark.createDataFrame([(i, t) for i, t in enumerate([*paragraphs, *notices])], "doc_id long, text string"), model)[0].select("paragraph", "family").collect()
+    want = sum(model.classify(p)[0] != "none" for p in [*paragraphs, *notices])
+    assert sum(r.family != "none" for r in through) == want
+    assert len(through) <= want + 0.01 * len(paragraphs)
