@@ -12,6 +12,9 @@ of its links instead of its pairs.  A bucket of more than ``block`` fingerprints
 is cut into blocks by a hash, and each pair of blocks is compared on its own, so
 no task holds more than two blocks and no link is lost.  Components are found by
 alternating large-star and small-star rounds over tables in the shared folder.
+Spark takes a packed file, or what an explode makes of it, for far smaller than its
+rows in memory: what holds a row for each table is joined by shuffle, and so is a
+table of more counted rows than one broadcast may have.
 
 ``similar_classes`` finds documents that share most of their word shingles, which
 lie further apart in bits than a covering can reach.  Its fingerprints are those
@@ -93,6 +96,15 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return rows.mapInArrow(lean(run), "id long, fp long")
 
 
+#: Rows of a few numbers that one broadcast may have.
+BROADCAST_ROWS = 500_000
+
+
+def _fitted(df: DataFrame, rows: int, most: int = BROADCAST_ROWS) -> DataFrame:
+    """``df`` for a join: by shuffle if it has more rows than one broadcast may have, whatever size Spark takes it for."""
+    return df if rows <= most else df.hint("merge")
+
+
 def covering_masks(radius: int) -> list[int]:
     """The positions of each table as a signed 64-bit mask."""
     codes = [i % ((1 << (radius + 1)) - 1) + 1 for i in range(BITS)]
@@ -159,7 +171,8 @@ def links_within(distinct: DataFrame, radius: int = 3, block: int = 2048) -> Dat
     keyed = distinct.select("fp", F.inline(tables))
     # only buckets of two and more have anything to compare, only those above a block need cutting
     sized = keyed.groupBy("t", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    keyed = keyed.join(sized, ["t", "key"])
+    # Spark takes either for about as small as ``distinct``
+    keyed = keyed.join(sized.hint("merge"), ["t", "key"])
     blocks = F.ceil(F.col("n") / block).cast("long")
     own = F.pmod(F.xxhash64("fp"), blocks)
     pairs = F.transform(F.sequence(F.lit(0).cast("long"), blocks - 1), lambda other: F.least(own, other) * blocks + F.greatest(own, other))
@@ -187,13 +200,14 @@ def _rooted(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         root = new
 
 
-def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60, few: int = 0) -> DataFrame:
+def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60, few: int = 0, max_broadcast: int = BROADCAST_ROWS) -> DataFrame:
     """``node, root`` for every node with a link, root being the smallest node it reaches.
 
     Large-star hangs a node's larger neighbours on its smallest one, small-star
     its smaller ones; the links are a set of stars, each round's own input, when
     neither changes anything.  A node of any degree is combined on the map side
-    and joined by the adaptive join.  At most ``few`` links are joined on the driver.
+    and joined by the adaptive join.  At most ``few`` links are joined on the driver,
+    and stars of more than ``max_broadcast`` are joined by shuffle.
     """
     state = lambda df: tuple(df.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     pairs = links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
@@ -203,16 +217,17 @@ def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60, few: in
         got = edges.toArrow()
         scratch.drop(edges)
         node, root = _rooted(*(got.column(c).to_numpy() for c in ("u", "v")))
-        return scratch.keep(links.sparkSession.createDataFrame(pa.table({"node": pa.array(node, pa.int64()), "root": pa.array(root, pa.int64())}), "node long, root long"))
+        stars = scratch.keep(links.sparkSession.createDataFrame(pa.table({"node": pa.array(node, pa.int64()), "root": pa.array(root, pa.int64())}), "node long, root long"))
+        return _fitted(stars, before[0], max_broadcast)
     for _ in range(max_rounds):
         if before[0] == 0:
             break
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = both.join(_fitted(least, before[0], max_broadcast), "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         large = scratch.keep(large)
         least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        small = large.join(_fitted(least, before[0], max_broadcast), "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         new = scratch.keep(small.unionByName(least.select("u", F.col("m").alias("v"))).distinct())
         scratch.drop(edges)
         scratch.drop(large)
@@ -222,7 +237,8 @@ def components(links: DataFrame, scratch: Scratch, max_rounds: int = 60, few: in
         before = after
     else:
         raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-    return edges.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
+    stars = edges.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
+    return _fitted(stars, before[0], max_broadcast)
 
 
 def near_duplicates(
@@ -478,27 +494,30 @@ def _similar(similarity: float):
 
 def similar_classes(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, similarity: float = 0.8,
-    radius: int = 4, seeds: int = 2, block: int = 2048, max_broadcast: int = 500_000,
+    radius: int = 4, seeds: int = 2, block: int = 2048, max_broadcast: int = BROADCAST_ROWS,
 ) -> DataFrame:
     """``id, class_id`` of the documents that are similar to another one: the smallest id of the class.
 
     Complete: no pair of the similarity is missed, whatever ``radius`` and ``seeds``.
     Rows with null ids are in no class; rows that repeat an id are one document of
     several texts.  Texts without words are similar to one another.  The ids of at
-    most ``max_broadcast`` pairs are broadcast to pick texts; more are joined.
+    most ``max_broadcast`` pairs are broadcast to pick texts; more are joined by
+    shuffle, and so are tables of more fingerprints, links or pairs.
     """
     scratch = Scratch(docs.sparkSession, "similar")
     texts = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
     names = [f"fp{i}" for i in range(seeds)]
     prints = scratch.keep(texts.mapInArrow(lean(_sketches(seeds, words)), ", ".join(["id long", *(f"{n} long" for n in names), "n long", "odd binary", "wide binary"])))
+    documents = prints.count()
     candidates, leasts = None, []
     for name in names:
         least = scratch.keep(prints.groupBy(F.col(name).alias("fp")).agg(F.min("id").alias("least")))
         leasts.append(least)
         links = links_within(least.select("fp"), radius, block)
         one, other = least.select(F.col("fp").alias("a"), F.col("least").alias("u")), least.select(F.col("fp").alias("b"), F.col("least").alias("v"))
-        linked = links.join(one, "a").join(other, "b").select("u", "v")
-        same = prints.select("id", F.col(name).alias("fp")).join(least, "fp").where("id <> least").select(F.col("id").alias("u"), F.col("least").alias("v"))
+        # a fingerprint has links in each table, Spark takes them for fewer than fingerprints
+        linked = links.hint("merge").join(one, "a").join(other.hint("merge"), "b").select("u", "v")
+        same = prints.select("id", F.col(name).alias("fp")).join(_fitted(least, documents, max_broadcast), "fp").where("id <> least").select(F.col("id").alias("u"), F.col("least").alias("v"))
         found = linked.unionByName(same)
         candidates = found if candidates is None else candidates.unionByName(found)
     candidates = scratch.keep(candidates.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
@@ -510,9 +529,9 @@ def similar_classes(
     scratch.release()
     sketch = lambda name, n, odd: prints.select(F.col("id").alias(name), F.col("n").alias(n), F.col("odd").alias(odd))
 
-    def only(rows: DataFrame, pairs: DataFrame) -> DataFrame:
+    def only(rows: DataFrame, pairs: DataFrame, many: int) -> DataFrame:
         ids = pairs.select(F.col("u").alias("id")).unionByName(pairs.select(F.col("v").alias("id"))).distinct()
-        return rows.join(F.broadcast(ids) if pairs.count() <= max_broadcast else ids, "id", "left_semi")
+        return rows.join(F.broadcast(ids) if many <= max_broadcast else ids.hint("merge"), "id", "left_semi")
 
     def verified(pairs: DataFrame, narrow: bool = True) -> DataFrame:
         """The pairs of the similarity; what was written to find them is deleted.  ``narrow``: by the narrow parities first."""
@@ -521,26 +540,28 @@ def similar_classes(
             near = pairs.join(sketch("u", "nx", "ox"), "u").join(sketch("v", "ny", "oy"), "v").select("u", "v", "nx", "ox", "ny", "oy")
             near = near.mapInArrow(lean(_not_far(similarity)), "u long, v long")
         near = scratch.keep(near.distinct())
-        wide = only(prints.select("id", "n", "wide"), near)
-        wide = near.join(wide.toDF("u", "nx", "wx"), "u").join(wide.toDF("v", "ny", "wy"), "v").select("u", "v", "nx", "wx", "ny", "wy")
+        many = near.count()
+        wide = only(prints.select("id", "n", "wide"), near, many)
+        wide = _fitted(near, many, max_broadcast).join(wide.toDF("u", "nx", "wx"), "u").join(wide.toDF("v", "ny", "wy"), "v").select("u", "v", "nx", "wx", "ny", "wy")
         nearer = scratch.keep(wide.mapInArrow(lean(_nearer(similarity)), "u long, v long"))
         scratch.drop(near)
         # only the texts that are left to compare are read again
-        sets = scratch.keep(only(texts, nearer).mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
+        many = nearer.count()
+        sets = scratch.keep(only(texts, nearer, many).mapInArrow(lean(_shingle_sets(words)), "id long, shingles binary"))
         scratch.release()
-        full = nearer.join(sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("shingles").alias("y")), "v")
+        full = _fitted(nearer, many, max_broadcast).join(sets.select(F.col("id").alias("u"), F.col("shingles").alias("x")), "u").join(sets.select(F.col("id").alias("v"), F.col("shingles").alias("y")), "v")
         out = scratch.keep(full.select(F.col("u").alias("a"), F.col("v").alias("b"), "x", "y").mapInArrow(lean(_similar(similarity)), "a long, b long"))
         for done in (nearer, sets):
             scratch.drop(done)
         return out
 
-    first = verified(candidates.groupBy("u").agg(F.min("v").alias("v")))
-    stars = components(first, scratch, few=FEW_LINKS)
+    first = verified(_fitted(candidates, candidates.count(), max_broadcast).groupBy("u").agg(F.min("v").alias("v")))
+    stars = components(first, scratch, few=FEW_LINKS, max_broadcast=max_broadcast)
     of_u, of_v = stars.select(F.col("node").alias("u"), F.col("root").alias("ru")), stars.select(F.col("node").alias("v"), F.col("root").alias("rv"))
     open_ = candidates.join(of_u, "u", "left").join(of_v, "v", "left").where(F.coalesce("ru", "u") != F.coalesce("rv", "v")).select("u", "v")
     links = first.unionByName(verified(open_))
     scratch.drop(candidates)
-    stars = components(links, scratch, few=FEW_LINKS)
+    stars = components(links, scratch, few=FEW_LINKS, max_broadcast=max_broadcast)
 
     def with_root(rows: DataFrame) -> DataFrame:
         return rows.join(stars, rows["id"] == stars["node"], "left").withColumn("root", F.coalesce("root", "id")).drop("node")
@@ -567,14 +588,14 @@ def similar_classes(
         found = more.count()
         if found:
             links = links.unionByName(more)
-            stars = components(links, scratch, few=FEW_LINKS)
+            stars = components(links, scratch, few=FEW_LINKS, max_broadcast=max_broadcast)
         before = nearest
         if not nearest.where("open").limit(1).count():
             break
         rows = with_root(nearest.where("open").drop("v", "open"))
         if not found:
             links = links.unionByName(verified(met(rows, True, "u long, v long"), narrow=False))
-            stars = components(links, scratch, few=FEW_LINKS)
+            stars = components(links, scratch, few=FEW_LINKS, max_broadcast=max_broadcast)
             break
     scratch.drop(before)
     return stars.select(F.col("node").alias("id"), F.col("root").alias("class_id"))

@@ -300,3 +300,26 @@ def test_met_equals_all_pairs():
         for x in got:
             assert want[max(x["id"], x["v"]), min(x["id"], x["v"])] == min(of[x["id"]])
             assert x["open"] == any(len(of[i]) > 1 for i in range(n) if key[i] == x["key"])
+
+
+def test_many_rows_that_look_few_are_not_broadcast(spark, monkeypatch):
+    """Spark took the keys of all tables, and the links of a bucket, for as small as the fingerprints they come from."""
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    r = random.Random(44)
+    prints = Scratch(spark, "test").keep(spark.createDataFrame([(r.randrange(1 << 62),) for _ in range(2000)], "fp long"))
+    assert "Broadcast" not in plan(links_within(prints, 4)) and "SortMergeJoin" in plan(links_within(prints, 4))
+    rows = [(r["doc_id"], r["text"]) for r in pq.read_table(f"{SF}/documents.parquet", columns=["doc_id", "text"]).to_pylist()]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = sorted(map(tuple, similar_classes(docs).collect()))
+    keep, plans = Scratch.keep, []
+    monkeypatch.setattr(Scratch, "keep", lambda self, df: plans.append((df.columns, plan(df))) or keep(self, df))
+    stars = similar_classes(docs, max_broadcast=1)
+    candidates = next(p for columns, p in plans if columns == ["u", "v"])
+    assert "Broadcast" not in candidates and candidates.count("SortMergeJoin") == 8  # keys, links with either end, copies; two seeds
+    assert "Broadcast" not in plan(docs.join(stars.select("id"), docs["doc_id"] == stars["id"], "left_anti"))
+    assert want and sorted(map(tuple, stars.collect())) == want
+    links = spark.createDataFrame([(r.randrange(300), r.randrange(300)) for _ in range(180)], "a long, b long")
+    whole = sorted(map(tuple, components(links, Scratch(spark, "test")).collect()))
+    plans.clear()
+    assert sorted(map(tuple, components(links, Scratch(spark, "test"), max_broadcast=1).collect())) == whole
+    assert not any("Broadcast" in p for _, p in plans)
